@@ -79,7 +79,7 @@ class Model:
         return out
 
 
-def fit(bags: list[tuple[list[set[str]], int]], most: int = 4000, steps: int = 300, rate: float = 0.1, shrink: float = 1e-3, bias: float = -9.0) -> Model | None:
+def fit(bags: list[tuple[list[set[str]], int]], most: int = 4000, steps: int = 300, rate: float = 0.1, shrink: float = 2e-4, bias: float = -9.0) -> Model | None:
     """Noisy-or likelihood by gradient descent with momentum scaling; the bias is fixed low, as a sentence without any sign says nothing."""
     pos, neg = Counter(), Counter()
     for bag, y in bags:
