@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from traceflow.llm import bpe, language, token_files, toxicity
+from traceflow.llm import bpe, language, ngram_join, token_files, toxicity
 
 QUERIES = {
     "op1_token_files": token_files.op1_token_files,
     "op3_language": language.op3_language,
+    "op4_ngram_join": ngram_join.op4_ngram_join,
     "op5_toxicity": toxicity.op5_toxicity,
     "op7_bpe_round_trip": bpe.op7_bpe_round_trip,
 }
