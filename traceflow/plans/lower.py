@@ -192,7 +192,7 @@ def _assemble(n: Node, s: State) -> State:
     part = F.expr(n.arg("part"))
     inner = F.transform(F.array_sort(F.collect_list(F.struct(*CLOCK, part.alias("p")))), lambda x: x["p"])
     binary = dict(s.df.select(part.alias("p")).dtypes)["p"] == "binary"
-    packet = F.unhex(F.array_join(F.transform(inner, F.hex), "")) if binary else F.array_join(inner, n.arg("sep"))
+    packet = F.encode(F.array_join(F.transform(inner, lambda p: F.decode(p, "ISO-8859-1")), ""), "ISO-8859-1") if binary else F.array_join(inner, n.arg("sep"))
     facts = [whole(a).alias(name) for name, a in n.arg("facts")]
     closed = F.max("__close") if "__close" in s.df.columns else F.lit(1)
     df = s.df.groupBy(*by).agg(packet.alias("packet"), F.count("*").alias("n_parts"), (closed == 1).alias("complete"), *facts, *_clock(s.df))
