@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.operators.order import with_halo_rows
+from traceflow.operators.order import as_of_rank, with_halo_rows
 
 #: Cost units of one comparison, one insertion, one removal and one probe, for choosing an implementation.
 COSTS = {"compare": 1.0, "insert": 6.0, "delete": 4.0, "probe": 4.0}
@@ -31,6 +31,17 @@ def anti(df: DataFrame, key: str, rows: int) -> DataFrame:
     return df.withColumn("__hit", exists(df, key, rows)).where("NOT __hit").drop("__hit")
 
 
+def semi_across(probe: DataFrame, window: DataFrame, key: str, rows: int, block: int = 1_000_000) -> DataFrame:
+    """Records of one stream whose key is among the last `rows` records of another, on the clock that both share. Both sides get their rank in the window's
+    stream; per key only the latest window record before the probe matters."""
+    asked = as_of_rank(probe, window, "__rank", block)
+    held = as_of_rank(window.select(key, "__pos"), window, "__rank", block).select(key, "__pos", F.col("__rank").alias("__held"))
+    both = asked.withColumn("__side", F.lit(0)).unionByName(held.withColumn("__side", F.lit(1)), allowMissingColumns=True)
+    w = Window.partitionBy(key).orderBy("__pos", "__side").rowsBetween(Window.unboundedPreceding, 0)
+    latest = both.withColumn("__last", F.last("__held", ignorenulls=True).over(w)).where("__side = 0")
+    return latest.where(F.col("__rank") - F.col("__last") <= rows).select(*probe.columns)
+
+
 def pairs_hash(df: DataFrame, key: str, rows: int, emit: dict[str, str], block: int | None = None) -> DataFrame:
     """Equality pairs by a join on (key, block): the window's side holds its neighbours' copies, probes stand in their home block only."""
     block = block or max(100 * rows, 10_000)

@@ -14,12 +14,14 @@ def _branch(top: Node) -> tuple[Node, list[str], tuple[str, ...], Node | None, t
     """(input, predicates, keys, window, aggregates) of a result that is fold(tumble? split* keep* input)."""
     if top.kind != "fold":
         return None
-    n, predicates, keys, window = top.kids[0], [], (), None
-    while n.kind in ("keep", "split", "tumble"):
+    n, predicates, keys, window, joined = top.kids[0], [], (), None, set()
+    while n.kind in ("keep", "split", "unsplit", "tumble"):
         if n.kind == "keep":
             predicates += n.arg("predicates")
         elif n.kind == "split":
-            keys = (*n.arg("keys"), *keys)
+            keys = (*(k for k in n.arg("keys") if k not in joined), *keys)
+        elif n.kind == "unsplit":
+            joined |= set(n.arg("keys"))
         elif window is not None or n.arg("span") is None or n.arg("empty") == "keep":
             return None
         else:

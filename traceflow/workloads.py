@@ -373,6 +373,39 @@ def shared_batch(spark, d):
     return f.graph.shared().select("result", "key", F.coalesce("win", F.lit(-1)).cast("bigint").alias("win"), F.col("measures")["n"].alias("n"), F.round(F.try_element_at("measures", F.lit("m")), 6).alias("m"))
 
 
+FIG = FLAG.replace("SELECT closes // 100 AS win, count(*) FILTER (WHERE lang = 'de') AS n_de, round(avg(b), 6) AS mean_len FROM e GROUP BY 1", "")
+
+
+@query("figure1_batch", FIG + "SELECT 'mean' AS result, closes // 100 AS win, round(avg(b), 6) AS v FROM e GROUP BY ALL UNION ALL SELECT 'de' AS result, closes // 100 AS win, count(*)::DOUBLE AS v FROM e WHERE lang = 'de' GROUP BY ALL")
+def figure1_batch(spark, d):
+    """The two results of the flagship as two queries with a common prefix: fragments are read and assembled once."""
+    f = _packets(spark, d)
+    f.tumble(span=100).keep("proto = 'de'").fold(v=count()).to("de")
+    f.tumble(span=100).fold(v=mean("octet_length(packet)")).to("mean")
+    return f.graph.shared().select("result", "win", F.round(F.col("measures")["v"], 6).alias("v"))
+
+
+@query("burst_by_circuit", f"SELECT vci, t // {DAY} AS win, count(*) AS n, max(len) AS most FROM {CELL} c GROUP BY 1, 2")
+def burst_by_circuit(spark, d):
+    return one(cells(spark, d).split("vci").tumble("1 d").fold(n=count(), most=Agg("max", "len"))).withColumnRenamed("__win", "win")
+
+
+@query("length_distribution", f"SELECT least(floor(len / 50), 20)::BIGINT AS bin, count(*) AS n FROM {CELL} c GROUP BY 1")
+def length_distribution(spark, d):
+    return one(cells(spark, d).pick(bin="CAST(least(floor(len / 50), 20) AS BIGINT)").split("bin").fold(n=count()))
+
+
+@query(
+    "recent_in_other_stream",
+    f"""WITH p AS (SELECT pos, vci, row_number() OVER (ORDER BY pos) - 1 AS r FROM {CELL} c WHERE vpi = 'purchase'), e AS (SELECT pos, vci, (SELECT count(*) FROM p WHERE p.pos < c.pos) AS q FROM {CELL} c WHERE vpi = 'error')
+ SELECT pos, vci FROM e WHERE EXISTS (SELECT 1 FROM p WHERE p.vci = e.vci AND p.r >= e.q - 50 AND p.r < e.q)""",
+)
+def recent_in_other_stream(spark, d):
+    df = tables.cell(spark, d)
+    hit = lookback.semi_across(df.where("vpi = 'error'"), df.where("vpi = 'purchase'"), "vci", 50)
+    return hit.select(F.col("__pos").alias("pos"), "vci")
+
+
 LO, HI = 1704866400000000, 1704888000000000
 
 
