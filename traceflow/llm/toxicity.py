@@ -79,13 +79,17 @@ class Model:
         return out
 
 
-def fit(bags: list[tuple[list[set[str]], int]], most: int = 4000, steps: int = 300, rate: float = 0.1, shrink: float = 2e-4, bias: float = -9.0) -> Model | None:
+def fit(texts: list[tuple[str, int]], most: int = 4000, steps: int = 300, rate: float = 0.1, shrink: float = 2e-4, bias: float = -9.0) -> Model | None:
     """Noisy-or likelihood by gradient descent with momentum scaling; the bias is fixed low, as a sentence without any sign says nothing."""
     pos, neg = Counter(), Counter()
-    for bag, y in bags:
-        (pos if y else neg).update(set().union(*bag))
-    n1 = sum(y for _, y in bags)
-    n0 = len(bags) - n1
+    for text, y in texts:
+        if y:
+            pos.update(features(text.lower()))
+    for text, y in texts:
+        if not y:
+            neg.update(f for f in features(text.lower()) if f in pos)
+    n1 = sum(y for _, y in texts)
+    n0 = len(texts) - n1
     if not n1 or not n0:
         return None
     ratio = {f: np.log((c + 0.1) / (n1 + 1)) - np.log((neg[f] + 1) / (n0 + 1)) for f, c in pos.items() if c >= 5}
@@ -93,10 +97,10 @@ def fit(bags: list[tuple[list[set[str]], int]], most: int = 4000, steps: int = 3
     index = {f: i for i, f in enumerate(kept)}
     rows, cols, owner, label = [], [], [], []
     n = 0
-    for d, (bag, y) in enumerate(bags):
+    for d, (text, y) in enumerate(texts):
         label.append(y)
-        for s in bag:
-            hit = [index[f] for f in s if f in index]
+        for s in sentences(text):
+            hit = [index[f] for f in features(s) if f in index]
             if hit:
                 rows += [n] * len(hit)
                 cols += hit
@@ -122,17 +126,16 @@ def fit(bags: list[tuple[list[set[str]], int]], most: int = 4000, steps: int = 3
     return Model({f: float(w[i]) for f, i in index.items() if w[i] > 0.05}, bias)
 
 
-def train(docs: DataFrame, labels: DataFrame, sample: int = 12_000, sample_bytes: int = 32_768) -> Model:
+def train(docs: DataFrame, labels: DataFrame, sample: int = 6_000, sample_bytes: int = 16_384) -> Model:
     """docs (doc_id, text), labels (doc_id, toxic); both already restricted to rows that may be learned from."""
     keys = labels.where(F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     keys = keys.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     small = docs.where(F.col("text").isNotNull() & (F.octet_length("text") <= sample_bytes)).select("doc_id", "text")
-    bags, seen = [], 0
+    texts: list[tuple[str, int]] = []
     for r in small.join(F.broadcast(keys), "doc_id").toLocalIterator():  # at most `sample` documents, but for repeated ids
-        seen += 1
-        if seen <= 2 * sample:
-            bags.append(([features(s) for s in sentences(r["text"])], int(r["toxic"])))
-    return fit(bags) or Model({}, -40.0)
+        if len(texts) < 2 * sample:
+            texts.append((r["text"], int(r["toxic"])))
+    return fit(texts) or Model({}, -40.0)
 
 
 _models: dict[str, Model] = {}
