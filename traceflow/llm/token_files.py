@@ -24,10 +24,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from traceflow.llm.bpe import default_path, split_text
+from traceflow.llm.bpe import ODD_SPACE, default_path, split_text
 from traceflow.llm.common import documents, materialize, partitions, slices
 
 MAGIC = b"TFEF"
+LETTERS = frozenset("abcdefghijklmnopqrstuvwxyz")
 SAMPLE = 64
 
 
@@ -122,34 +123,52 @@ class LibraryEncoder:
         self.chunks: dict[str, bytes] = {}
         self.pieces: dict[str, bytes] = {}
         self.cut = regex.compile(r"[a-z]+|[^a-z]+")
+        size = max(self.lib.get_vocab().values()) + 1
+        self.ends = np.zeros(size, bool)
+        self.ends[[i for t, i in self.lib.get_vocab().items() if t.endswith("</w>")]] = True
 
     def library(self, text: str) -> bytes:
         return np.array(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def piece(self, piece: str) -> bytes:
-        out = self.library(piece)
-        if len(piece) <= 64 and len(self.pieces) < self.memo:
-            self.pieces[piece] = out
+    def _words(self, words: list[str]) -> dict[str, bytes]:
+        """Runs of a-z, in one call: each is one word, so its tokens end with the first that carries the end-of-word mark."""
+        if not words:
+            return {}
+        ids = np.array(self.lib.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
+        ends = (np.flatnonzero(self.ends[ids]) + 1).tolist()
+        if len(ends) != len(words):
+            return {w: self.library(w) for w in words}
+        raw = ids.tobytes()
+        return {w: raw[4 * a : 4 * z] for w, a, z in zip(words, [0, *ends], ends, strict=False)}
+
+    def _learn(self, chunks: set[str]) -> dict[str, bytes]:
+        """What these chunks encode to; the first ones met are kept for later texts."""
+        cut, out, plain = self.cut.findall, {}, {}
+        for c in chunks:
+            lower = c.lower()
+            if lower.isascii() and "'" not in c and "<|" not in c:  # letters and the rest never share a token
+                plain[c] = cut(lower)
+            else:
+                out[c] = self.library(c)
+        new = {p for ps in plain.values() for p in ps} - self.pieces.keys()
+        got = self._words([p for p in new if p[0] in LETTERS])
+        got |= {p: self.library(p) for p in new if p[0] not in LETTERS}
+        known = self.pieces
+        for c, ps in plain.items():
+            out[c] = b"".join([known.get(p) or got[p] for p in ps])
+        for memo, more in ((self.pieces, got), (self.chunks, out)):
+            for k, v in more.items():
+                if len(memo) >= self.memo:
+                    break
+                if len(k) <= 64:
+                    memo[k] = v
         return out
 
-    def chunk(self, chunk: str) -> bytes:
-        lower = chunk.lower()
-        if lower.isascii() and "'" not in chunk and "<|" not in chunk:  # letters and the rest never share a token
-            known = self.pieces
-            out = b"".join([known.get(p) or self.piece(p) for p in self.cut.findall(lower)])
-        else:
-            out = self.library(chunk)
-        if len(chunk) <= 64 and len(self.chunks) < self.memo:
-            self.chunks[chunk] = out
-        return out
-
-    def encode(self, text: str | None) -> bytes:
-        if not text:
-            return b""
-        if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
-            return self.library(text)
+    def encode_all(self, texts: list[str | None]) -> list[bytes]:
+        cut = [None if t and any(c in t for c in ODD_SPACE) else split_text(t or "") for t in texts]
+        new = self._learn(set().union(*[c for c in cut if c]) - self.chunks.keys())
         known = self.chunks
-        return b"".join([known.get(c) or self.chunk(c) for c in split_text(text)])
+        return [self.library(t) if c is None else b"".join([known.get(x) or new[x] for x in c]) for t, c in zip(texts, cut, strict=True)]
 
 
 @lru_cache(maxsize=1)
@@ -176,8 +195,8 @@ def write_segments(docs: DataFrame, path: str | None = None, end_id: int = 2, se
             return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["part", "seg", "n_docs", "n_ids", "segment"])
 
         for b in slices(batches):
-            for doc_id, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist(), strict=True):
-                got = enc.encode(text) + end
+            for doc_id, got in zip(b.column("doc_id").to_pylist(), enc.encode_all(b.column("text").to_pylist()), strict=True):
+                got += end
                 ids.append(-1 if doc_id is None else doc_id)
                 held.append(got)
                 count += len(got) // 4
