@@ -2,9 +2,8 @@
 
 Shingles are ordered from rare to common by the counts of their words (a count sketch of fixed size over all documents), ties by hash: any order that depends
 on the shingle alone is right, a rare-first one is fast. Two sets of similarity t or more share an element among the first |x| - ceil(t |x|) + 1 of each.
-Documents with equal sets form a class; classes with equal prefix and size form a group. Groups that share a prefix element and whose sizes
-allow t are linked in a chain along the sizes, never pair by pair, and the components of these candidates are expanded to their classes. Inside a
-component, in blocks of bounded size, every pair is verified by exact set intersection, counted for the number of links, and only a spanning forest
+Documents with equal sets form a class; classes with equal prefix and size form a group. Groups that share a prefix element are expanded
+to their classes, and pairs whose sizes and cell counts allow t become candidates, of which a forest is kept. Inside a component of candidates, in blocks of bounded size, every pair is verified by exact set intersection, counted for the number of links, and only a spanning forest
 of the true links leaves the task. The components of the true links are the result.
 
 Null texts and texts without words have an empty set and link with nothing; texts shorter than n words are one shingle; rows that repeat an id count
@@ -26,13 +25,14 @@ from traceflow.llm.common import documents, materialize, mix, partitions, slices
 from traceflow.llm.components import connected_components, local_forest
 
 SKETCH = 1 << 18
+CELLS = 64
 
 
 class WordHashes(dict):
     """Word -> 64-bit hash; forgets everything when full."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= 500_000:
+        if len(self) >= 300_000:
             self.clear()
         h = self[word] = xxhash.xxh64_intdigest(word)
         return h
@@ -89,17 +89,18 @@ def word_weights(docs: DataFrame) -> np.ndarray:
 def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
     """doc_id, n_shingles, digest of the set, prefix (rarest shingles first)."""
     weights = docs.sparkSession.sparkContext.broadcast(word_weights(docs))
-    schema = "doc_id long, n_shingles long, digest binary, prefix array<long>"
+    schema = "doc_id long, n_shingles long, digest binary, prefix array<long>, cells binary"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = weights.value
         for b in slices(batches):
-            sizes, digests, firsts = [], [], []
+            sizes, digests, firsts, cells = [], [], [], []
             for t in b.column("text").to_pylist():
                 h = word_hashes(t)
                 s, at = shingle_set(h, n)
                 sizes.append(len(s))
                 digests.append(xxhash.xxh3_128_digest(s.tobytes()))
+                cells.append(np.bincount((s & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.uint32).tobytes())
                 if len(s):
                     each = w[(h & np.uint64(SKETCH - 1)).astype(np.int64)]
                     k = min(n, len(h))
@@ -113,18 +114,52 @@ def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
                     firsts.append(np.zeros(0, np.int64))
             ends = np.cumsum([0, *map(len, firsts)]).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(firsts)))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists], ["doc_id", "n_shingles", "digest", "prefix"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists, pa.array(cells, pa.binary())], ["doc_id", "n_shingles", "digest", "prefix", "cells"])
 
     return docs.select("doc_id", "text").mapInArrow(run, schema)
 
 
-def candidate_components(groups: DataFrame, percent: int) -> DataFrame:
-    """node, component over groups (gid, n_shingles, prefix), by chains along the sizes inside each prefix element."""
-    rows = groups.select("gid", "n_shingles", F.explode("prefix").alias("element"))
-    w = Window.partitionBy("element").orderBy("n_shingles", "gid")
-    chained = rows.select("gid", F.lag("gid").over(w).alias("other"), F.lag("n_shingles").over(w).alias("less"), "n_shingles")
-    edges = chained.where(F.col("other").isNotNull() & (100 * F.col("less") >= percent * F.col("n_shingles"))).select(F.col("other").alias("a"), F.col("gid").alias("b")).distinct()
-    return connected_components(edges)
+def candidate_components(groups: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """node, component over class representatives. groups (gid, prefix); classes (gid, rep, n_shingles, cells). Groups that share a prefix element are expanded to their classes, and those, sorted
+    by size, meet only the ones before them whose size allows the similarity and whose cell counts do: shared elements of a cell are at most the smaller count, so the sum bounds
+    the intersection from above. A forest of what is left leaves the task."""
+    rows = groups.select("gid", F.explode("prefix").alias("element"))
+    many = F.count(F.lit(1)).over(Window.partitionBy("element"))
+    shared = rows.withColumn("df", many).where("df > 1").select("element", "gid")
+    met = shared.join(classes.select("gid", "rep", "n_shingles", "cells"), "gid").select("element", "n_shingles", "rep", "cells")
+    spread = met.repartition(partitions(groups.sparkSession), "element").sortWithinPartitions("element", "n_shingles", "rep")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, sizes, reps = None, np.zeros(0, np.int64), np.zeros(0, np.int64)
+        cells = np.zeros((0, CELLS), np.uint32)
+        for b in slices(batches, "cells", 1 << 20):
+            element, size, rep = (b.column(c).to_numpy(zero_copy_only=False) for c in ("element", "n_shingles", "rep"))
+            own = np.frombuffer(b"".join(b.column("cells").to_pylist()), np.uint32).reshape(-1, CELLS)
+            keep = len(sizes) if len(element) and element[0] == at else 0
+            sizes, reps, cells = np.r_[sizes[:keep], size], np.r_[reps[:keep], rep], np.concatenate([cells[:keep], own])
+            marks = np.r_[np.full(keep, element[0]), element]
+            starts = np.searchsorted(np.flatnonzero(np.r_[True, marks[1:] != marks[:-1]]), np.arange(len(marks)), side="right") - 1
+            first = np.flatnonzero(np.r_[True, marks[1:] != marks[:-1]])[starts]
+            edges = []
+            for i in range(keep, len(marks)):
+                lo = int(first[i])
+                lo += int(np.searchsorted(sizes[lo:i], -(-percent * int(sizes[i]) // 100)))
+                if lo == i:
+                    continue
+                most = np.minimum(cells[lo:i], cells[i]).sum(axis=1)
+                for j in np.flatnonzero(100 * most >= percent * (sizes[lo:i] + sizes[i] - most)).tolist():
+                    edges.append((int(reps[lo + j]), int(reps[i])))
+            # carry over what the rest of the last element may still meet
+            lo = int(first[-1])
+            lo += int(np.searchsorted(sizes[lo:], -(-percent * int(sizes[-1]) // 100)))
+            at, sizes, reps, cells = element[-1], sizes[lo:], reps[lo:], cells[lo:]
+            pairs = local_forest(edges)
+            if pairs:
+                x, y = zip(*pairs, strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(y, pa.int64())], ["a", "b"])
+
+    inside = classes.where("gid <> rep").select(F.col("gid").alias("a"), F.col("rep").alias("b"))
+    return connected_components(spread.mapInArrow(run, "a long, b long").union(inside))
 
 
 def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np.ndarray, sets: list[np.ndarray], percent: int) -> tuple[list[tuple[int, int]], np.ndarray]:
@@ -154,7 +189,7 @@ def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np
     return local_forest(zip(ids[left].tolist(), ids[right].tolist(), strict=True)), linked @ copies
 
 
-def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: int = 1500, block_shingles: int = 2_000_000) -> DataFrame:
+def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: int = 1500, block_shingles: int = 1_000_000) -> DataFrame:
     """kind 0: a true link (a, b) of a spanning forest; kind 1: representative a has b linked documents. members: rep, copies, n_shingles, component."""
     sizes = members.groupBy("component").agg(F.count("*").alias("k"), F.sum("n_shingles").alias("s"))
     blocks = sizes.where("k > 1").select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_shingles)).cast("int").alias("blocks"))
@@ -182,7 +217,7 @@ def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: i
             cols = zip(*rows, strict=True) if rows else ((), (), ())
             return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, (pa.int32(), pa.int64(), pa.int64()), strict=True)], ["kind", "a", "b"])
 
-        for b in batches:
+        for b in slices(batches, "shingles"):
             for c, x, y, mine, rep, copies, raw in zip(*[b.column(i).to_pylist() for i in range(7)], strict=True):
                 if key != (c, x, y):
                     if len(held) > 1:
@@ -206,14 +241,13 @@ def join_documents(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     if _repeats(docs):
         docs = docs.groupBy("doc_id").agg(F.min("text").alias("text"))
     rows = materialize(prefixes(docs, n, percent), "prefixes")
-    classes = rows.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"))
+    classes = rows.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"))
     classes = classes.withColumn("prefix_key", F.xxhash64("prefix", "n_shingles"))
     classes = materialize(classes, "classes")
     groups = classes.groupBy("prefix_key").agg(F.min("rep").alias("gid"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"))
-    components = candidate_components(groups, percent)
-    gids = groups.select("prefix_key", "gid").join(components.withColumnRenamed("node", "gid"), "gid", "left")
-    gids = gids.select("prefix_key", F.coalesce("component", "gid").alias("component"))
-    members = classes.select("rep", "copies", "n_shingles", "prefix_key").join(gids, "prefix_key").select("rep", "copies", "n_shingles", "component")
+    placed = classes.drop("prefix").join(groups.select("prefix_key", "gid"), "prefix_key")
+    components = candidate_components(groups, placed, percent)
+    members = classes.select("rep", "copies", "n_shingles").join(components.withColumnRenamed("node", "rep"), "rep")
     found = materialize(verified(materialize(members, "members"), docs, n, percent), "links")
     linked = connected_components(found.where("kind = 0").select("a", "b"))
     degree = found.where("kind = 1").groupBy(F.col("a").alias("rep")).agg(F.sum("b").alias("others"))
