@@ -32,7 +32,7 @@ class WordHashes(dict):
     """Word -> 64-bit hash; forgets everything when full."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= 300_000:
+        if len(self) >= 150_000:
             self.clear()
         h = self[word] = xxhash.xxh64_intdigest(word)
         return h
@@ -172,7 +172,7 @@ def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np
     owner, column = owner[shared], np.unique(inverse[shared], return_inverse=True)[1] if shared.any() else np.zeros(0, np.int64)
     width = int(column.max()) + 1 if len(column) else 0
     inter = np.zeros((k, k), np.float32)
-    step = max(1, min(8192, (1 << 25) // max(k, 1)))
+    step = max(1, min(8192, (1 << 22) // max(k, 1)))
     order = np.argsort(column, kind="stable")
     owner, column = owner[order], column[order]
     for at in range(0, width, step):
@@ -189,7 +189,7 @@ def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np
     return local_forest(zip(ids[left].tolist(), ids[right].tolist(), strict=True)), linked @ copies
 
 
-def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: int = 1500, block_shingles: int = 1_000_000) -> DataFrame:
+def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: int = 600, block_shingles: int = 500_000) -> DataFrame:
     """kind 0: a true link (a, b) of a spanning forest; kind 1: representative a has b linked documents. members: rep, copies, n_shingles, component."""
     sizes = members.groupBy("component").agg(F.count("*").alias("k"), F.sum("n_shingles").alias("s"))
     blocks = sizes.where("k > 1").select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_shingles)).cast("int").alias("blocks"))
