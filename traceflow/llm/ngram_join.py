@@ -3,7 +3,7 @@
 Shingles are ordered from rare to common by the counts of their words (a count sketch of fixed size over all documents), ties by hash: any order that depends
 on the shingle alone is right, a rare-first one is fast. Two sets of similarity t or more share an element among the first |x| - ceil(t |x|) + 1 of each.
 Documents with equal sets form a class; classes with equal prefix and size form a group. Groups that share a prefix element are expanded
-to their classes, and pairs whose sizes and cell counts allow t become candidates, of which a forest is kept. Inside a component of candidates, in blocks of bounded size, every pair is verified by exact set intersection, counted for the number of links, and only a spanning forest
+to their classes, and pairs whose sizes and cell counts allow t become candidates, of which a forest is kept. Inside a component of candidates, in blocks of bounded size, every pair is verified exactly from its sets' differences to the component's first set, counted for the number of links, and only a spanning forest
 of the true links leaves the task. The components of the true links are the result.
 
 Null texts and texts without words have an empty set and link with nothing; texts shorter than n words are one shingle; rows that repeat an id count
@@ -162,16 +162,42 @@ def candidate_components(groups: DataFrame, classes: DataFrame, percent: int) ->
     return connected_components(spread.mapInArrow(run, "a long, b long").union(inside))
 
 
-def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np.ndarray, sets: list[np.ndarray], percent: int) -> tuple[list[tuple[int, int]], np.ndarray]:
+def differences(members: DataFrame, docs: DataFrame, n: int, rows_a_cut: int = 200) -> DataFrame:
+    """component, rep, copies, size, delta: of each member's set only what it does not share with the set of its component's first member. The symmetric
+    difference of two sets is that of their deltas, so links are exact, and near copies shrink to their edits. Components are dealt in cuts, each led by the first text."""
+    counts = members.groupBy("component").agg(F.count("*").alias("k")).where("k > 1").select("component", F.ceil(F.col("k") / rows_a_cut).cast("int").alias("cuts"))
+    own = members.join(counts, "component").select("component", F.pmod(F.xxhash64("rep"), F.col("cuts")).cast("int").alias("cut"), F.lit(True).alias("member"), "rep", "copies")
+    lead = counts.select("component", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), F.lit(False).alias("member"), F.col("component").alias("rep"), F.lit(0).cast("long").alias("copies"))
+    texts = own.union(lead).join(docs.select(F.col("doc_id").alias("rep"), "text"), "rep").select("component", "cut", "member", "rep", "copies", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first = np.zeros(0, np.uint64)
+        for b in slices(batches):
+            out: list[tuple] = []
+            for c, member, rep, copies, t in zip(*[b.column(x).to_pylist() for x in ("component", "member", "rep", "copies", "text")], strict=True):
+                s = shingle_set(word_hashes(t), n)[0]
+                if member:
+                    out.append((c, rep, copies, len(s), np.setxor1d(s, first, assume_unique=True).tobytes()))
+                else:  # a new cut
+                    first = s
+            if out:
+                cols = [pa.array(v, t) for v, t in zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)]
+                yield pa.RecordBatch.from_arrays(cols, ["component", "rep", "copies", "size", "delta"])
+
+    dealt = texts.repartition(partitions(docs.sparkSession), "component", "cut").sortWithinPartitions("component", "cut", "member", "rep")
+    return dealt.mapInArrow(run, "component long, rep long, copies long, size long, delta binary")
+
+
+def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np.ndarray, sizes: np.ndarray, deltas: list[np.ndarray], percent: int) -> tuple[list[tuple[int, int]], np.ndarray]:
     """All true links of one block (or between two): a spanning forest of them, and for each member the number of linked documents."""
     k = len(ids)
-    sizes = np.array([len(s) for s in sets], np.int64)
-    owner = np.repeat(np.arange(k), sizes)
-    _, inverse, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    apart = np.array([len(d) for d in deltas], np.int64)
+    owner = np.repeat(np.arange(k), apart)
+    _, inverse, count = np.unique(np.concatenate(deltas), return_inverse=True, return_counts=True)
     shared = count[inverse] > 1
     owner, column = owner[shared], np.unique(inverse[shared], return_inverse=True)[1] if shared.any() else np.zeros(0, np.int64)
     width = int(column.max()) + 1 if len(column) else 0
-    inter = np.zeros((k, k), np.float32)
+    common = np.zeros((k, k), np.float32)
     step = max(1, min(8192, (1 << 22) // max(k, 1)))
     order = np.argsort(column, kind="stable")
     owner, column = owner[order], column[order]
@@ -179,9 +205,10 @@ def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np
         a, z = np.searchsorted(column, [at, at + step])
         m = np.zeros((k, min(step, width - at)), np.float32)
         m[owner[a:z], column[a:z] - at] = 1
-        inter += m @ m.T
-    inter = inter.astype(np.int64)
-    linked = 100 * inter >= percent * (sizes[:, None] + sizes[None, :] - inter)
+        common += m @ m.T
+    both = sizes[:, None] + sizes[None, :]
+    inter = (both - (apart[:, None] + apart[None, :]) + 2 * common.astype(np.int64)) // 2
+    linked = 100 * inter >= percent * (both - inter)
     np.fill_diagonal(linked, False)
     if keys[0] != keys[1]:
         linked &= side[:, None] != side[None, :]
@@ -189,46 +216,38 @@ def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np
     return local_forest(zip(ids[left].tolist(), ids[right].tolist(), strict=True)), linked @ copies
 
 
-def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: int = 600, block_shingles: int = 500_000) -> DataFrame:
+def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: int = 800, block_shingles: int = 500_000) -> DataFrame:
     """kind 0: a true link (a, b) of a spanning forest; kind 1: representative a has b linked documents. members: rep, copies, n_shingles, component."""
-    sizes = members.groupBy("component").agg(F.count("*").alias("k"), F.sum("n_shingles").alias("s"))
-    blocks = sizes.where("k > 1").select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_shingles)).cast("int").alias("blocks"))
-    placed = members.join(blocks, "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    rows = placed.join(docs, placed["rep"] == docs["doc_id"]).select("component", "blocks", "mine", "rep", "copies", "text")
-    schema = "component long, x int, y int, mine int, rep long, copies long, shingles binary"
-
-    def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches):
-            out: list[tuple] = []
-            for c, nb, mine, rep, copies, t in zip(*[b.column(x).to_pylist() for x in ("component", "blocks", "mine", "rep", "copies", "text")], strict=True):
-                raw = shingle_set(word_hashes(t), n)[0].tobytes()
-                out += [(c, min(mine, o), max(mine, o), mine, rep, copies, raw) for o in range(nb)]
-            cols = [pa.array(v, t) for v, t in zip(zip(*out, strict=True), (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)]
-            yield pa.RecordBatch.from_arrays(cols, ["component", "x", "y", "mine", "rep", "copies", "shingles"])
+    deltas = materialize(differences(members, docs, n), "deltas")
+    sums = deltas.groupBy("component").agg(F.count("*").alias("k"), F.sum(F.length("delta") / 8).alias("s"))
+    blocks = sums.select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_shingles)).cast("int").alias("blocks"))
+    placed = deltas.join(blocks, "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    met = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    met = met.select("component", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "rep", "copies", "size", "delta")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, held = None, []
 
         def done() -> pa.RecordBatch:
-            ids, copies, side = (np.array([h[i] for h in held], np.int64) for i in (1, 2, 0))
-            pairs, degree = _verify(key[1:], ids, copies, side, [np.frombuffer(h[3], np.uint64) for h in held], percent)
+            side, ids, copies, sizes = (np.array([h[i] for h in held], np.int64) for i in range(4))
+            pairs, degree = _verify(key[1:], ids, copies, side, sizes, [np.frombuffer(h[4], np.uint64) for h in held], percent)
             some = degree > 0
             rows = [(0, a, b) for a, b in pairs] + list(zip([1] * int(some.sum()), ids[some].tolist(), degree[some].tolist(), strict=True))
             cols = zip(*rows, strict=True) if rows else ((), (), ())
             return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, (pa.int32(), pa.int64(), pa.int64()), strict=True)], ["kind", "a", "b"])
 
-        for b in slices(batches, "shingles"):
-            for c, x, y, mine, rep, copies, raw in zip(*[b.column(i).to_pylist() for i in range(7)], strict=True):
+        for b in slices(batches, "delta"):
+            for c, x, y, *rest in zip(*[b.column(i).to_pylist() for i in range(8)], strict=True):
                 if key != (c, x, y):
                     if len(held) > 1:
                         yield done()
                     key, held = (c, x, y), []
-                held.append((mine, rep, copies, raw))
+                held.append(rest)
         if len(held) > 1:
             yield done()
 
     keys = ("component", "x", "y")
-    return rows.mapInArrow(expand, schema).repartition(partitions(docs.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(verify, "kind int, a long, b long")
+    return met.repartition(partitions(docs.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(verify, "kind int, a long, b long")
 
 
 def _repeats(docs: DataFrame) -> bool:
