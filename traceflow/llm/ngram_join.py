@@ -3,7 +3,7 @@
 Shingles are ordered from rare to common by the counts of their words (a count sketch of fixed size over all documents), ties by hash: any order that depends
 on the shingle alone is right, a rare-first one is fast. Two sets of similarity t or more share an element among the first |x| - ceil(t |x|) + 1 of each.
 Documents with equal sets form a class; classes with equal prefix and size form a group. Groups that share a prefix element are expanded
-to their classes, and pairs whose sizes and cell counts allow t become candidates, of which a forest is kept. Inside a component of candidates, in blocks of bounded size, every pair is verified exactly from its sets' differences to the component's first set, counted for the number of links, and only a spanning forest
+to their classes, and pairs whose sizes and cell counts allow t become candidates, of which a forest is kept; finer counts then split their components. Inside a component of candidates, in blocks of bounded size, every pair is verified exactly from its sets' differences to the component's first set, counted for the number of links, and only a spanning forest
 of the true links leaves the task. The components of the true links are the result.
 
 Null texts and texts without words have an empty set and link with nothing; texts shorter than n words are one shingle; rows that repeat an id count
@@ -57,6 +57,12 @@ def shingle_set(h: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     return np.unique(total, return_index=True)
 
 
+def fine_counts(s: np.ndarray) -> np.ndarray:
+    """Counts of a set in cells whose number, a power of two, grows with the set: eight shingles a cell at most on average."""
+    cells = 1 << max(3, (len(s) // 8).bit_length())
+    return np.bincount((s & np.uint64(cells - 1)).astype(np.int64), minlength=cells).astype(np.uint16)
+
+
 def word_weights(docs: DataFrame) -> np.ndarray:
     """For each cell of the sketch the rounded logarithm of how many words fell into it; the sketch has a fixed size for any input."""
     parts = 16
@@ -89,18 +95,19 @@ def word_weights(docs: DataFrame) -> np.ndarray:
 def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
     """doc_id, n_shingles, digest of the set, prefix (rarest shingles first)."""
     weights = docs.sparkSession.sparkContext.broadcast(word_weights(docs))
-    schema = "doc_id long, n_shingles long, digest binary, prefix array<long>, cells binary"
+    schema = "doc_id long, n_shingles long, digest binary, prefix array<long>, cells binary, sketch binary"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = weights.value
         for b in slices(batches):
-            sizes, digests, firsts, cells = [], [], [], []
+            sizes, digests, firsts, cells, sketches = [], [], [], [], []
             for t in b.column("text").to_pylist():
                 h = word_hashes(t)
                 s, at = shingle_set(h, n)
                 sizes.append(len(s))
                 digests.append(xxhash.xxh3_128_digest(s.tobytes()))
                 cells.append(np.bincount((s & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.uint32).tobytes())
+                sketches.append(fine_counts(s).tobytes())
                 if len(s):
                     each = w[(h & np.uint64(SKETCH - 1)).astype(np.int64)]
                     k = min(n, len(h))
@@ -114,7 +121,7 @@ def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
                     firsts.append(np.zeros(0, np.int64))
             ends = np.cumsum([0, *map(len, firsts)]).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(firsts)))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists, pa.array(cells, pa.binary())], ["doc_id", "n_shingles", "digest", "prefix", "cells"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists, pa.array(cells, pa.binary()), pa.array(sketches, pa.binary())], ["doc_id", "n_shingles", "digest", "prefix", "cells", "sketch"])
 
     return docs.select("doc_id", "text").mapInArrow(run, schema)
 
@@ -162,6 +169,52 @@ def candidate_components(groups: DataFrame, classes: DataFrame, percent: int) ->
     return connected_components(spread.mapInArrow(run, "a long, b long").union(inside))
 
 
+def refined(members: DataFrame, percent: int, block: int = 600, block_cells: int = 2_000_000) -> DataFrame:
+    """Members again with finer components: inside a component, in blocks of bounded size, pairs whose fine counts exclude the similarity part. Bounds are from above, so no link is lost."""
+    sums = members.groupBy("component").agg(F.count("*").alias("k"), F.sum(F.length("sketch") / 2).alias("s")).where("k > 1")
+    blocks = sums.select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_cells)).cast("int").alias("blocks"))
+    placed = members.join(blocks, "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    met = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    met = met.select("component", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "rep", "n_shingles", "sketch")
+
+    def links(held: list[tuple[int, int, np.ndarray]]) -> list[tuple[int, int]]:
+        edges: list[tuple[int, int]] = []
+        for width in sorted({len(h[2]) for h in held}):
+            near = [h for h in held if width <= len(h[2])]
+            folded = np.stack([h[2].reshape(-1, width).sum(axis=0, dtype=np.uint16) for h in near])
+            ids, sizes = np.array([h[0] for h in near], np.int64), np.array([h[1] for h in near], np.int64)
+            for i in np.flatnonzero([len(h[2]) == width for h in near]).tolist():
+                fits = np.flatnonzero((100 * np.minimum(sizes, sizes[i]) >= percent * np.maximum(sizes, sizes[i])) & (ids != ids[i]))
+                if not len(fits):
+                    continue
+                most = np.minimum(folded[fits], folded[i]).sum(axis=1, dtype=np.int64)
+                edges += [(int(ids[i]), j) for j in ids[fits[100 * most >= percent * (sizes[fits] + sizes[i] - most)]].tolist()]
+            edges = local_forest(edges)
+        return edges
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held = None, []
+
+        def done() -> pa.RecordBatch:
+            a, b = zip(*found, strict=True)
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+        for b in slices(batches, "sketch"):
+            for c, x, y, rep, size, raw in zip(*[b.column(i).to_pylist() for i in range(6)], strict=True):
+                if key != (c, x, y):
+                    if len(held) > 1 and (found := links(held)):
+                        yield done()
+                    key, held = (c, x, y), []
+                held.append((rep, size, np.frombuffer(raw, np.uint16)))
+        if len(held) > 1 and (found := links(held)):
+            yield done()
+
+    keys = ("component", "x", "y")
+    edges = met.repartition(partitions(members.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
+    finer = connected_components(edges).withColumnRenamed("node", "rep")
+    return members.select("rep", "copies", "n_shingles").join(finer, "rep")
+
+
 def differences(members: DataFrame, docs: DataFrame, n: int, rows_a_cut: int = 200) -> DataFrame:
     """component, rep, copies, size, delta: of each member's set only what it does not share with the set of its component's first member. The symmetric
     difference of two sets is that of their deltas, so links are exact, and near copies shrink to their edits. Components are dealt in cuts, each led by the first text."""
@@ -260,14 +313,15 @@ def join_documents(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     if _repeats(docs):
         docs = docs.groupBy("doc_id").agg(F.min("text").alias("text"))
     rows = materialize(prefixes(docs, n, percent), "prefixes")
-    classes = rows.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"))
+    classes = rows.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.first("sketch").alias("sketch"))
     classes = classes.withColumn("prefix_key", F.xxhash64("prefix", "n_shingles"))
     classes = materialize(classes, "classes")
     groups = classes.groupBy("prefix_key").agg(F.min("rep").alias("gid"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"))
-    placed = classes.drop("prefix").join(groups.select("prefix_key", "gid"), "prefix_key")
+    placed = classes.drop("prefix", "sketch").join(groups.select("prefix_key", "gid"), "prefix_key")
     components = candidate_components(groups, placed, percent)
-    members = classes.select("rep", "copies", "n_shingles").join(components.withColumnRenamed("node", "rep"), "rep")
-    found = materialize(verified(materialize(members, "members"), docs, n, percent), "links")
+    members = classes.select("rep", "copies", "n_shingles", "sketch").join(components.withColumnRenamed("node", "rep"), "rep")
+    members = materialize(refined(materialize(members, "coarse"), percent), "members")
+    found = materialize(verified(members, docs, n, percent), "links")
     linked = connected_components(found.where("kind = 0").select("a", "b"))
     degree = found.where("kind = 1").groupBy(F.col("a").alias("rep")).agg(F.sum("b").alias("others"))
     final = classes.select("digest", "rep", "copies").join(linked.withColumnRenamed("node", "rep"), "rep", "left").join(degree, "rep", "left")
