@@ -127,23 +127,30 @@ def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
 
 
 def candidate_components(groups: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """node, component over class representatives. groups (gid, prefix); classes (gid, rep, n_shingles, cells). Groups that share a prefix element are expanded to their classes, and those, sorted
-    by size, meet only the ones before them whose size allows the similarity and whose cell counts do: shared elements of a cell are at most the smaller count, so the sum bounds
-    the intersection from above. A forest of what is left leaves the task."""
-    rows = groups.select("gid", F.explode("prefix").alias("element"))
-    many = F.count(F.lit(1)).over(Window.partitionBy("element"))
-    shared = rows.withColumn("df", many).where("df > 1").select("element", "gid")
-    met = shared.join(classes.select("gid", "rep", "n_shingles", "cells"), "gid").select("element", "n_shingles", "rep", "cells")
+    """node, component over class representatives. groups (gid, n_shingles, prefix); classes (gid, rep, n_shingles, cells). The smaller set of a pair has the first shared element
+    among its leading |y| - ceil(2t / (1 + t) |y|) + 1, so only such rows are met by larger sets, and rows without a partner of fitting size are dropped before any counts travel.
+    Groups that share a prefix element are expanded to their classes, and those, sorted by size, meet only the ones before them whose size allows the similarity and whose cell
+    counts do: shared elements of a cell are at most the smaller count, so the sum bounds the intersection from above. A forest of what is left leaves the task."""
+    rows = groups.select("gid", "n_shingles", F.posexplode("prefix").alias("pos", "element"))
+    leads = F.expr(f"pos <= n_shingles - ({2 * percent} * n_shingles + {99 + percent}) div {100 + percent}")
+    sized = rows.select("element", "gid", F.col("n_shingles").cast("int").alias("size"), leads.alias("leads"))
+    by_size = Window.partitionBy("element").orderBy("size", F.desc("leads"), "gid")
+    lower = F.last(F.when(F.col("leads"), F.col("size")), ignorenulls=True).over(by_size.rowsBetween(Window.unboundedPreceding, -1))
+    near = sized.withColumn("lower", lower).withColumn("upper", F.lead("size").over(by_size))
+    fits = (F.lit(100) * F.col("lower") >= F.lit(percent) * F.col("size")) | (F.col("leads") & (F.lit(100) * F.col("size") >= F.lit(percent) * F.col("upper")))
+    shared = near.where(fits).select("element", "gid", "leads")
+    met = shared.join(classes.select("gid", "rep", "n_shingles", "cells"), "gid").select("element", "n_shingles", "rep", "leads", "cells")
     spread = met.repartition(partitions(groups.sparkSession), "element").sortWithinPartitions("element", "n_shingles", "rep")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, sizes, reps = None, np.zeros(0, np.int64), np.zeros(0, np.int64)
+        at, sizes, reps, leading = None, np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool)
         cells = np.zeros((0, CELLS), np.uint32)
         for b in slices(batches, "cells", 1 << 20):
-            element, size, rep = (b.column(c).to_numpy(zero_copy_only=False) for c in ("element", "n_shingles", "rep"))
+            element, size, rep, lead = (b.column(c).to_numpy(zero_copy_only=False) for c in ("element", "n_shingles", "rep", "leads"))
             own = np.frombuffer(b"".join(b.column("cells").to_pylist()), np.uint32).reshape(-1, CELLS)
             keep = len(sizes) if len(element) and element[0] == at else 0
-            sizes, reps, cells = np.r_[sizes[:keep], size], np.r_[reps[:keep], rep], np.concatenate([cells[:keep], own])
+            sizes, reps, leading = np.r_[sizes[:keep], size], np.r_[reps[:keep], rep], np.r_[leading[:keep], lead.astype(bool)]
+            cells = np.concatenate([cells[:keep], own])
             marks = np.r_[np.full(keep, element[0]), element]
             starts = np.searchsorted(np.flatnonzero(np.r_[True, marks[1:] != marks[:-1]]), np.arange(len(marks)), side="right") - 1
             first = np.flatnonzero(np.r_[True, marks[1:] != marks[:-1]])[starts]
@@ -153,13 +160,13 @@ def candidate_components(groups: DataFrame, classes: DataFrame, percent: int) ->
                 lo += int(np.searchsorted(sizes[lo:i], -(-percent * int(sizes[i]) // 100)))
                 if lo == i:
                     continue
-                most = np.minimum(cells[lo:i], cells[i]).sum(axis=1)
-                for j in np.flatnonzero(100 * most >= percent * (sizes[lo:i] + sizes[i] - most)).tolist():
-                    edges.append((int(reps[lo + j]), int(reps[i])))
+                before = lo + np.flatnonzero(leading[lo:i])
+                most = np.minimum(cells[before], cells[i]).sum(axis=1, dtype=np.int64)
+                edges += [(j, int(reps[i])) for j in reps[before[100 * most >= percent * (sizes[before] + sizes[i] - most)]].tolist()]
             # carry over what the rest of the last element may still meet
             lo = int(first[-1])
             lo += int(np.searchsorted(sizes[lo:], -(-percent * int(sizes[-1]) // 100)))
-            at, sizes, reps, cells = element[-1], sizes[lo:], reps[lo:], cells[lo:]
+            at, sizes, reps, leading, cells = element[-1], sizes[lo:], reps[lo:], leading[lo:], cells[lo:]
             pairs = local_forest(edges)
             if pairs:
                 x, y = zip(*pairs, strict=True)
