@@ -318,3 +318,15 @@ def test_licenses(spark, empty):
 def test_patience():
     assert licenses.rising([3, 1, 2, 5, 4]) in ([1, 2, 4], [1, 2, 3])
     assert licenses.align(list("abcxdef"), list("abcydef")) == [(0, 0), (1, 1), (2, 2), (4, 4), (5, 5), (6, 6)]
+
+
+def test_maybe_in(spark):
+    from traceflow.llm.common import maybe_in
+
+    ids = spark.range(0, 3000, 3).select(F.col("id").alias("k"))
+    rows = spark.range(-3000, 6000).select("id", maybe_in(ids, "k")("id").alias("hit")).toPandas()
+    inside = rows["id"].between(0, 2999) & (rows["id"] % 3 == 0)
+    assert rows["hit"][inside].all() and rows["hit"][~inside].mean() < 0.05
+    none = maybe_in(ids.where("k < 0"), "k")
+    assert spark.range(50).where(none("id")).count() == 0
+    assert spark.createDataFrame([(None,), (6,)], "id long").where(maybe_in(ids, "k")("id")).where("id = 6").count() == 1

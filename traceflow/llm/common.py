@@ -4,11 +4,12 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own: list[str] = []
@@ -32,6 +33,31 @@ def materialize(df: DataFrame, tag: str, compression: str = "zstd") -> DataFrame
     return spark.read.schema(df.schema).parquet(path)
 
 
+def maybe_in(ids: DataFrame, column: str, most_bits: int = 1 << 26) -> Callable[[str], Column]:
+    """A test of id columns against a Bloom filter of ids[column]: true for every id that is there, and for few others, so rows that cannot match need not be shuffled.
+    Sixteen bits an id, two hashes; the filter is bounded by most_bits (8 MB). Beyond some four million ids more rows pass than need to: more work, the same result."""
+    bits = 64
+    n = ids.count()
+    while bits < min(16 * n, most_bits):
+        bits *= 2
+    hashed = ids.select(F.xxhash64(F.col(column).cast("long")).alias("h"))
+    spots = hashed.select(F.explode(F.array(F.expr(f"h & {bits - 1}L"), F.expr(f"shiftrightunsigned(h, 32) & {bits - 1}L"))).alias("p"))
+    words = spots.groupBy(F.expr("p div 64").alias("w")).agg(F.expr("bit_or(shiftleft(1L, cast(p % 64 as int)))").alias("v")).toArrow()  # at most most_bits / 64 rows
+    filled = np.zeros(bits // 64, np.int64)
+    filled[words.column("w").to_numpy()] = words.column("v").to_numpy()
+    sent = ids.sparkSession.sparkContext.broadcast(filled.view(np.uint64))
+
+    @F.pandas_udf("boolean")
+    def test(h: pd.Series) -> pd.Series:
+        h = h.to_numpy(np.int64).view(np.uint64)
+        found = np.ones(len(h), bool)
+        for p in (h & np.uint64(bits - 1), (h >> np.uint64(32)) & np.uint64(bits - 1)):
+            found &= (sent.value[(p >> np.uint64(6)).astype(np.int64)] >> (p & np.uint64(63)) & np.uint64(1)).astype(bool)
+        return pd.Series(found)
+
+    return lambda name: test(F.xxhash64(F.col(name).cast("long")))
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

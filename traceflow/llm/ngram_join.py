@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, materialize, mix, partitions, slices
+from traceflow.llm.common import documents, materialize, maybe_in, mix, partitions, slices
 from traceflow.llm.components import connected_components, local_forest
 
 SKETCH = 1 << 18
@@ -228,7 +228,8 @@ def differences(members: DataFrame, docs: DataFrame, n: int, rows_a_cut: int = 2
     counts = members.groupBy("component").agg(F.count("*").alias("k")).where("k > 1").select("component", F.ceil(F.col("k") / rows_a_cut).cast("int").alias("cuts"))
     own = members.join(counts, "component").select("component", F.pmod(F.xxhash64("rep"), F.col("cuts")).cast("int").alias("cut"), F.lit(True).alias("member"), "rep", "copies")
     lead = counts.select("component", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), F.lit(False).alias("member"), F.col("component").alias("rep"), F.lit(0).cast("long").alias("copies"))
-    texts = own.union(lead).join(docs.select(F.col("doc_id").alias("rep"), "text"), "rep").select("component", "cut", "member", "rep", "copies", "text")
+    inside = maybe_in(members.join(counts, "component", "left_semi"), "rep")
+    texts = own.union(lead).join(docs.where(inside("doc_id")).select(F.col("doc_id").alias("rep"), "text"), "rep").select("component", "cut", "member", "rep", "copies", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first = np.zeros(0, np.uint64)
