@@ -7,7 +7,6 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -47,13 +46,13 @@ def maybe_in(ids: DataFrame, column: str, most_bits: int = 1 << 26) -> Callable[
     filled[words.column("w").to_numpy()] = words.column("v").to_numpy()
     sent = ids.sparkSession.sparkContext.broadcast(filled.view(np.uint64))
 
-    @F.pandas_udf("boolean")
-    def test(h: pd.Series) -> pd.Series:
-        h = h.to_numpy(np.int64).view(np.uint64)
+    @F.arrow_udf("boolean")
+    def test(h: pa.Array) -> pa.Array:
+        h = h.to_numpy(zero_copy_only=False).view(np.uint64)
         found = np.ones(len(h), bool)
         for p in (h & np.uint64(bits - 1), (h >> np.uint64(32)) & np.uint64(bits - 1)):
             found &= (sent.value[(p >> np.uint64(6)).astype(np.int64)] >> (p & np.uint64(63)) & np.uint64(1)).astype(bool)
-        return pd.Series(found)
+        return pa.array(found)
 
     return lambda name: test(F.xxhash64(F.col(name).cast("long")))
 
