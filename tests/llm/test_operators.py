@@ -275,6 +275,21 @@ def test_toxicity(spark, empty):
     assert toxicity.score(empty, model).count() == 0
 
 
+def test_length_alone_is_not_toxic(spark, tmp_path):
+    fine = [say(30) + ". " + say(20) for _ in range(120)]
+    texts = [t + (". you vile creature, " + say(4) if i % 4 == 0 else "") for i, t in enumerate(fine)]
+    clean = ". ".join(say(8) for _ in range(10_000))
+    rows = [*enumerate(texts), (900, clean), (901, clean + ". you vile creature, " + say(4))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(i, int(i % 4 == 0)) for i in range(120)], "doc_id long, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    got = {r["doc_id"]: (r["score"], r["predicted"]) for r in toxicity.op5_toxicity(spark, str(tmp_path)).collect()}
+    assert got[900] == (0, 0)
+    assert got[901][1] == 1
+    kept = {r["doc_id"] for r in toxicity.filter_stage(spark, docs, str(tmp_path)).collect()}
+    assert kept == {i for i in range(120) if i % 4} | {900}
+
+
 def plain_distance(p, t):
     prev = [0] * (len(t) + 1)
     for i, c in enumerate(p, 1):

@@ -5,8 +5,8 @@ A document is a bag of sentences; each sentence has a probability from its words
 blame among sentences, and the sentence probabilities then locate the offending ones.
 
 Training reads at most `sample` labelled documents of at most `sample_bytes` bytes, those with the smallest hash of the id. Features are words, lower-cased, and the
-first five letters of words, kept if their document frequency in the sample differs between the classes. Null and empty texts score
-the base probability of an empty bag; without labels of both classes every score is 0.
+first five letters of words, kept if their document frequency in the sample differs between the classes. A sentence without any of them adds
+nothing, as in training, so length alone makes no text toxic. Null and empty texts score 0; without labels of both classes every score is 0.
 """
 
 from __future__ import annotations
@@ -39,7 +39,7 @@ def features(sentence: str) -> set[str]:
 class Model:
     def __init__(self, weights: dict[str, float], bias: float):
         self.weights, self.bias = weights, bias
-        self.base = float(1 / (1 + np.exp(-bias)))
+        self.base = float(np.logaddexp(0, bias))
         self.memo: dict[str, float] = {}
 
     def word(self, w: str) -> float:
@@ -60,15 +60,13 @@ class Model:
         return self.bias + total
 
     def document(self, text: str | None) -> float:
-        clean, base = 0.0, -np.log1p(-self.base) if self.base < 1 else 50.0
-        quiet = 0
+        """Noisy-or of the hazards above that of a sentence without any sign: such sentences add nothing, however many there are."""
+        hazard = 0.0
         for s in sentences(text or ""):
             z = self.sentence(WORDS.findall(s))
-            if z == self.bias:
-                quiet += 1
-            else:
-                clean += max(z, 0) + np.log1p(np.exp(-abs(z)))
-        return float(-np.expm1(-(clean + quiet * base)))
+            if z > self.bias:
+                hazard += np.logaddexp(0, z) - self.base
+        return float(-np.expm1(-hazard))
 
     def locate(self, text: str | None, at_least: float = 0.3) -> list[tuple[str, float]]:
         out = []
