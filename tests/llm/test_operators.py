@@ -6,6 +6,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -131,6 +132,24 @@ def test_substrings_long_text_in_pieces():
     assert sorted(starts) == list(range(251))
 
 
+def test_last_round_decides_by_both_names():
+    key, ctx, doc = np.array([5, 5 | 1 << 50, 5, 9], np.uint64), np.array([1, 2, 1, 3], np.uint64), np.arange(4)
+    blob = substrings.pack(key, ctx, doc, np.zeros(4, np.int64), np.zeros(4, np.int64))
+    got = [r for b in substrings.settle(4, 50, True)(substrings.table([(0, substrings.ANCHORS, None, blob)])) for r in b.to_pylist()]
+    assert [r["doc_id"] for r in got] == [2]  # document 1 shares 48 bits of the key alone
+    rows = [(7, "q" * 40 + "".join(map(chr, range(33, 99))), [np.array([[0, 40]], "<i8").tobytes()])]
+    batch = pa.RecordBatch.from_pylist([dict(zip(("doc_id", "text", "blobs"), r, strict=True)) for r in rows])
+    sent = [r["blob"] for b in substrings.windows(4, 50)([batch]) for r in b.to_pylist() if r["kind"] == substrings.ANCHORS]
+    names = [(int(k), int(c)) for blob in sent for k, c in zip(*substrings.unpack(blob)[:2], strict=True)]
+    assert len({k for k, _ in names}) == len({c for _, c in names}) == 40
+    assert not any(c in (0, k) for k, c in names)
+
+
+def test_equal_values_of_different_names_stay_apart():
+    name, ctx, doc = np.array([4, 4, 4, 4], np.uint64), np.array([1, 2, 1, 2], np.uint64), np.array([0, 1, 2, 3])
+    assert substrings.first_documents(name, doc, ctx)[0].tolist() == [0, 1, 0, 1]
+
+
 def test_removed_text_keeps_columns(spark, docs):
     out = substrings.remove_repeats(docs)
     assert out.columns == docs.columns

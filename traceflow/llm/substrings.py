@@ -45,6 +45,14 @@ def names(x8: np.ndarray, at: np.ndarray, length: int) -> np.ndarray:
     return out
 
 
+def second_names(x8: np.ndarray, at: np.ndarray, length: int) -> np.ndarray:
+    """Another name of the same bytes, that does not follow from the first."""
+    out = np.full(len(at), C1 ^ np.uint64(length))
+    for k in [*range(0, length - 7, 8), *([length - 8] if length % 8 else [])]:
+        out = mix(out * C3 + x8[at + k] * C2)
+    return out
+
+
 def running_min(v: np.ndarray, w: int) -> np.ndarray:
     """Minimum of each w neighbours."""
     step, out = 1, v
@@ -109,11 +117,11 @@ def split_long(ids: list, texts: list, length: int, most: int = 4 << 20) -> Iter
         yield out_ids, out_raw, out_at
 
 
-# -- rows: key u64, context u64, doc i64, start u32, length u8; stored by columns so that zero bytes compress ------------------------------------------
+# -- rows: 48 bits of key, context u64, doc i64, start u32, length u8; stored by columns so that zero bytes compress -----------------------------------
 def pack(key: np.ndarray, ctx: np.ndarray, doc: np.ndarray, lo: np.ndarray, more: np.ndarray) -> bytes:
     planes = lambda v: v.view(np.uint8).reshape(len(v), -1).T
     step = np.diff(doc, prepend=np.int64(0))
-    return len(key).to_bytes(4, "little") + planes(key)[:6].tobytes() + planes(ctx)[:6].tobytes() + planes(step).tobytes() + planes(lo.astype("<u4")).tobytes() + more.astype(np.uint8).tobytes()
+    return len(key).to_bytes(4, "little") + planes(key)[:6].tobytes() + planes(ctx).tobytes() + planes(step).tobytes() + planes(lo.astype("<u4")).tobytes() + more.astype(np.uint8).tobytes()
 
 
 def unpack(raw: bytes) -> tuple[np.ndarray, ...]:
@@ -126,14 +134,19 @@ def unpack(raw: bytes) -> tuple[np.ndarray, ...]:
         at += width * n
         return np.ascontiguousarray(out.T).view(kind).ravel()
 
-    key, ctx = take(6, "<u8", 8), take(6, "<u8", 8)
+    key, ctx = take(6, "<u8", 8), take(8, "<u8", 8)
     return key, ctx, np.cumsum(take(8, "<i8", 8)), take(4, "<u4", 4).astype(np.int64), take(1, "u1", 1).astype(np.int64)
 
 
-def first_documents(name: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For each row the smallest doc of its name; and the order that sorts by name and doc."""
+def first_documents(name: np.ndarray, doc: np.ndarray, ctx: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """For each row the smallest doc of its name; and the order that sorts by name and doc. With ctx, rows are of one name only if that is equal too."""
     order = np.lexsort((doc, name))
     head = np.r_[True, name[order][1:] != name[order][:-1]] if len(order) else np.zeros(0, bool)
+    if ctx is not None and len(order):
+        other = np.r_[True, ctx[order][1:] != ctx[order][:-1]]
+        if (other & ~head).any():  # two names of one value: rare, so only then sorted by both
+            order = np.lexsort((doc, ctx, name))
+            head = np.r_[True, (name[order][1:] != name[order][:-1]) | (ctx[order][1:] != ctx[order][:-1])]
     least = np.empty(len(doc), np.int64)
     least[order] = doc[order][np.maximum.accumulate(np.where(head, np.arange(len(order)), 0))] if len(order) else doc
     return least, order
@@ -196,7 +209,7 @@ def survey(parts: int, length: int):
                 ctx = mix(names(x8, lo, length) * C1 + names(x8, hi, length) * C2 + (hi - lo).astype(np.uint64) * C3 + (p - lo).astype(np.uint64))
                 off = np.array([len(r) for r in raw], np.int64)
                 off = (np.cumsum(off) - off - np.array(base, np.int64))[which]
-                least, _ = first_documents(key ^ mix(ctx), doc)
+                least, _ = first_documents(key ^ mix(ctx), doc, ctx)
                 settled = doc > least
                 rows = [(part_of(d, parts), COVERED, d, x) for d, x in merged(doc[settled], (lo - off)[settled], (hi - off)[settled] + length)]
                 live = ~settled
@@ -208,12 +221,12 @@ def survey(parts: int, length: int):
 
 
 def settle(parts: int, length: int, last: bool):
-    """Where rows of one name meet. last: the context is the window itself, so nothing stays open."""
+    """Where rows of one name meet, by key and context together. last: both name the window itself, so nothing stays open."""
 
     def finish(blobs: list[bytes]) -> Iterator[pa.RecordBatch]:
         key, ctx, doc, lo, more = (np.concatenate(c) for c in zip(*map(unpack, blobs), strict=True))
-        whole = key if last else key ^ mix(ctx)
-        least, _ = first_documents(whole, doc)
+        whole = key ^ mix(ctx)
+        least, _ = first_documents(whole, doc, ctx)
         settled = doc > least
         rows = [(0, COVERED, d, x) for d, x in merged(doc[settled], lo[settled], lo[settled] + more[settled] + length)]
         if not last:
@@ -247,20 +260,19 @@ def settle(parts: int, length: int, last: bool):
 
 
 def windows(parts: int, length: int):
-    """Round 2, where the text is: a name for each window that is still open."""
+    """Round 2, where the text is: two names for each window that is still open."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        held: list[tuple[np.ndarray, ...]] = []
         size = 0
 
         def flush() -> Iterator[pa.RecordBatch]:
-            key, doc, at = (np.concatenate(c) for c in zip(*held, strict=True))
-            least, _ = first_documents(key, doc)
+            key, ctx, doc, at = (np.concatenate(c) for c in zip(*held, strict=True))
+            least, _ = first_documents(key ^ mix(ctx), doc, ctx)
             settled = doc > least
             rows = [(part_of(d, parts), COVERED, d, x) for d, x in merged(doc[settled], at[settled], at[settled] + length)]
             live = ~settled
-            zero = np.zeros(len(key), np.uint64)
-            for part, cols in by_parts(key[live], parts, key[live], zero[live], doc[live], at[live], np.zeros(int(live.sum()), np.int64)):
+            for part, cols in by_parts(key[live], parts, key[live], ctx[live], doc[live], at[live], np.zeros(int(live.sum()), np.int64)):
                 rows.append((part, ANCHORS, None, pack(*cols)))
             yield from table(rows)
 
@@ -269,7 +281,8 @@ def windows(parts: int, length: int):
                 raw = np.frombuffer(text.encode("utf-8", "surrogatepass") + bytes(64), np.uint8)
                 spans = np.frombuffer(merged(*_spans(doc, blobs))[0][1], "<i8").reshape(-1, 2)
                 at = np.concatenate([np.arange(a, z) for a, z in spans.tolist()])
-                held.append((names(words8(raw), at, length), np.full(len(at), doc, np.int64), at))
+                x8 = words8(raw)
+                held.append((names(x8, at, length), second_names(x8, at, length), np.full(len(at), doc, np.int64), at))
                 size += len(at)
                 if size > 500_000:
                     yield from flush()
