@@ -243,6 +243,24 @@ def test_records_with_false_markers():
     assert list(records.frames(data, True)) == [one, one]
 
 
+@pytest.mark.parametrize("how", ["varlen", "framed"])
+def test_records_of_variable_size(spark, how):
+    rows = [(1000 + i, i, i % 7, "view", float(i)) for i in range(700)]
+    cells = spark.createDataFrame(rows, "__t long, __pos long, vci long, vpi string, len double").coalesce(1)
+    got = getattr(records, how)(records.encoded(cells, how)).collect()
+    assert sorted(map(tuple, got)) == [(1000 + i, i, i % 7, 4, float(i), records.payload(i)) for i in range(700)]
+    head = records.encode_events([(1, 2, 3, 4, 5.0)])[: records.HEAD.itemsize]
+    mark = records.MARKER if how == "framed" else b""
+    bodies = [head + b"x" * n for n in (0, 35, 1, 1500)]
+    blob = spark.createDataFrame([(b"".join(mark + len(b).to_bytes(2, "big") + b for b in bodies),)], "content binary")
+    assert [r["payload"] for r in getattr(records, how)(blob).collect()] == [b[len(head) :] for b in bodies]
+
+
+def test_record_shorter_than_its_head_is_an_error():
+    with pytest.raises(ValueError, match="shorter"):
+        list(records.frames(b"\0\x05abcde", False))
+
+
 def test_small_streams(spark, stream):
     none = stream.limit(0)
     assert flow(none).tumble(span=5).fold(n=count()).to("x").graph.run()["x"].count() == 0

@@ -11,9 +11,14 @@ from pyspark.sql import functions as F
 
 #: Layout of a 64-byte event record: big-endian time, id, circuit, type, value; the rest is padding.
 EVENT = np.dtype([("t", ">i8"), ("pos", ">i8"), ("vci", ">i4"), ("kind", "u1"), ("len", ">f8"), ("pad", "V35")])
+#: Head of a record of variable size; what the length field counts beyond it is payload.
+HEAD = np.dtype(EVENT.descr[:-1])
+#: Sizes that a record behind a marker may have; other lengths are those of false markers.
+SIZES = range(HEAD.itemsize, HEAD.itemsize + 1501)
 KINDS = ("click", "error", "purchase", "signup", "view")
 MARKER = b"\xc5\x5c\xa7\x7a"
 SCHEMA = "t long, pos long, vci int, kind int, len double"
+WITH_PAYLOAD = SCHEMA + ", payload binary"
 
 
 def encode_events(rows: list[tuple]) -> bytes:
@@ -24,8 +29,8 @@ def encode_events(rows: list[tuple]) -> bytes:
     return out.tobytes()
 
 
-def decode(raw: bytes) -> pa.RecordBatch:
-    v = np.frombuffer(raw, EVENT)
+def decode(raw: bytes, layout: np.dtype = EVENT) -> pa.RecordBatch:
+    v = np.frombuffer(raw, layout)
     cols = [np.ascontiguousarray(v[n]).astype(t) for n, t in (("t", "i8"), ("pos", "i8"), ("vci", "i4"), ("kind", "i4"), ("len", "f8"))]
     return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["t", "pos", "vci", "kind", "len"])
 
@@ -47,8 +52,9 @@ def fixed(df: DataFrame) -> DataFrame:
     return df.select("content").mapInArrow(run, SCHEMA)
 
 
-def frames(data: bytes, noise: bool) -> Iterator[bytes]:
-    """Payloads behind a two-byte length; with noise each record starts with the marker, and false markers are passed over when their length cannot be right."""
+def frames(data: bytes, noise: bool, sizes: range = SIZES) -> Iterator[bytes]:
+    """Records behind a two-byte length, which decides; with noise each record starts with the marker, and false markers are passed over when their length is not in
+    `sizes` or goes beyond the end. Without noise a record that is cut off by the end is left out, and one shorter than its head is an error."""
     at, n = 0, len(data)
     while at < n:
         if noise:
@@ -62,33 +68,43 @@ def frames(data: bytes, noise: bool) -> Iterator[bytes]:
             return
         size = int.from_bytes(data[start : start + 2], "big")
         end = start + 2 + size
-        whole = size == EVENT.itemsize and end <= n
-        if noise and not whole:
+        if noise and (size not in sizes or end > n):
             at += 1
             continue
+        if size < HEAD.itemsize:
+            raise ValueError(f"a record of {size} bytes at {at} is shorter than its head of {HEAD.itemsize}")
         if end > n:
             return
         yield data[start + 2 : end]
         at = end
 
 
-def varlen(df: DataFrame, noise: bool = False) -> DataFrame:
+def varlen(df: DataFrame, noise: bool = False, sizes: range = SIZES) -> DataFrame:
+    """Records of any size with their payloads: the bytes after the head."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for raw in b.column("content"):
-                got = b"".join(f for f in frames(raw.as_py(), noise) if len(f) == EVENT.itemsize)
+                got = list(frames(raw.as_py(), noise, sizes))
                 if got:
-                    yield decode(got)
+                    heads = decode(b"".join(f[: HEAD.itemsize] for f in got), HEAD)
+                    yield heads.append_column("payload", pa.array([f[HEAD.itemsize :] for f in got], pa.binary()))
 
-    return df.select("content").mapInArrow(run, SCHEMA)
+    return df.select("content").mapInArrow(run, WITH_PAYLOAD)
+
+
+def framed(df: DataFrame, sizes: range = SIZES) -> DataFrame:
+    return varlen(df, True, sizes)
 
 
-def framed(df: DataFrame) -> DataFrame:
-    return varlen(df, True)
+def payload(pos: int) -> bytes:
+    """Payload of the fixtures: from 0 to 50 bytes."""
+    return (MARKER + bytes([pos % 251]) * 50)[: pos % 51]
 
 
 def encoded(cells: DataFrame, how: str = "fixed", per_blob: int = 512) -> DataFrame:
-    """The cell view as content blobs in one of the layouts, for round trips; noise is pseudo-random and sometimes holds a false marker."""
+    """The cell view as content blobs in one of the layouts, for round trips. Records that are not fixed carry 0 to 50 bytes of payload by their position; some payloads hold
+    a marker. Noise is pseudo-random and sometimes holds a false marker."""
     kind = F.create_map(*[F.lit(x) for i, k in enumerate(KINDS) for x in (k, i)])[F.col("vpi")].cast("int")
     rows = cells.select(F.col("__t").alias("t"), F.col("__pos").alias("pos"), F.col("vci").cast("int").alias("vci"), kind.alias("kind"), "len")
 
@@ -98,8 +114,9 @@ def encoded(cells: DataFrame, how: str = "fixed", per_blob: int = 512) -> DataFr
             got = list(zip(*[c.to_pylist() for c in b.columns], strict=True))
             for at in range(0, len(got), per_blob):
                 raw, out = encode_events(got[at : at + per_blob]), []
-                for k in range(0, len(raw), EVENT.itemsize):
-                    record = len(raw[k : k + EVENT.itemsize]).to_bytes(2, "big") + raw[k : k + EVENT.itemsize]
+                for k in range(0, len(raw) if how != "fixed" else 0, EVENT.itemsize):
+                    body = raw[k : k + HEAD.itemsize] + payload(got[at + k // EVENT.itemsize][1])
+                    record = len(body).to_bytes(2, "big") + body
                     if how == "framed":
                         noise = rng.bytes(int(rng.integers(0, 200)))
                         out.append(noise + (MARKER + b"\0\1" if rng.random() < 0.01 else b"") + MARKER + record)

@@ -447,7 +447,7 @@ PARSED = "SELECT epoch_us(ts) AS t, event_id AS pos, CAST(user_id AS INT) AS vci
 
 
 def _parse(how: str, read):
-    return lambda spark, d: read(records.encoded(tables.cell(spark, d), how))
+    return lambda spark, d: read(records.encoded(tables.cell(spark, d), how)).select("t", "pos", "vci", "kind", "len")
 
 
 for _how, _read in (("fixed", records.fixed), ("varlen", records.varlen), ("framed", records.framed)):
