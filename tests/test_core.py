@@ -85,6 +85,49 @@ def test_pairs(stream, impl, block):
     assert lookback.semi(stream, "vci", 20).count() + lookback.anti(stream, "vci", 20).count() == 400
 
 
+@pytest.fixture(scope="module")
+def sparse(spark):
+    """Positions over several blocks of 10,000, of which the filter kind = 'a' leaves one in nine or so."""
+    rng = random.Random(8)
+    rows = [(3 * i, i, rng.randrange(40), rng.choice("abcdefghi"), float(i % 50)) for i in range(25_000)]
+    return spark.createDataFrame(rows, "__t long, __pos long, vci long, kind string, len double").repartition(4).cache()
+
+
+def shapes(df):
+    """Streams with gaps in their positions, and their records (position, vci) in order."""
+    rows = sorted((r["__pos"], r["vci"], r["kind"]) for r in df.collect())
+    kept = [(p, v) for p, v, k in rows if k == "a"]
+    yield flow(df).keep("kind = 'a'"), kept
+    last = {}
+    for p, v, _ in rows:
+        last[p // 30, v] = p
+    folded = flow(df).split("vci").tumble(span=90).fold(n=count()).unsplit().pick("vci", "n")
+    yield folded, sorted((p, v) for (_, v), p in last.items())
+    f = flow(df)
+    yield interleave(f.keep("kind = 'a'").pick("vci", b="0"), f.keep("kind < 'c'").pick("vci", b="1")), sorted(kept + [(p, v) for p, v, k in rows if k < "c"])
+
+
+def test_count_windows_over_gaps(sparse):
+    for f, want in shapes(sparse):
+        got = f.glide(rows=100).fold(p=Agg("max", "__pos"), first=Agg("min", "__pos"), n=count()).to("x").graph.run()["x"].collect()
+        assert sorted(map(tuple, got)) == [(want[i][0], want[i - 99][0], 100) for i in range(99, len(want))]
+        got = f.tumble(rows=100).fold(n=count(), p=Agg("min", "__pos")).to("x").graph.run()["x"].collect()
+        assert sorted((r["p"], r["n"]) for r in got) == [(want[i][0], min(100, len(want) - i)) for i in range(0, len(want), 100)]
+
+
+def test_lookback_over_gaps(sparse):
+    for f, want in list(shapes(sparse))[:2]:
+        for rows in (10, 20):
+            pairs = sorted((want[i][0], want[j][0]) for i in range(len(want)) for j in range(max(0, i - rows), i) if want[i][1] == want[j][1])
+            for impl in ("hash", "loop", "auto"):
+                got = f.lookback("vci", rows, how="pairs", emit={"a": "now.__pos", "b": "then.__pos"}, impl=impl).to("x").graph.run()["x"].collect()
+                assert sorted(map(tuple, got)) == pairs
+            hit = {a for a, _ in pairs}
+            for how in ("semi", "anti"):
+                got = f.lookback("vci", rows, how=how).pick(p="__pos").to("x").graph.run()["x"].collect()
+                assert sorted(r["p"] for r in got) == [p for p, _ in want if (p in hit) is (how == "semi")]
+
+
 def test_chooser():
     assert lookback.choose(1000, True) == "hash"
     assert lookback.choose(3, True) == lookback.choose(1000, False) == "loop"

@@ -23,12 +23,12 @@ def exists(df: DataFrame, key: str, rows: int, pos: str = "__pos") -> Column:
     return F.coalesce(F.col(pos) - last <= rows, F.lit(False))
 
 
-def semi(df: DataFrame, key: str, rows: int) -> DataFrame:
-    return df.withColumn("__hit", exists(df, key, rows)).where("__hit").drop("__hit")
+def semi(df: DataFrame, key: str, rows: int, pos: str = "__pos") -> DataFrame:
+    return df.withColumn("__hit", exists(df, key, rows, pos)).where("__hit").drop("__hit")
 
 
-def anti(df: DataFrame, key: str, rows: int) -> DataFrame:
-    return df.withColumn("__hit", exists(df, key, rows)).where("NOT __hit").drop("__hit")
+def anti(df: DataFrame, key: str, rows: int, pos: str = "__pos") -> DataFrame:
+    return df.withColumn("__hit", exists(df, key, rows, pos)).where("NOT __hit").drop("__hit")
 
 
 def semi_across(probe: DataFrame, window: DataFrame, key: str, rows: int, block: int = 1_000_000) -> DataFrame:
@@ -42,22 +42,22 @@ def semi_across(probe: DataFrame, window: DataFrame, key: str, rows: int, block:
     return latest.where(F.col("__rank") - F.col("__last") <= rows).select(*probe.columns)
 
 
-def pairs_hash(df: DataFrame, key: str, rows: int, emit: dict[str, str], block: int | None = None) -> DataFrame:
+def pairs_hash(df: DataFrame, key: str, rows: int, emit: dict[str, str], block: int | None = None, pos: str = "__pos") -> DataFrame:
     """Equality pairs by a join on (key, block): the window's side holds its neighbours' copies, probes stand in their home block only."""
     block = block or max(100 * rows, 10_000)
-    fields = sorted({f.split(".")[1] for f in emit.values()} | {key, "__pos"})
-    home = df.select(*[F.col(f).alias(f"p_{f}") for f in fields], F.floor(F.col("__pos") / block).alias("__block"))
-    seen = with_halo_rows(df.select(*fields), rows, block).select(*[F.col(f).alias(f"w_{f}") for f in fields], F.col("__block").alias("__wblock"))
-    gap = F.col("p___pos") - F.col("w___pos")
+    fields = sorted({f.split(".")[1] for f in emit.values()} | {key, pos})
+    home = df.select(*[F.col(f).alias(f"p_{f}") for f in fields], F.floor(F.col(pos) / block).alias("__block"))
+    seen = with_halo_rows(df.select(*fields), rows, block, pos).select(*[F.col(f).alias(f"w_{f}") for f in fields], F.col("__block").alias("__wblock"))
+    gap = F.col(f"p_{pos}") - F.col(f"w_{pos}")
     out = home.join(seen, (F.col(f"p_{key}") == F.col(f"w_{key}")) & (F.col("__block") == F.col("__wblock")) & (gap > 0) & (gap <= rows))
     return out.select(*[F.col(("p_" if f.startswith("now.") else "w_") + f.split(".")[1]).alias(n) for n, f in emit.items()])
 
 
-def pairs_loop(df: DataFrame, predicate, rows: int, emit: dict[str, str], block: int | None = None) -> DataFrame:
+def pairs_loop(df: DataFrame, predicate, rows: int, emit: dict[str, str], block: int | None = None, pos: str = "__pos") -> DataFrame:
     """Pairs under any predicate(now, then): the window's records are gathered beside each record and filtered."""
-    fields = sorted({f.split(".")[1] for f in emit.values()} | {c for c in df.columns if not c.startswith("__")} | {"__pos"})
-    spread = with_halo_rows(df.select(*fields), rows, block)
-    w = Window.partitionBy("__block").orderBy("__pos").rowsBetween(-rows, -1)
+    fields = sorted({f.split(".")[1] for f in emit.values()} | {c for c in df.columns if not c.startswith("__")} | {pos})
+    spread = with_halo_rows(df.select(*fields), rows, block, pos)
+    w = Window.partitionBy("__block").orderBy(pos).rowsBetween(-rows, -1)
     beside = spread.withColumn("__window", F.collect_list(F.struct(*fields)).over(w)).where("__home")
     now = F.struct(*[F.col(f) for f in fields])
     hits = F.filter("__window", lambda then: predicate(now, then))

@@ -23,6 +23,14 @@ def with_position(df: DataFrame, order: list[str], bucket: Column, name: str = "
     return keyed.withColumn("__r", rank).join(starts, "__b").withColumn(name, F.col("__start") + F.col("__r")).drop("__b", "__r", "__start")
 
 
+def with_rank(df: DataFrame, name: str = "__rank", block: int = 100_000) -> DataFrame:
+    """0-based rank of each record on the stream's clock, for streams whose positions have gaps or repeat. Records of one position are ordered by their fields, so
+    that the rank is the same whenever it is computed."""
+    fields = [c for c, t in df.dtypes if c not in ("__t", "__pos") and "map<" not in t and "variant" not in t]
+    clock = [c for c in ("__pos", "__t") if c in df.columns]
+    return with_position(df, [*clock, *fields], F.coalesce(F.floor(F.col("__pos") / block), F.lit(-1)), name)
+
+
 def with_halo_rows(df: DataFrame, k: int, block: int | None = None, pos: str = "__pos") -> DataFrame:
     """Blocks of positions; the last k rows of each block also stand, as guests, in the next. Adds __block and __home."""
     block = block or max(100 * k, 10_000)

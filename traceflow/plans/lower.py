@@ -10,7 +10,7 @@ from pyspark.sql.window import Window
 
 from traceflow.functions.aggregates import SPECS, value, whole
 from traceflow.operators import lookback
-from traceflow.operators.order import prefix_sum, with_halo_rows, with_halo_span
+from traceflow.operators.order import prefix_sum, with_halo_rows, with_halo_span, with_rank
 from traceflow.plans.ir import Node
 
 CLOCK = ("__t", "__pos")
@@ -22,6 +22,12 @@ class State:
     keys: tuple[str, ...] = ()
     window: Node | None = None
     ok: bool = False  # a column __ok says which records of a kept window qualify
+    gaps: bool = False  # positions may have gaps or repeat: a filter, fold or interleave stands below
+
+
+def ranked(s: State) -> tuple[DataFrame, str]:
+    """The stream with a column that counts its records from 0: the position, or a rank where positions have gaps."""
+    return (with_rank(s.df), "__rank") if s.gaps else (s.df, "__pos")
 
 
 def lower(tops: dict[str, Node], sources: dict[str, tuple[DataFrame, str]]) -> dict[str, DataFrame]:
@@ -50,7 +56,7 @@ def _keep(n: Node, s: State) -> State:
     if s.window is not None and s.window.kind == "tumble" and s.window.arg("empty") == "keep":
         ok = F.coalesce(F.expr(passed), F.lit(False))
         return replace(s, df=s.df.withColumn("__ok", F.col("__ok") & ok if s.ok else ok), ok=True)
-    return replace(s, df=s.df.where(passed))
+    return replace(s, df=s.df.where(passed), gaps=True)
 
 
 def _pick(n: Node, s: State) -> State:
@@ -63,7 +69,7 @@ def _child(n: Node, s: State) -> State:
     df = s.df.where(n.arg("when")) if n.arg("when") else s.df
     for name, e in n.arg("computed"):
         df = df.withColumn(name, F.expr(e))
-    return replace(s, df=df)
+    return replace(s, df=df, gaps=s.gaps or bool(n.arg("when")))
 
 
 def _split(n: Node, s: State) -> State:
@@ -82,7 +88,7 @@ def _interleave(n: Node, branches: list[State], memo: dict[Node, State]) -> Stat
     df = branches[0].df
     for b in branches[1:]:
         df = df.unionByName(b.df)
-    return replace(branches[0], df=df)
+    return replace(branches[0], df=df, gaps=True)
 
 
 def _one_scan(n: Node, branches: list[State], memo: dict[Node, State]) -> State | None:
@@ -113,7 +119,7 @@ def _one_scan(n: Node, branches: list[State], memo: dict[Node, State]) -> State
     rows = [F.when(F.expr(" AND ".join(f"({p})" for p in ps) or "TRUE"), F.struct(*[F.col(c) for c in CLOCK], *[F.expr(e).cast(types[name]).alias(name) for name, e in out])) for _, ps, out in paths]
     some = " OR ".join("(" + (" AND ".join(f"({p})" for p in ps) or "TRUE") + ")" for _, ps, _ in paths)
     df = base.df.where(some).select(F.explode(F.filter(F.array(*rows), lambda x: x.isNotNull())).alias("r")).select("r.*")
-    return replace(branches[0], df=df)
+    return replace(branches[0], df=df, gaps=True)
 
 
 def _tumble(n: Node, s: State) -> State:
@@ -121,8 +127,12 @@ def _tumble(n: Node, s: State) -> State:
         win = F.floor((F.col("__t") - n.arg("anchor")) / n.arg("span"))
         return replace(s, df=s.df.withColumn("__win", win), window=n, ok=False)
     if n.arg("rows") is not None:
-        at = F.col("__pos") if not s.keys else F.row_number().over(Window.partitionBy(*s.keys).orderBy(*CLOCK)) - 1
-        return replace(s, df=s.df.withColumn("__win", F.floor(at / n.arg("rows"))), window=n, ok=False)
+        if s.keys:
+            df, at = s.df, F.row_number().over(Window.partitionBy(*s.keys).orderBy(*CLOCK)) - 1
+        else:
+            df, pos = ranked(s)
+            at = F.col(pos)
+        return replace(s, df=df.withColumn("__win", F.floor(at / n.arg("rows"))).drop("__rank"), window=n, ok=False)
     closes = F.coalesce(F.expr(n.arg("until")), F.lit(False)).cast("long")
     if s.keys:
         w = Window.partitionBy(*s.keys).orderBy(*CLOCK).rowsBetween(Window.unboundedPreceding, -1)
@@ -143,12 +153,12 @@ def _clock(df: DataFrame) -> list[Column]:
 def _fold(n: Node, s: State) -> State:
     aggs = n.arg("aggs")
     if s.window is not None and s.window.kind == "glide":
-        return replace(s, df=_moving(s, aggs), window=None)
+        return replace(s, df=_moving(s, aggs), window=None, gaps=True)
     ok = F.col("__ok") if s.ok else None
     by = [*s.keys, *(["__win"] if s.window is not None else [])]
     out = [whole(a, ok).alias(name) for name, a in aggs]
     df = s.df.groupBy(*by).agg(*out, *_clock(s.df)) if by else s.df.agg(*out, *_clock(s.df))
-    return State(df, s.keys)
+    return State(df, s.keys, gaps=True)
 
 
 def _moving(s: State, aggs: tuple) -> DataFrame:
@@ -159,12 +169,15 @@ def _moving(s: State, aggs: tuple) -> DataFrame:
         df = s.df.withColumn("__seg", F.sum(starts).over(Window.partitionBy(*s.keys).orderBy(*CLOCK))) if s.keys else prefix_sum(s.df, starts, "__seg")
         w = Window.partitionBy(*s.keys, "__seg").orderBy(*CLOCK).rowsBetween(Window.unboundedPreceding, 0)
         return df.select(*s.keys, *CLOCK, *[whole(a).over(w).alias(name) for name, a in aggs])
+    clock = CLOCK
     if s.keys:
         df, part, home = s.df, list(s.keys), None
+    elif rows is not None:
+        df, pos = ranked(s)
+        df, part, home, clock = with_halo_rows(df, rows, pos=pos), ["__block"], "__home", (pos,) if s.gaps else CLOCK
     else:
-        df = with_halo_rows(s.df, rows) if rows is not None else with_halo_span(s.df, span)
-        part, home = ["__block"], "__home"
-    ordered = Window.partitionBy(*part).orderBy(*CLOCK)
+        df, part, home = with_halo_span(s.df, span), ["__block"], "__home"
+    ordered = Window.partitionBy(*part).orderBy(*clock)
     frame = ordered.rowsBetween(-(rows - 1), 0) if rows is not None else Window.partitionBy(*part).orderBy("__t").rangeBetween(-(span - 1), 0)
     running = ordered.rowsBetween(Window.unboundedPreceding, 0) if rows is not None else Window.partitionBy(*part).orderBy("__t").rangeBetween(Window.unboundedPreceding, 0)
     out = []
@@ -198,17 +211,18 @@ def _assemble(n: Node, s: State) -> State:
     df = s.df.groupBy(*by).agg(packet.alias("packet"), F.count("*").alias("n_parts"), (closed == 1).alias("complete"), *facts, *_clock(s.df))
     if n.arg("incomplete") == "drop":
         df = df.where("complete")
-    return State(df.drop("__win"), s.keys)
+    return State(df.drop("__win"), s.keys, gaps=True)
 
 
 def _lookback(n: Node, s: State) -> State:
     key, rows, how, emit = n.arg("key"), n.arg("rows"), n.arg("how"), dict(n.arg("emit"))
+    df, pos = ranked(s)
     if how in ("semi", "anti"):
-        return replace(s, df=getattr(lookback, how)(s.df, key, rows))
+        return replace(s, df=getattr(lookback, how)(df, key, rows, pos).drop("__rank"), gaps=True)
     impl = n.arg("impl") if n.arg("impl") != "auto" else lookback.choose(rows, True)
     if impl == "hash":
-        return replace(s, df=lookback.pairs_hash(s.df, key, rows, emit))
-    return replace(s, df=lookback.pairs_loop(s.df, lambda now, then: now[key] == then[key], rows, emit))
+        return replace(s, df=lookback.pairs_hash(df, key, rows, emit, pos=pos), gaps=True)
+    return replace(s, df=lookback.pairs_loop(df, lambda now, then: now[key] == then[key], rows, emit, pos=pos), gaps=True)
 
 
 LOWERINGS = {"keep": _keep, "pick": _pick, "child": _child, "split": _split, "unsplit": _unsplit, "tumble": _tumble, "glide": _glide, "fold": _fold, "assemble": _assemble, "lookback": _lookback}
