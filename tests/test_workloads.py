@@ -37,3 +37,8 @@ def test_equals_sql(spark, con, name):
     assert len(got[1]) == len(want[1])
     for a, b in zip(got[1], want[1], strict=True):
         assert all(x == y or (isinstance(x, float) and isinstance(y, float) and math.isclose(x, y, rel_tol=1e-9, abs_tol=1e-5)) for x, y in zip(a, b, strict=True)), (a, b)
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="no tables")
+def test_nested_split_of_all_circuits(spark):
+    assert workloads.QUERIES["nested_split_all"](spark, "/root/testdata/sf0.01").count() == 750

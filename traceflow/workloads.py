@@ -181,6 +181,12 @@ def nested_split(spark, d):
     return one(cells(spark, d).split("vci").keep("vci < 100").split("vpi").fold(n=count()))
 
 
+@query("nested_split_all", ORACLE_SQL["atm2"])
+def nested_split_all(spark, d):
+    """Every circuit, split again by path; a projection stands between the splits."""
+    return one(cells(spark, d).split("vci").pick("vpi", "len").split("vpi").fold(n=count()))
+
+
 @query("partial_unsplit", f"SELECT vpi, round(avg(n), 6) AS mean_n FROM (SELECT vci, vpi, count(*) AS n FROM {CELL} c GROUP BY vci, vpi) x GROUP BY vpi")
 def partial_unsplit(spark, d):
     return one(cells(spark, d).split("vci").split("vpi").fold(n=count()).unsplit("vci").fold(mean_n=mean("n"))).select("vpi", r6("mean_n"))
