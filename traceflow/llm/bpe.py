@@ -5,7 +5,11 @@ through chains of rules of falling rank, each of which may take the right edge o
 *sufficient lookahead*: once that many symbols have been read past a token boundary, no later input can move it. The transducer keeps, for each of the
 last positions only, the last token of the encoding of the prefix that ends there. A token may follow another exactly if the two stand unmerged when
 their joint text is encoded alone, so the last token of each prefix follows from earlier ones by table look-ups. Tokens whose end lies further back than the
-lookahead are emitted and forgotten: memory is constant in the length of a word.
+lookahead are emitted and forgotten: memory is constant in the length of a word. Every word goes through the transducer; what short words and chunks came
+to is remembered within a bound of bytes.
+
+Characters below U+0180 are lower-cased and classed here, where all Unicode versions agree; a chunk with any other character is normalized and split by the library's own
+tables, as it may know characters that Python does not.
 
 Null texts count as empty texts; the empty text has no tokens; texts without white space are streamed like any other.
 """
@@ -15,19 +19,22 @@ from __future__ import annotations
 import codecs
 import hashlib
 import json
+import os
 import unicodedata
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 
+import ahocorasick
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from traceflow.llm.common import documents, slices
+from traceflow.llm.common import Memo, documents, slices, sole
 
-#: White space as the tokenizer's own pattern sees it: str.split() splits at four control characters more.
-ODD_SPACE = ("\x1c", "\x1d", "\x1e", "\x1f")
-SPACES = regex.compile(r"[\t-\r \x85\p{Z}]+")
+PAIR_ROOM = 32 << 20
+END = "\n"  # is no byte symbol
 
 
 def byte_alphabet() -> list[str]:
@@ -43,10 +50,21 @@ def byte_alphabet() -> list[str]:
     return out
 
 
+def piece_pattern(spec: dict) -> regex.Pattern:
+    return regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"])
+
+
+def load_pieces(path: str) -> regex.Pattern:
+    """The pattern that cuts normalized chunks into words."""
+    with open(path, encoding="utf-8") as f:
+        return piece_pattern(json.load(f))
+
+
 class MergeTable:
     """Vocabulary and merges of a tokenizer file, with what the transducer derives from them."""
 
     def __init__(self, path: str):
+        self.path, self._library = path, None
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
@@ -58,14 +76,36 @@ class MergeTable:
         self.by_id = {i: t for t, i in self.vocab.items()} | {i: t for t, i in self.special.items()}
         self.special_split = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.joiner = " " if spec.get("decoder") is None else ""
-        pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
-        self.pieces = regex.compile(pattern)
+        self.pieces = piece_pattern(spec)
         self.alphabet = byte_alphabet()
         self.back = {c: b for b, c in enumerate(self.alphabet)}
         self.longest = max(len(t.removesuffix(self.suffix) if self.suffix else t) for t in self.vocab)
         self.lookahead = self.sufficient_lookahead(merges)
-        self._alone: dict[str, bool] = {}
-        self._pair: dict[tuple[str, str], bool] = {}
+        self.rules: dict[str, tuple[str, str]] = {}
+        for m in merges:
+            self.rules.setdefault(m[0] + m[1], m)
+        #: whether every token is made after its parts, so that a token's edges follow from the rules alone
+        self.orderly = all(self.rank[self.rules[x]] < self.rank[m] for t, m in self.rules.items() for x in m if x in self.rules)
+        solid = [t for t in self.vocab if self.merge_all(self.symbols(t)) == [t]]  # other tokens never come out of the merges
+        self.tokens = solid
+        self.machine = ahocorasick.Automaton()  # all tokens that end at a symbol, the longest first; END stands for the end-of-word mark
+        self.end = END if self.suffix else ""
+        for i, t in enumerate(solid):
+            body = t.removesuffix(self.suffix) + END if self.suffix and t.endswith(self.suffix) else t
+            self.machine.add_word(body, (i, len(body)))
+        self.machine.make_automaton()
+        self.ids = [self.vocab[t] for t in solid]
+        self._pair = Memo(PAIR_ROOM)
+
+    @property
+    def library(self):
+        """The library's normalizer and splitter."""
+        if self._library is None:
+            os.environ["TOKENIZERS_PARALLELISM"] = "false"
+            from tokenizers import Tokenizer
+
+            self._library = Tokenizer.from_file(self.path)
+        return self._library
 
     def sufficient_lookahead(self, merges: list[tuple[str, str]]) -> int:
         """Longest reach to the right, in symbols, of a chain of rules with falling rank, each starting on the right spine of the right operand before."""
@@ -86,7 +126,7 @@ class MergeTable:
 
     # -- the two static tests on tokens -------------------------------------------------
     def merge_all(self, symbols: list[str]) -> list[str]:
-        """Plain repeated merging of a short list of symbols: the static tests, and words that end before the transducer would emit anything."""
+        """Plain repeated merging of a short list of symbols, for the static tests."""
         symbols, rank, never = list(symbols), self.rank, 1 << 60
         ranks = [rank.get(p, never) for p in zip(symbols, symbols[1:], strict=False)]
         while ranks:
@@ -108,109 +148,155 @@ class MergeTable:
             return [*body[:-1], body[-1:] + self.suffix]
         return list(token)
 
-    def stands_alone(self, token: str) -> bool:
-        if (known := self._alone.get(token)) is None:
-            known = self._alone[token] = self.merge_all(self.symbols(token)) == [token]
+    def spine(self, token: str, side: int) -> list[tuple[str, int]]:
+        """The tokens that stand at one edge (0 left, 1 right) of a token while it is merged, first to last, each with the rank of the rule that makes it."""
+        out, rules = [], self.rules
+        while (rule := rules.get(token)) is not None:
+            out.append((token, self.rank[rule]))
+            token = rule[side]
+        out.append((token, -1))
+        return out[::-1]
+
+    def may_follow(self, left: int, right: int) -> bool:
+        """Whether two tokens, by their numbers, stand unmerged when their joint text is encoded alone: no rule for the two tokens at the border comes up while both are there.
+        Of equal ranks the leftmost goes first."""
+        key = left << 20 | right
+        if (known := self._pair.get(key)) is None:
+            known = self._apart(self.spine(self.tokens[left], 1), self.spine(self.tokens[right], 0)) if self.orderly else self._plain(left, right)
+            self._pair.keep(key, known, 110)
         return known
 
-    def may_follow(self, left: str, right: str) -> bool:
-        if (known := self._pair.get((left, right))) is None:
-            if len(self._pair) > 600_000:
-                self._pair.clear()
-            known = self._pair[left, right] = self.merge_all([*left, *self.symbols(right)]) == [left, right]
-        return known
+    def _apart(self, left: list[tuple[str, int]], right: list[tuple[str, int]]) -> bool:
+        rank, never, i, j = self.rank.get, 1 << 60, 0, 0
+        while True:
+            up = left[i + 1][1] if i + 1 < len(left) else never
+            down = right[j + 1][1] if j + 1 < len(right) else never
+            over = rank((left[i][0], right[j][0]))
+            if over is not None and over < up and over <= down:
+                return False
+            if up == never == down:
+                return True
+            if up <= down:
+                i += 1
+            else:
+                j += 1
+
+    def _plain(self, left: int, right: int) -> bool:
+        pair = [self.tokens[left], self.tokens[right]]
+        return self.merge_all([*pair[0], *self.symbols(pair[1])]) == pair
 
 
 class WordTransducer:
-    """Encodes one word, given symbol by symbol; feed() returns the tokens that have become stable."""
+    """Encodes one word, given symbol by symbol; feed() returns the numbers of the tokens that have become stable."""
+
+    __slots__ = ("t", "reader", "gone", "start", "token", "most")
 
     def __init__(self, table: MergeTable):
         self.t = table
-        self.text = ""  # symbols from the last emitted boundary on
-        self.last: list[tuple[int, str]] = [(0, "")]  # for each boundary in text: start and text of the last token of the prefix
-        self.before = ""  # the token emitted last
-
-    def _place(self, end: int, final: bool) -> tuple[int, str]:
-        t, text = self.t, self.text
-        for start in range(max(0, end - t.longest), end):
-            token = text[start:end] + (t.suffix if final else "")
-            if token not in t.vocab or not t.stands_alone(token):
+        self.reader = None
+        self.gone = 0  # symbols in front of the last emitted boundary
+        self.start: list[int] = [0]  # for each boundary since: where the last token of the prefix starts
+        self.token: list[int] = [-1]  # and its number; that of the first is the token emitted last
+        self.most = 2 * table.lookahead + 4 * table.longest
+
+    def _read(self, symbols: str) -> None:
+        """Place the last token of each prefix: the longest that may follow the last token before it."""
+        t, starts, tokens, gone = self.t, self.start, self.token, self.gone
+        pairs, may_follow, top = t._pair.get, t.may_follow, gone + len(tokens) - 1
+        if self.reader is None:
+            self.reader = t.machine.iter(symbols)
+        else:
+            self.reader.set(symbols)
+        until = top + len(symbols)
+        for end, (k, size) in self.reader:
+            if end < top:
+                continue  # placed already
+            begin = end + 1 - size - gone
+            if begin < 0:
                 continue
-            left = self.before if start == 0 else self.last[start][1]
-            if not left or t.may_follow(left, token):
-                return start, token
-        raise ValueError("a symbol is missing from the vocabulary")
-
-    def feed(self, symbols: str) -> list[str]:
-        """Symbols that are known not to be the last of the word."""
-        out: list[str] = []
-        for s in symbols:
-            self.text += s
-            self.last.append(self._place(len(self.text), False))
-            if len(self.text) >= 2 * self.t.lookahead + 4 * self.t.longest:
-                out += self._emit(len(self.text) - self.t.lookahead)
+            left = tokens[begin]
+            if left >= 0:
+                fits = pairs(left << 20 | k)
+                if fits is None:
+                    fits = may_follow(left, k)
+                if not fits:
+                    continue
+            starts.append(begin)
+            tokens.append(k)
+            top += 1
+        if top != until:
+            raise ValueError("a symbol is missing from the vocabulary")
+
+    def feed(self, symbols: str) -> list[int]:
+        out: list[int] = []
+        for at in range(0, len(symbols), 512):
+            self._read(symbols[at : at + 512])
+            if len(self.token) > self.most:
+                out += self._emit(len(self.token) - 1 - self.t.lookahead)
         return out
 
-    def _path(self, end: int, tip: tuple[int, str]) -> list[tuple[int, str]]:
-        path = [(end, tip[1])]
-        at = tip[0]
-        while at:
-            path.append((at, self.last[at][1]))
-            at = self.last[at][0]
+    def _path(self) -> list[int]:
+        """Boundaries on the way to the last one, rising."""
+        path, starts, end = [], self.start, len(self.start) - 1
+        while end:
+            path.append(end)
+            end = starts[end]
         return path[::-1]
 
-    def _emit(self, limit: int) -> list[str]:
-        end = len(self.text)
-        stable = [(e, t) for e, t in self._path(end, self.last[end]) if e <= limit]
+    def _emit(self, limit: int) -> list[int]:
+        stable = [e for e in self._path() if e <= limit]
         if not stable:
             return []
-        cut = stable[-1][0]
-        self.before = stable[-1][1]
-        self.text = self.text[cut:]
-        self.last = [(max(0, s - cut), t) for s, t in self.last[cut:]]
-        return [t for _, t in stable]
+        out, cut = [self.token[e] for e in stable], stable[-1]
+        self.gone += cut
+        self.start = [max(0, s - cut) for s in self.start[cut:]]
+        self.token = self.token[cut:]
+        return out
 
-    def finish(self, symbol: str) -> list[str]:
-        """The last symbol of the word."""
-        self.text += symbol
-        end = len(self.text)
-        return [t for _, t in self._path(end, self._place(end, True))]
+    def finish(self, symbols: str = "") -> list[int]:
+        """The last symbols, and the word has ended."""
+        if symbols or self.t.end:
+            self._read(symbols + self.t.end)
+        token = self.token
+        return [token[e] for e in self._path()]
 
 
 class Encoder:
-    """Whole texts to token ids; what short pieces encode to is remembered within bounds."""
+    """Whole texts to token ids; what short words encode to is remembered within `room` bytes."""
 
-    def __init__(self, table: MergeTable, memo: int = 300_000):
-        self.table, self.memo, self.words = table, memo, {}
+    def __init__(self, table: MergeTable, room: int = 24 << 20):
+        self.table, self.words = table, Memo(room)
+        self.wide = {chr(c): table.alphabet[c] for c in range(256)}
 
-    def word(self, piece: str) -> list[int]:
-        if (known := self.words.get(piece)) is not None:
+    def word(self, word: str) -> list[int]:
+        """Ids of one word, given as byte symbols."""
+        if (known := self.words.get(word)) is not None:
             return known
         t = self.table
-        raw = piece.encode("utf-8", "surrogatepass")
-        if len(raw) <= 64:  # ends inside the lookahead
-            symbols = [t.alphabet[b] for b in raw]
-            symbols[-1] += t.suffix
-            ids = [t.vocab[x] for x in t.merge_all(symbols)]
-            if len(self.words) < self.memo:
-                self.words[piece] = ids
-            return ids
-        machine, out = WordTransducer(t), []
-        step = 1 << 12
-        body = raw[:-1]
-        for at in range(0, len(body), step):
-            out += machine.feed("".join([t.alphabet[b] for b in body[at : at + step]]))
-        return [t.vocab[x] for x in [*out, *machine.finish(t.alphabet[raw[-1]])]]
-
-    def normalize(self, chunk: str) -> str:
-        if chunk.isascii():
-            return chunk.lower()
-        chunk = unicodedata.normalize("NFC", chunk)
-        return "".join(c.lower() for c in chunk) if "Σ" in chunk else chunk.lower()  # no final sigma: each letter by itself
+        machine = WordTransducer(t)
+        out = machine.feed(word) if len(word) > 512 else []
+        numbers = t.ids
+        ids = [numbers[x] for x in [*out, *machine.finish("" if len(word) > 512 else word)]]
+        if len(word) <= 64:
+            self.words.keep(word, ids, 250 + 8 * len(ids) + len(word))
+        return ids
+
+    def split(self, chunk: str) -> list[str]:
+        """The words of a chunk without specials, as byte symbols."""
+        if chunk.isprintable():
+            if chunk.isascii():  # stands for itself
+                return self.table.pieces.findall(chunk.lower())
+            if max(chunk) < "\u0180":
+                return list(map(self.symbols, self.table.pieces.findall(unicodedata.normalize("NFC", chunk).lower())))
+        lib = self.table.library
+        return [p for p, _ in lib.pre_tokenizer.pre_tokenize_str(lib.normalizer.normalize_str(chunk))]
+
+    def symbols(self, piece: str) -> str:
+        return "".join(map(self.wide.__getitem__, piece.encode("utf-8", "surrogatepass").decode("latin-1")))
 
     def plain(self, chunk: str) -> Iterator[int]:
-        for piece in self.table.pieces.findall(self.normalize(chunk)):
-            yield from self.word(piece)
+        for word in self.split(chunk):
+            yield from self.word(word)
 
     def chunk(self, chunk: str) -> list[int]:
         """A text without white space (or any text): specials are cut out of the raw text, the rest is normalized and split."""
@@ -230,10 +316,17 @@ class Encoder:
 
 
 def split_text(text: str) -> list[str]:
-    """White-space separated chunks; no token crosses white space, so chunks encode independently."""
-    if any(c in text for c in ODD_SPACE):
-        return [c for c in SPACES.split(text) if c]
-    return text.split()
+    """Chunks between ASCII white space; no token crosses white space, so chunks encode independently. Other white space stays inside a chunk."""
+    return [c.decode("utf-8", "surrogatepass") for c in text.encode("utf-8", "surrogatepass").split()]
+
+
+def chunked(texts: pa.Array) -> tuple[list[int], np.ndarray, list[str]]:
+    """For a column of texts (null: empty) where each one's chunks start and end, the chunks as numbers, and the distinct chunks that the numbers stand for."""
+    lists = pc.ascii_split_whitespace(pc.fill_null(texts, ""))
+    flat = lists.flatten()
+    some = np.r_[0, np.cumsum(pc.binary_length(flat).to_numpy(zero_copy_only=False) > 0)]
+    coded = flat.filter(pc.not_equal(pc.binary_length(flat), 0)).dictionary_encode()
+    return some[lists.offsets.to_numpy()].tolist(), coded.indices.to_numpy(), coded.dictionary.to_pylist()
 
 
 bytes_of = bytes
@@ -282,46 +375,55 @@ def default_path() -> str:
 
 
 class _Digester:
-    """Chunk -> (decimal ids joined by spaces, decoded text). The pieces and chunks met first are remembered, up to a fixed number."""
+    """Chunk -> (decimal ids joined by spaces, decoded text). The words and chunks met first are remembered, within bounds of bytes."""
 
-    def __init__(self, path: str, memo: int = 400_000):
-        self.table = load_table(path)
+    def __init__(self, path: str, room: int = 64 << 20):
+        self.table = MergeTable(path)
         self.encoder = Encoder(self.table, 0)
-        self.memo, self.known, self.words = memo, {}, {}
+        self.known, self.words = Memo(room), Memo(room)
 
     def shown(self, ids: list[int]) -> tuple[str, str]:
         return " ".join(map(str, ids)), decode(self.table, ids)
 
-    def piece(self, piece: str) -> tuple[str, str]:
-        pair = self.shown(self.encoder.word(piece))
-        if len(piece) <= 64 and len(self.words) < self.memo:
-            self.words[piece] = pair
+    def word(self, word: str) -> tuple[str, str]:
+        pair = self.shown(self.encoder.word(word))
+        if len(word) <= 64:
+            self.words.keep(word, pair, 400 + len(word) + len(pair[0]) + len(pair[1]))
         return pair
 
     def forms(self, chunk: str) -> tuple[str, str]:
         if "<|" in chunk:
             return self.shown(self.encoder.chunk(chunk))
         words = self.words
-        pairs = [words.get(p) or self.piece(p) for p in self.table.pieces.findall(self.encoder.normalize(chunk))]
-        pair = pairs[0] if len(pairs) == 1 else (" ".join([p[0] for p in pairs]), self.table.joiner.join([p[1] for p in pairs]))
-        if len(chunk) <= 64 and len(self.known) < self.memo:
-            self.known[chunk] = pair
+        pairs = [words.get(p) or self.word(p) for p in self.encoder.split(chunk)]
+        if len(pairs) == 1:
+            pair, size = pairs[0], 250
+        else:
+            pair = " ".join([p[0] for p in pairs]), self.table.joiner.join([p[1] for p in pairs])
+            size = 400 + len(pair[0]) + len(pair[1])
+        if len(chunk) <= 64:
+            self.known.keep(chunk, pair, size + len(chunk))
         return pair
 
-    def digest(self, text: str | None) -> tuple[int, str, str]:
-        known = self.known.get
-        pairs = [known(c) or self.forms(c) for c in split_text(text or "")]
-        pairs = [p for p in pairs if p[0]]
-        ids = " ".join([p[0] for p in pairs])
-        out = self.table.joiner.join([p[1] for p in pairs])
-        n = ids.count(" ") + 1 if ids else 0
-        return n, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(out.encode("utf-8", "surrogatepass")).hexdigest()
+    def digest(self, texts: pa.Array) -> list[tuple[int, str, str]]:
+        """(number of ids, hash of the ids, hash of the decoded text) of each text."""
+        ends, codes, distinct = chunked(texts)
+        forms = [a or self.forms(c) for a, c in zip(map(self.known.get, distinct), distinct, strict=True)]
+        full = np.array([bool(f[0]) for f in forms], bool)
+        ids_of, text_of = [f[0] for f in forms], [f[1] for f in forms]
+        rows = []
+        for a, z in zip(ends, ends[1:], strict=False):
+            own = codes[a:z]
+            own = own[full[own]].tolist()
+            ids = " ".join([ids_of[c] for c in own])
+            out = self.table.joiner.join([text_of[c] for c in own])
+            rows.append((ids.count(" ") + 1 if ids else 0, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(out.encode("utf-8", "surrogatepass")).hexdigest()))
+        return rows
 
 
-@lru_cache(maxsize=1)
 def load_digester(path: str) -> _Digester:
-    """One per Python worker: tasks that follow each other in a worker share what it remembers."""
-    return _Digester(path)
+    """One per Python worker: tasks of this operator that follow each other in a worker share what it remembers."""
+    return sole(("digester", path), lambda: _Digester(path))
 
 
 def encode_documents(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -329,7 +431,7 @@ def encode_documents(docs: DataFrame, path: str | None = None) -> DataFrame:
     path = path or default_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = Encoder(load_table(path))
+        enc = sole(("encoder", path), lambda: Encoder(MergeTable(path)))
         for b in slices(batches):
             ids = [enc.encode(t) for t in b.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
@@ -358,7 +460,7 @@ def round_trip_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         digester = load_digester(path)
         for b in slices(batches):
-            n, ids, out = zip(*[digester.digest(t) for t in b.column("text").to_pylist()], strict=True)
+            n, ids, out = zip(*digester.digest(b.column("text")), strict=True)
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array(ids), pa.array(out)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return docs.select("doc_id", "text").mapInArrow(run, schema)

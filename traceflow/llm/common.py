@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
@@ -57,6 +60,42 @@ def maybe_in(ids: DataFrame, column: str, most_bits: int = 1 << 26) -> Callable[
     return lambda name: test(F.xxhash64(F.col(name).cast("long")))
 
 
+_held: dict[Any, Any] = {}
+
+
+def sole(key: Any, make: Callable[[], Any]) -> Any:
+    """The one large object that a Python worker holds between tasks: a model, a vocabulary or what was remembered of words. Asking for another one frees it, so the memory of a
+    worker that serves several operators in turn is that of the largest, not of all."""
+    if key not in _held:
+        _held.clear()
+        release()
+        _held[key] = make()
+    return _held[key]
+
+
+def release() -> None:
+    """Give free memory back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library
+
+
+class Memo(dict):
+    """What was met first, within `room` bytes by a rough count of what Python needs for it."""
+
+    def __init__(self, room: int):
+        super().__init__()
+        self.room = room
+
+    def keep(self, key: Any, value: Any, size: int) -> None:
+        if size <= self.room:
+            self.room -= size
+            self[key] = value
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

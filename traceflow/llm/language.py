@@ -14,6 +14,9 @@ from __future__ import annotations
 
 import math
 import re
+import sys
+import unicodedata
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 
@@ -23,9 +26,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, held_out_col, slices
+from traceflow.llm.common import documents, held_out_col, slices, sole
 
-WORDS = re.compile(r"[^\W\d_]+")
+#: Runs of letters: \w less digits, the underscore, and numbers like a superscript two or a circled one.
+WORDS = re.compile(r"[^\W\d_" + "".join(c for c in map(chr, range(sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and unicodedata.category(c) != "Nd") + "]+")
 ORDER = 4
 
 
@@ -45,6 +49,12 @@ class ByteTree:
                 for k in range(min(i, ORDER) + 1):
                     self.next.setdefault(raw[i - k : i], Counter())[raw[i]] += n
 
+    @classmethod
+    def frozen(cls, successors: dict[bytes, Counter[int]]) -> ByteTree:
+        tree = cls(Counter())
+        tree.next = successors
+        return tree
+
     def bits(self, context: bytes, byte: int) -> float:
         """Exact code length of the byte after the context."""
         total = 0.0
@@ -128,24 +138,12 @@ def train(docs: DataFrame, sample: int = 200, sample_bytes: int = 32_768) -> dic
     return {k: ByteTree(c) for k, c in counts.items()}
 
 
-_scorers: dict[str, Scorer] = {}
-
-
 def identify(docs: DataFrame, trees: dict[str, ByteTree]) -> DataFrame:
     """doc_id, lang_pred, score for every whole text."""
-    import uuid
-
     model, key = docs.sparkSession.sparkContext.broadcast({k: t.next for k, t in trees.items()}), uuid.uuid4().hex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if key not in _scorers:
-            _scorers.clear()
-            trees = {}
-            for k, nxt in model.value.items():
-                trees[k] = ByteTree(Counter())
-                trees[k].next = nxt
-            _scorers[key] = Scorer(trees)
-        scorer = _scorers[key]
+        scorer = sole(("language", key), lambda: Scorer({k: ByteTree.frozen(n) for k, n in model.value.items()}))
         for b in slices(batches):
             lang, score = zip(*[scorer.score(t) for t in b.column("text").to_pylist()], strict=True)
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(lang, pa.string()), pa.array(score, pa.float64())], ["doc_id", "lang_pred", "score"])

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, materialize, maybe_in, mix, partitions, slices
+from traceflow.llm.common import documents, materialize, maybe_in, mix, partitions, slices, sole
 from traceflow.llm.components import connected_components, local_forest
 
 SKETCH = 1 << 18
@@ -38,12 +38,9 @@ class WordHashes(dict):
         return h
 
 
-_hashes = WordHashes()
-
-
 def word_hashes(text: str | None) -> np.ndarray:
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: A-Z and ASCII white space only
-    return np.fromiter(map(_hashes.__getitem__, words), np.uint64, len(words))
+    return np.fromiter(map(sole("word hashes", WordHashes).__getitem__, words), np.uint64, len(words))
 
 
 def shingle_set(h: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:

@@ -1,21 +1,22 @@
 """Token-id files: concatenated ids with Elias-Fano encoded document boundaries.
 
 A file is a Parquet table of segments, so it is written and read by Spark on any file system. One segment holds whole documents in ascending doc_id
-order and is one self-contained byte string: a header, the ids as little-endian unsigned 32-bit integers, and the document boundaries as an Elias-Fano code
-with a sampled select directory. The boundary of document i is found from its high bits by select and its low bits by position; no 64-bit table is kept.
-Segment k of range partition p starts at the sum of all ids before it; that sum is over partitions (a list as long as the number of partitions) and,
-inside a partition, over its segments.
+order and is one self-contained byte string: a header, the ids as little-endian unsigned 32-bit integers, and two Elias-Fano codes with sampled select directories:
+the document boundaries, and the doc_ids less the smallest one. Number i of a code is found from its high bits by select and its low bits by position; no 64-bit table is
+kept, and readers get every boundary and doc_id by select. Segment k of range partition p starts at the sum of all ids before it; that sum is over partitions (a list as
+long as the number of partitions) and, inside a partition, over its segments.
 
-A null text is an empty one and has the end id alone; repeated doc_ids keep one entry each, ordered by text; an empty table gives no segments.
+A null text is an empty one and has the end id alone; a null doc_id stays null and comes first; repeated doc_ids keep one entry each, ordered by text; an empty table
+gives no segments.
 """
 
 from __future__ import annotations
 
 import os
 import struct
+import unicodedata
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -24,11 +25,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from traceflow.llm.bpe import ODD_SPACE, default_path, split_text
-from traceflow.llm.common import documents, materialize, partitions, slices
+from traceflow.llm.bpe import byte_alphabet, chunked, default_path, load_pieces
+from traceflow.llm.common import Memo, documents, materialize, partitions, slices, sole
 
 MAGIC = b"TFEF"
-LETTERS = frozenset("abcdefghijklmnopqrstuvwxyz")
 SAMPLE = 64
 
 
@@ -36,7 +36,8 @@ class EliasFano:
     """A rising sequence of n numbers up to `last` in about n * (2 + log2(last / n)) bits."""
 
     def __init__(self, n: int, last: int, width: int, low: np.ndarray, high: np.ndarray, samples: np.ndarray):
-        self.n, self.last, self.width, self.low, self.high, self.samples = n, last, width, low, high, samples
+        self.n, self.last, self.width, self.samples = n, last, width, samples
+        self.low, self.high = bytes(low), bytes(high)
 
     @classmethod
     def of(cls, values: np.ndarray) -> EliasFano:
@@ -54,51 +55,51 @@ class EliasFano:
         """The i-th number: walk from the nearest sampled one bit."""
         at, left = int(self.samples[i // SAMPLE]), i % SAMPLE
         byte = at >> 3
-        word = int(self.high[byte]) >> (at & 7) << (at & 7)
+        word = int.from_bytes(self.high[byte : byte + 8], "little") >> (at & 7) << (at & 7)
         while (ones := word.bit_count()) <= left:
             left -= ones
-            byte += 1
-            word = int(self.high[byte])
+            byte += 8
+            word = int.from_bytes(self.high[byte : byte + 8], "little")
         for _ in range(left):
             word &= word - 1
         position = byte * 8 + (word & -word).bit_length() - 1
-        low = 0
-        for b in range(self.width):
-            k = i * self.width + b
-            low |= (int(self.low[k >> 3]) >> (k & 7) & 1) << b
-        return ((position - i) << self.width) | low
-
-    def all(self) -> np.ndarray:
-        high = np.flatnonzero(np.unpackbits(self.high, bitorder="little")).astype(np.int64) - np.arange(self.n)
-        bits = np.unpackbits(self.low, bitorder="little")[: self.n * self.width].reshape(self.n, self.width).astype(np.int64)
-        return (high << self.width) | (bits << np.arange(self.width)).sum(axis=1)
+        k = i * self.width
+        low = int.from_bytes(self.low[k >> 3 : (k + self.width + 7) >> 3], "little") >> (k & 7) & ((1 << self.width) - 1)
+        return (position - i) << self.width | low
 
     def dump(self) -> bytes:
-        return struct.pack("<QQBII", self.n, self.last, self.width, len(self.low), len(self.high)) + self.low.tobytes() + self.high.tobytes() + self.samples.tobytes()
+        return struct.pack("<QQBQQ", self.n, self.last, self.width, len(self.low), len(self.high)) + self.low + self.high + self.samples.tobytes()
 
     @classmethod
     def load(cls, raw: bytes) -> EliasFano:
-        n, last, width, a, b = struct.unpack_from("<QQBII", raw)
-        at = struct.calcsize("<QQBII")
-        view = np.frombuffer(raw, np.uint8, offset=at)
-        return cls(n, last, width, view[:a], view[a : a + b], np.frombuffer(raw, np.uint32, offset=at + a + b))
+        n, last, width, a, b = struct.unpack_from("<QQBQQ", raw)
+        at = struct.calcsize("<QQBQQ")
+        return cls(n, last, width, raw[at : at + a], raw[at + a : at + a + b], np.frombuffer(raw, np.uint32, offset=at + a + b))
+
+
+HEAD = "<QQqQQQ"
 
 
-def pack_segment(doc_ids: list[int], ids: list[bytes]) -> bytes:
-    ends = np.cumsum([len(x) // 4 for x in ids])
-    fano = EliasFano.of(ends).dump()
-    body = b"".join(ids)
-    return MAGIC + struct.pack("<III", len(doc_ids), len(fano), len(body)) + np.array(doc_ids, "<i8").tobytes() + fano + body
+def pack_segment(doc_ids: list[int | None], ids: list[bytes]) -> bytes:
+    """doc_ids rise, the null ones first."""
+    known = [i for i in doc_ids if i is not None]
+    least = known[0] if known else 0
+    named = EliasFano.of(np.array([i - least for i in known], np.uint64)).dump()
+    bounds = EliasFano.of(np.cumsum([len(x) // 4 for x in ids])).dump()
+    return MAGIC + struct.pack(HEAD, len(doc_ids), len(doc_ids) - len(known), least, len(named), len(bounds), sum(map(len, ids))) + named + bounds + b"".join(ids)
 
 
 class Segment:
     def __init__(self, raw: bytes):
         if raw[:4] != MAGIC:
             raise ValueError("not a segment of token ids")
-        n, fano, body = struct.unpack_from("<III", raw, 4)
-        self.doc_ids = np.frombuffer(raw, "<i8", n, 16)
-        self.bounds = EliasFano.load(raw[16 + 8 * n : 16 + 8 * n + fano])
-        self.ids = np.frombuffer(raw, "<u4", body // 4, 16 + 8 * n + fano)
+        self.n, self.nameless, self.least, a, b, body = struct.unpack_from(HEAD, raw, 4)
+        at = 4 + struct.calcsize(HEAD)
+        self.named, self.bounds = EliasFano.load(raw[at : at + a]), EliasFano.load(raw[at + a : at + a + b])
+        self.ids = np.frombuffer(raw, "<u4", body // 4, at + a + b)
+
+    def doc_id(self, i: int) -> int | None:
+        return None if i < self.nameless else self.least + self.named.select(i - self.nameless)
 
     def span(self, i: int) -> tuple[int, int]:
         return (self.bounds.select(i - 1) if i else 0), self.bounds.select(i)
@@ -109,71 +110,59 @@ class Segment:
 
 
 class LibraryEncoder:
-    """Whole texts through the tokenizers library. White space separates tokens in this vocabulary, so a text encodes as its chunks do one by one;
-    what the library gives for the chunks and pieces met first is remembered. Texts with odd separators go to the library whole."""
+    """Whole texts through the tokenizers library. White space separates tokens in this vocabulary, so a text encodes as its chunks do one by one, and a chunk as its
+    words do; what the library gives for the chunks and words met first is remembered within bounds of bytes. The library's model encodes the words; chunks that hold
+    specials, or characters that Python may class otherwise than the library, go to the library as they are."""
 
-    def __init__(self, path: str, memo: int = 400_000):
+    def __init__(self, path: str, room: int = 64 << 20):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        import regex
         from tokenizers import Tokenizer
 
-        self.lib, self.memo = Tokenizer.from_file(path), memo
+        self.lib = Tokenizer.from_file(path)
         self.lib.no_truncation()
         self.lib.no_padding()
-        self.chunks: dict[str, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
-        self.cut = regex.compile(r"[a-z]+|[^a-z]+")
-        size = max(self.lib.get_vocab().values()) + 1
-        self.ends = np.zeros(size, bool)
-        self.ends[[i for t, i in self.lib.get_vocab().items() if t.endswith("</w>")]] = True
+        self.model = self.lib.model
+        self.chunks, self.words = Memo(room), Memo(room)
+        self.cut, self.wide = load_pieces(path), dict(zip(map(chr, range(256)), byte_alphabet(), strict=True))
 
     def library(self, text: str) -> bytes:
         return np.array(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _words(self, words: list[str]) -> dict[str, bytes]:
-        """Runs of a-z, in one call: each is one word, so its tokens end with the first that carries the end-of-word mark."""
-        if not words:
-            return {}
-        ids = np.array(self.lib.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
-        ends = (np.flatnonzero(self.ends[ids]) + 1).tolist()
-        if len(ends) != len(words):
-            return {w: self.library(w) for w in words}
-        raw = ids.tobytes()
-        return {w: raw[4 * a : 4 * z] for w, a, z in zip(words, [0, *ends], ends, strict=False)}
-
-    def _learn(self, chunks: set[str]) -> dict[str, bytes]:
-        """What these chunks encode to; the first ones met are kept for later texts."""
-        cut, out, plain = self.cut.findall, {}, {}
-        for c in chunks:
-            lower = c.lower()
-            if lower.isascii() and "'" not in c and "<|" not in c:  # letters and the rest never share a token
-                plain[c] = cut(lower)
-            else:
-                out[c] = self.library(c)
-        new = {p for ps in plain.values() for p in ps} - self.pieces.keys()
-        got = self._words([p for p in new if p[0] in LETTERS])
-        got |= {p: self.library(p) for p in new if p[0] not in LETTERS}
-        known = self.pieces
-        for c, ps in plain.items():
-            out[c] = b"".join([known.get(p) or got[p] for p in ps])
-        for memo, more in ((self.pieces, got), (self.chunks, out)):
-            for k, v in more.items():
-                if len(memo) >= self.memo:
-                    break
-                if len(k) <= 64:
-                    memo[k] = v
-        return out
-
-    def encode_all(self, texts: list[str | None]) -> list[bytes]:
-        cut = [None if t and any(c in t for c in ODD_SPACE) else split_text(t or "") for t in texts]
-        new = self._learn(set().union(*[c for c in cut if c]) - self.chunks.keys())
-        known = self.chunks
-        return [self.library(t) if c is None else b"".join([known.get(x) or new[x] for x in c]) for t, c in zip(texts, cut, strict=True)]
-
-
-@lru_cache(maxsize=1)
+    def word(self, word: str) -> bytes:
+        symbols = word if word.isascii() else "".join(map(self.wide.__getitem__, word.encode().decode("latin-1")))
+        ids = np.array([t.id for t in self.model.tokenize(symbols)], "<u4").tobytes()
+        if len(word) <= 64:
+            self.words.keep(word, ids, 220 + len(word) + len(ids))
+        return ids
+
+    def chunk(self, chunk: str) -> bytes:
+        """What a chunk encodes to."""
+        plain = chunk.isprintable() and (chunk.isascii() or max(chunk) < "\u0180") and "<|" not in chunk
+        if plain:
+            known = self.words.get
+            words = self.cut.findall(chunk.lower() if chunk.isascii() else unicodedata.normalize("NFC", chunk).lower())
+            ids = (known(words[0]) or self.word(words[0])) if len(words) == 1 else b"".join([known(w) or self.word(w) for w in words])
+        else:
+            ids = self.library(chunk)
+        if len(chunk) <= 64:
+            self.chunks.keep(chunk, ids, 220 + len(chunk) + len(ids))
+        return ids
+
+    def encode_all(self, texts: pa.Array) -> list[bytes]:
+        """The ids of each text (null: none) as little-endian unsigned 32-bit integers. A distinct chunk of the batch is looked up once; texts are gathered from the ids of their chunks."""
+        ends, codes, distinct = chunked(texts)
+        found = [self.chunk(c) if x is None else x for x, c in zip(map(self.chunks.get, distinct), distinct, strict=True)]
+        sizes = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        first, each = np.cumsum(sizes) - sizes, sizes[codes]
+        before = np.r_[0, np.cumsum(each)]
+        at = np.repeat(first[codes] - before[:-1], each) + np.arange(before[-1])
+        raw = np.frombuffer(b"".join(found), "<u4")[at].tobytes()
+        cuts = (4 * before[ends]).tolist()
+        return [raw[a:z] for a, z in zip(cuts, cuts[1:], strict=False)]
+
+
 def load_encoder(path: str) -> LibraryEncoder:
-    return LibraryEncoder(path)
+    return sole(("library", path), lambda: LibraryEncoder(path))
 
 
 SEGMENTS = "part int, seg int, n_docs long, n_ids long, segment binary"
@@ -195,9 +184,9 @@ def write_segments(docs: DataFrame, path: str | None = None, end_id: int = 2, se
             return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["part", "seg", "n_docs", "n_ids", "segment"])
 
         for b in slices(batches):
-            for doc_id, got in zip(b.column("doc_id").to_pylist(), enc.encode_all(b.column("text").to_pylist()), strict=True):
+            for doc_id, got in zip(b.column("doc_id").to_pylist(), enc.encode_all(b.column("text")), strict=True):
                 got += end
-                ids.append(-1 if doc_id is None else doc_id)
+                ids.append(doc_id)
                 held.append(got)
                 count += len(got) // 4
                 if count >= segment_ids:
@@ -227,18 +216,17 @@ def segment_starts(segments: DataFrame) -> DataFrame:
 
 
 def read_documents(segments: DataFrame) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 from a written table, by the boundaries in each segment."""
+    """doc_id, start, n_tokens, ids_crc32 from a written table, by select on each segment."""
     schema = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for base, raw in zip(b.column("base").to_pylist(), b.column("segment"), strict=True):
-                s = Segment(raw.as_py())
-                ends = s.bounds.all()
-                starts = np.concatenate([[0], ends[:-1]])
-                view = memoryview(s.ids).cast("B")
-                crc = [zlib.crc32(view[4 * a : 4 * z]) for a, z in zip(starts.tolist(), ends.tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(s.doc_ids), pa.array(starts + base), pa.array(ends - starts), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
+                s, rows = Segment(raw.as_py()), []
+                for i in range(s.n):
+                    a, z = s.span(i)
+                    rows.append((s.doc_id(i), base + a, z - a, zlib.crc32(s.ids[a:z])))
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
     joined = segments.join(F.broadcast(segment_starts(segments)) if segments.select("part").count() < 50_000 else segment_starts(segments), ["part", "seg"])
     return joined.select("base", "segment").mapInArrow(run, schema)

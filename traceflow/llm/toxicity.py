@@ -12,6 +12,7 @@ nothing, as in training, so length alone makes no text toxic. Null and empty tex
 from __future__ import annotations
 
 import re
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 
@@ -20,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import documents, held_out_col, slices
+from traceflow.llm.common import Memo, documents, held_out_col, slices, sole
 
 SENTENCE = re.compile(r"[.!?\n]+")
 WORDS = re.compile(r"[^\W\d_]+")
@@ -40,12 +41,12 @@ class Model:
     def __init__(self, weights: dict[str, float], bias: float):
         self.weights, self.bias = weights, bias
         self.base = float(np.logaddexp(0, bias))
-        self.memo: dict[str, float] = {}
+        self.memo = Memo(32 << 20)
 
     def word(self, w: str) -> float:
         got = self.weights.get(w, 0.0) + (self.weights.get(w[:STEM] + "*", 0.0) if len(w) > STEM else 0.0)
-        if len(self.memo) < 400_000 and len(w) <= 64:
-            self.memo[w] = got
+        if len(w) <= 64:
+            self.memo.keep(w, got, 180 + len(w))
         return got
 
     def sentence(self, words: list[str]) -> float:
@@ -136,21 +137,13 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = 6_000, sample_bytes:
     return fit(texts) or Model({}, -40.0)
 
 
-_models: dict[str, Model] = {}
-
-
 def score(docs: DataFrame, model: Model, located: bool = False) -> DataFrame:
     """doc_id, score for every whole text; with located, also the offending sentences."""
-    import uuid
-
     given, key = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias)), uuid.uuid4().hex
     schema = "doc_id long, score double" + (", sentences array<string>" if located else "")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if key not in _models:
-            _models.clear()
-            _models[key] = Model(*given.value)
-        m = _models[key]
+        m = sole(("toxicity", key), lambda: Model(*given.value))
         for b in slices(batches):
             texts = b.column("text").to_pylist()
             cols = [b.column("doc_id").cast(pa.int64()), pa.array([m.document(t) for t in texts], pa.float64())]
@@ -177,10 +170,10 @@ def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def filter_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that score 0.3 or more; the rest keep all their columns."""
     model = _trained(spark, docs, sf_dir)
-    given, schema = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias)), docs.schema
+    given, key, schema = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias)), uuid.uuid4().hex, docs.schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = Model(*given.value)
+        m = sole(("toxicity", key), lambda: Model(*given.value))
         for b in slices(batches):
             keep = [m.document(t) < 0.3 for t in b.column("text").to_pylist()]
             yield b.filter(pa.array(keep))
