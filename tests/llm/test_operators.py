@@ -79,6 +79,32 @@ def test_join_in_blocks(spark):
     assert whole
 
 
+def test_join_hot_elements(spark, monkeypatch):
+    """Elements that many classes hold are met in blocks, with the same links."""
+    texts = [" ".join([*[f"w{k}" for k in range(30)], *[f"x{i}_{k}" for k in range(i % 4)]]) for i in range(90)] + [say(40) for _ in range(20)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    real = ngram_join.candidate_components
+    monkeypatch.setattr(ngram_join, "candidate_components", lambda g, c, p: real(g, c, p, most=8, share=1))
+    got = {r[0]: tuple(r[1:]) for r in ngram_join.join_documents(docs, 3, 80).collect()}
+    assert got == pairs(texts, 3, 80)
+
+
+def test_join_null_ids(spark):
+    rows = spark.createDataFrame([(None, "a b c d"), (5, "a b c d"), (None, "a b c d"), (3, "a b c d"), (4, None)], "doc_id long, text string")
+    got = sorted(map(tuple, ngram_join.join_documents(rows, 3, 90).collect()), key=str)
+    assert got == sorted([(None, 2, None, 0), (None, 2, None, 0), (5, 2, 3, 1), (3, 2, 3, 1), (4, 0, 4, 0)], key=str)
+
+
+def test_keep_one_with_repeated_ids(spark):
+    """Different texts of one id are judged apart; the smallest id of each component stays, nulls last."""
+    one, two = "a b c d e f g h", "p q r s t u v w"
+    rows = [(2, one, "k"), (2, two, "k"), (2, two, "k"), (1, one, "k"), (None, one, "k"), (None, "z", "k"), (7, None, "k"), (7, "", "k")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, component_id string")
+    kept = ngram_join.keep_one_stage(spark, docs, "")
+    assert kept.columns == docs.columns
+    assert sorted((r[0] or -1, r[1] or "") for r in kept.collect()) == sorted([(1, one), (2, two), (-1, "z"), (7, ""), (7, "")])
+
+
 def test_join_repeated_ids_and_empty(spark, empty):
     rows = spark.createDataFrame([(1, "a b c d"), (1, "a b c d"), (2, "a b c d")], "doc_id long, text string")
     assert sorted(tuple(r)[:3] for r in ngram_join.join_documents(rows, 3, 90).collect()) == [(1, 2, 1), (2, 2, 1)]
@@ -133,18 +159,30 @@ def test_substrings_long_text_in_pieces():
 
 
 def test_last_round_decides_by_both_names():
-    key, ctx, doc = np.array([5, 5 | 1 << 50, 5, 9], np.uint64), np.array([1, 2, 1, 3], np.uint64), np.arange(4)
-    blob = substrings.pack(key, ctx, doc, np.zeros(4, np.int64), np.zeros(4, np.int64))
-    got = [r for b in substrings.settle(4, 50, True)(substrings.table([(0, substrings.ANCHORS, None, blob)])) for r in b.to_pylist()]
+    key, ctx, doc, zero = np.array([5, 5 | 1 << 50, 5, 9], np.uint64), np.array([1, 2, 1, 3], np.uint64), np.arange(4), np.zeros(4, np.int64)
+    blob = substrings.pack(key, ctx, doc, zero, zero, zero)
+    got = [r for b in substrings.settle(4, 50, True)(substrings.table([(0, substrings.ANCHORS, None, None, blob)])) for r in b.to_pylist()]
     assert [r["doc_id"] for r in got] == [2]  # document 1 shares 48 bits of the key alone
-    rows = [(7, "q" * 40 + "".join(map(chr, range(33, 99))), [np.array([[0, 40]], "<i8").tobytes()])]
-    batch = pa.RecordBatch.from_pylist([dict(zip(("doc_id", "text", "blobs"), r, strict=True)) for r in rows])
-    sent = [r["blob"] for b in substrings.windows(4, 50)([batch]) for r in b.to_pylist() if r["kind"] == substrings.ANCHORS]
+    row = {"doc_id": 7, "row_hash": 0, "text": "q" * 40 + "".join(map(chr, range(33, 99))), "blobs": [np.array([[0, 40]], "<i8").tobytes()]}
+    sent = [r["blob"] for b in substrings.windows(4, 50)([pa.RecordBatch.from_pylist([row])]) for r in b.to_pylist() if r["kind"] == substrings.ANCHORS]
     names = [(int(k), int(c)) for blob in sent for k, c in zip(*substrings.unpack(blob)[:2], strict=True)]
     assert len({k for k, _ in names}) == len({c for _, c in names}) == 40
     assert not any(c in (0, k) for k, c in names)
 
 
+def test_substrings_repeated_and_null_ids(spark):
+    """Rows of one id lose their own repeats only; null ids take no part."""
+    a, other = "".join(chr(33 + i % 90) for i in range(0, 720, 7)), "q" * 30 + "".join(chr(40 + i % 80) for i in range(0, 400, 3))
+    rows = [(1, a), (2, a), (2, other), (2, a), (None, a), (3, other[:60]), (2, "short")]
+    got = sorted((r["doc_id"] is None, r["doc_id"], r["n_bytes"], r["n_removed"]) for r in substrings.digests(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r["doc_id"] is not None)
+    n, m = len(a), len(other)
+    assert got == sorted([(False, 1, n, 0), (False, 2, n, n), (False, 2, n, n), (False, 2, m, 0), (False, 3, 60, 60), (False, 2, 5, 0)])
+    rows = spark.createDataFrame([(*r, "x", "y") for r in rows], "doc_id long, text string, __blobs string, whole string")
+    kept = substrings.remove_repeats(rows)
+    assert kept.columns == rows.columns
+    assert sorted(((r[0] or 0), r["text"], r["whole"]) for r in kept.collect()) == sorted([(1, a, "y"), (2, "", "y"), (2, "", "y"), (2, other, "y"), (0, a, "y"), (3, "", "y"), (2, "short", "y")])
+
+
 def test_equal_values_of_different_names_stay_apart():
     name, ctx, doc = np.array([4, 4, 4, 4], np.uint64), np.array([1, 2, 1, 2], np.uint64), np.array([0, 1, 2, 3])
     assert substrings.first_documents(name, doc, ctx)[0].tolist() == [0, 1, 0, 1]
@@ -324,13 +362,47 @@ def test_decontamination(spark, docs, empty):
     rows = [(1, "x " + item + " y"), (2, near), (3, say(80)), (4, None), (5, item[: len(item) // 2]), (6, say(30) + "\n\n" + item.replace(" ", "  "))]
     texts = spark.createDataFrame(rows, "doc_id long, text string")
     bench = spark.createDataFrame([(7, item), (8, None), (9, ""), (10, item)], "item_id long, text string")
-    for size in (4 << 20, 1):
-        got = {r["doc_id"]: r["item_ids"] for r in decontaminate.find_items(texts, bench, block_bytes=size).collect()}
+    for size, most in ((4 << 20, 16), (1, 16), (1, 1)):
+        got = {r["doc_id"]: r["item_ids"] for r in decontaminate.find_items(texts, bench, block_bytes=size, most_blocks=most).collect()}
         assert {k: sorted(v) for k, v in got.items()} == {1: [7, 10], 2: [7, 10], 3: [], 4: [], 5: [], 6: [7, 10]}
     assert decontaminate.find_items(empty, bench).count() == 0
     assert all(not r["item_ids"] for r in decontaminate.find_items(texts, bench.where("item_id = 8")).collect())
 
 
+def test_decontamination_against_distances(spark, tmp_path):
+    """Every item within its budget of a passage is found, and no other; rows with repeated and null ids each get their own answer, in one block or many."""
+    items = [(i, say(random.randint(1, 30))) for i in range(12)] + [(50, "x"), (51, "")]
+    texts = []
+    for k in range(40):
+        _, t = items[k % 12]
+        cut = list(t)
+        for _ in range(k // 8):
+            at = random.randrange(len(cut))
+            cut[at] = random.choice(["", "z", cut[at] + "q"])
+        texts.append((random.choice([1, 2, 3, None]) if k % 5 == 0 else 100 + k, say(6) + " " + "".join(cut) + " " + say(6)))
+    texts += [(None, None), (1, "")]
+    docs, bench = spark.createDataFrame(texts, "doc_id long, text string").coalesce(2), spark.createDataFrame(items, "item_id long, text string")
+
+    def plain(text):
+        body, out = decontaminate.normal(text), []
+        for i, t in items:
+            t = decontaminate.normal(t)
+            if t:
+                d = plain_distance(t, body)
+                if d <= decontaminate.budget(len(t)):
+                    out.append((i, d))
+        return out
+
+    want = sorted((i is None, i or 0, plain(t)) for i, t in texts)
+    assert any(h for *_, h in want) and not all(h for *_, h in want)
+    for size in (4 << 20, 300):
+        rows = decontaminate.find_items(docs, bench, block_bytes=size).collect()
+        assert sorted((r[0] is None, r[0] or 0, sorted(zip(r[1], r[2], strict=True))) for r in rows) == want
+    bench.write.parquet(str(tmp_path / "benchmark.parquet"))
+    kept = decontaminate.filter_stage(spark, docs, str(tmp_path)).collect()
+    assert sorted((r[0] is None, r[0] or 0, r[1] or "") for r in kept) == sorted((i is None, i or 0, t or "") for i, t in texts if not plain(t))
+
+
 def test_distance():
     for _ in range(300):
         p = "".join(random.choice("abc") for _ in range(random.randint(1, 20)))
@@ -348,6 +420,28 @@ def test_licenses(spark, empty):
     assert licenses.scan(empty).count() == 0
 
 
+def test_licenses_without_templates(spark):
+    rows = spark.createDataFrame([(1, "Released under the MIT License."), (1, None), (None, "x")], "doc_id long, text string")
+    assert [list(r["licenses"]) for r in licenses.scan(rows, {}).collect()] == [[], [], []]
+    assert sum(len(r["licenses"]) for r in licenses.scan(rows, {"none": "", "dots": "...", "mit": "released under the mit license"}).collect()) == 1
+
+
+def test_licenses_against_plain_coverage():
+    """Coverage against patience alignment of every whole text with every template: what the scanner looks at is enough to find each."""
+    scanner = licenses.Scanner(licenses.TEMPLATES, 80)
+    for name, text in licenses.TEMPLATES.items():
+        body = licenses.words(text)
+        for share in (0, 0.1, 0.5):
+            kept = [w for w in body if random.random() >= share]
+            whole = licenses.words(say(40)) + kept + licenses.words(say(40))
+            found = dict(scanner.find(" ".join(whole)))
+            plain = {t.name for t in scanner.templates if len(licenses.align(t.words, whole)) >= t.need}
+            assert plain <= set(found), (name, share)
+            if share == 0:
+                assert found[name] == 1.0
+            assert all(c >= 0.8 for c in found.values())
+
+
 def test_patience():
     assert licenses.rising([3, 1, 2, 5, 4]) in ([1, 2, 4], [1, 2, 3])
     assert licenses.align(list("abcxdef"), list("abcydef")) == [(0, 0), (1, 1), (2, 2), (4, 4), (5, 5), (6, 6)]

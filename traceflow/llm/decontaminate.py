@@ -4,22 +4,23 @@ A test item of m characters may differ from a passage by k = m * percent // 100
 any such passage, so exact hits of pieces (one Aho-Corasick automaton for all items of a block) find every candidate place; Myers' bit-parallel distance then
 decides on the stretch around it. Texts and items are lower-cased and runs of white space count as one space.
 
-Items are broadcast in blocks of at most `block_bytes` bytes: any number of items is handled, block by block. Null and empty items match nothing; so do items whose
+Items are broadcast in blocks of some `block_bytes` bytes and a worker holds the automaton of one block at a time; several blocks are met by the same stretch of texts, so the
+corpus is read once for any number of items (from 16 blocks on, another worker process in the same task takes the next ones). Null and empty items match nothing; so do items whose
 pieces would be shorter than `least` characters, unless the budget is lowered until they are long enough (an item shorter than `least` must occur exactly).
-Null texts hold nothing. Repeated items are reported with each of their ids.
+Null texts hold nothing; rows with repeated or null ids each get their own answer. Repeated items are reported with each of their ids.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from functools import reduce
+import uuid
+from collections.abc import Callable, Iterator
 
 import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import documents, slices
+from traceflow.llm.common import documents, slices, sole
 
 
 def normal(text: str | None) -> str:
@@ -121,30 +122,45 @@ def _blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[int,
         yield held
 
 
-def find_items(docs: DataFrame, benchmark: DataFrame, percent: int = 5, block_bytes: int = 4 << 20) -> DataFrame:
-    """doc_id, item_ids, distances for every document, empty lists where nothing is found."""
-    schema = "doc_id long, item_ids array<long>, distances array<int>"
+def _passes(docs: DataFrame, benchmark: DataFrame, percent: int, block_bytes: int, most_blocks: int) -> list[tuple[Callable[[list[str | None]], list[list[tuple[int, int]]]], int]]:
+    """Functions from texts to their hits, with their number of blocks, each over at most most_blocks blocks of items: a worker holds the items of its function and one automaton at a time."""
+    sent = [docs.sparkSession.sparkContext.broadcast(items) for items in _blocks(benchmark, block_bytes)]
 
-    def scan(items: list[tuple[int, str]]) -> DataFrame:
-        given = docs.sparkSession.sparkContext.broadcast(items)
+    def finder(blocks: list, key: str):
+        def find(texts: list[str | None]) -> list[list[tuple[int, int]]]:
+            hits: list[list[tuple[int, int]]] = [[] for _ in texts]
+            for k, given in enumerate(blocks):
+                matcher = sole((key, k), lambda given=given: Matcher(given.value, percent))
+                for found, t in zip(hits, texts, strict=True):
+                    found += matcher.find(t)
+            return hits
 
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            matcher = Matcher(given.value, percent) if given.value else None
-            for b in slices(batches):
-                hits = [matcher.find(t) if matcher else [] for t in b.column("text").to_pylist()]
-                yield pa.RecordBatch.from_arrays(
-                    [b.column("doc_id").cast(pa.int64()), pa.array([[i for i, _ in h] for h in hits], pa.list_(pa.int64())), pa.array([[d for _, d in h] for h in hits], pa.list_(pa.int32()))], ["doc_id", "item_ids", "distances"]
-                )
+        return find
 
-        return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return [(finder(sent[at : at + most_blocks], uuid.uuid4().hex), len(sent[at : at + most_blocks])) for at in range(0, len(sent), most_blocks)]
 
-    parts = [scan(items) for items in _blocks(benchmark, block_bytes)] or [scan([])]
-    if len(parts) == 1:
-        return parts[0]
-    some = reduce(DataFrame.unionByName, [p.where(F.size("item_ids") > 0) for p in parts])
-    some = some.groupBy("doc_id").agg(F.flatten(F.collect_list("item_ids")).alias("item_ids"), F.flatten(F.collect_list("distances")).alias("distances"))
-    empty = [F.coalesce(F.col(c), F.array().cast(t)).alias(c) for c, t in (("item_ids", "array<long>"), ("distances", "array<int>"))]
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id")).join(some, "doc_id", "left").select("doc_id", *empty)
+
+def _together(batches: Iterator[pa.RecordBatch], blocks: int) -> Iterator[pa.RecordBatch]:
+    """Pieces of a few MB; of some 64 MB where several automata have to be built for each."""
+    return slices(batches) if blocks == 1 else slices(batches, max_bytes=64 << 20, max_rows=100_000)
+
+
+def find_items(docs: DataFrame, benchmark: DataFrame, percent: int = 5, block_bytes: int = 4 << 20, most_blocks: int = 16) -> DataFrame:
+    """doc_id, item_ids, distances for every row, empty lists where nothing is found. The corpus is read once, whatever the number of items; rows are never joined by id."""
+    empty = [F.array().cast(t).alias(c) for c, t in (("item_ids", "array<long>"), ("distances", "array<int>"))]
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *empty)
+    schema = "doc_id long, text string, item_ids array<long>, distances array<int>"
+    for find, n in _passes(docs, benchmark, percent, block_bytes, most_blocks):
+
+        def run(batches: Iterator[pa.RecordBatch], find=find, n=n) -> Iterator[pa.RecordBatch]:
+            for b in _together(batches, n):
+                hits = find(b.column("text").to_pylist())
+                ids = [a + [i for i, _ in h] for a, h in zip(b.column("item_ids").to_pylist(), hits, strict=True)]
+                apart = [a + [d for _, d in h] for a, h in zip(b.column("distances").to_pylist(), hits, strict=True)]
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text"), pa.array(ids, pa.list_(pa.int64())), pa.array(apart, pa.list_(pa.int32()))], ["doc_id", "text", "item_ids", "distances"])
+
+        rows = rows.mapInArrow(run, schema)
+    return rows.select("doc_id", "item_ids", "distances")
 
 
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -155,13 +171,11 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 def filter_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that hold a benchmark item; the rest keep all their columns."""
     schema = docs.schema
-    for items in _blocks(spark.read.parquet(f"{sf_dir}/benchmark.parquet"), 4 << 20):
-        given = spark.sparkContext.broadcast(items)
+    for find, n in _passes(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), 5, 4 << 20, 16):
 
-        def run(batches: Iterator[pa.RecordBatch], given=given) -> Iterator[pa.RecordBatch]:
-            matcher = Matcher(given.value, 5)
-            for b in slices(batches):
-                yield b.filter(pa.array([not matcher.find(t) for t in b.column("text").to_pylist()]))
+        def run(batches: Iterator[pa.RecordBatch], find=find, n=n) -> Iterator[pa.RecordBatch]:
+            for b in _together(batches, n):
+                yield b.filter(pa.array([not h for h in find(b.column("text").to_pylist())]))
 
         docs = docs.mapInArrow(run, schema)
     return docs

@@ -6,8 +6,11 @@ Documents with equal sets form a class; classes with equal prefix and size form
 to their classes, and pairs whose sizes and cell counts allow t become candidates, of which a forest is kept; finer counts then split their components. Inside a component of candidates, in blocks of bounded size, every pair is verified exactly from its sets' differences to the component's first set, counted for the number of links, and only a spanning forest
 of the true links leaves the task. The components of the true links are the result.
 
+Shingles are known by 64-bit hashes, sets by 128-bit ones, prefixes with sizes by 64-bit ones: answers are exact but for collisions of these (two shingles of one pair of documents
+that collide change its counts by one; two different prefixes that collide are met as one, which loses only pairs that the other prefix would have met).
+
 Null texts and texts without words have an empty set and link with nothing; texts shorter than n words are one shingle; rows that repeat an id count
-as one document with the smallest of their texts.
+as one document with the smallest of their texts; rows with a null id keep their sizes and are linked with nothing (component null).
 """
 
 from __future__ import annotations
@@ -123,47 +126,66 @@ def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, schema)
 
 
-def candidate_components(groups: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """node, component over class representatives. groups (gid, n_shingles, prefix); classes (gid, rep, n_shingles, cells). The smaller set of a pair has the first shared element
+def heat(classes: DataFrame, most: int, share: int = 64) -> DataFrame:
+    """element, blocks of the prefix elements that some `most` classes or more hold, estimated from the classes whose hash is divisible by `share`: it decides how work is dealt out,
+    not what is found, and depends on the classes alone, so every task that asks sees the same."""
+    some = classes.where(F.pmod(F.xxhash64("rep"), F.lit(share)) == 0).select(F.explode("prefix").alias("element"))
+    counted = some.groupBy("element").count().where(F.col("count") * share >= most)
+    return counted.select("element", F.ceil(F.col("count") * share * 2 / most).cast("int").alias("blocks"))
+
+
+def candidate_components(groups: DataFrame, classes: DataFrame, percent: int, most: int = 2048, share: int = 64) -> DataFrame:
+    """node, component over class representatives. groups (gid, n_shingles, prefix); classes (gid, rep, n_shingles, prefix, cells). The smaller set of a pair has the first shared element
     among its leading |y| - ceil(2t / (1 + t) |y|) + 1, so only such rows are met by larger sets, and rows without a partner of fitting size are dropped before any counts travel.
     Groups that share a prefix element are expanded to their classes, and those, sorted by size, meet only the ones before them whose size allows the similarity and whose cell
-    counts do: shared elements of a cell are at most the smaller count, so the sum bounds the intersection from above. A forest of what is left leaves the task."""
+    counts do: shared elements of a cell are at most the smaller count, so the sum bounds the intersection from above. A forest of what is left leaves the task. The classes of a
+    frequent element are dealt into blocks by hash, and each pair of blocks meets in a task of its own, so no task gets all of them."""
+    hot = heat(classes, most, share)
     rows = groups.select("gid", "n_shingles", F.posexplode("prefix").alias("pos", "element"))
     leads = F.expr(f"pos <= n_shingles - ({2 * percent} * n_shingles + {99 + percent}) div {100 + percent}")
-    sized = rows.select("element", "gid", F.col("n_shingles").cast("int").alias("size"), leads.alias("leads"))
+    sized = rows.select("element", "gid", F.col("n_shingles").cast("int").alias("size"), leads.alias("leads")).join(hot, "element", "left")
     by_size = Window.partitionBy("element").orderBy("size", F.desc("leads"), "gid")
     lower = F.last(F.when(F.col("leads"), F.col("size")), ignorenulls=True).over(by_size.rowsBetween(Window.unboundedPreceding, -1))
-    near = sized.withColumn("lower", lower).withColumn("upper", F.lead("size").over(by_size))
+    near = sized.where("blocks is null").withColumn("lower", lower).withColumn("upper", F.lead("size").over(by_size))
     fits = (F.lit(100) * F.col("lower") >= F.lit(percent) * F.col("size")) | (F.col("leads") & (F.lit(100) * F.col("size") >= F.lit(percent) * F.col("upper")))
-    shared = near.where(fits).select("element", "gid", "leads")
-    met = shared.join(classes.select("gid", "rep", "n_shingles", "cells"), "gid").select("element", "n_shingles", "rep", "leads", "cells")
-    spread = met.repartition(partitions(groups.sparkSession), "element").sortWithinPartitions("element", "n_shingles", "rep")
+    shared = near.where(fits).select("element", "gid", "leads", "blocks").union(sized.where("blocks is not null").select("element", "gid", "leads", "blocks"))
+    met = shared.join(classes.select("gid", "rep", "n_shingles", "cells"), "gid")
+    mine = F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")
+    others = F.when(F.col("blocks").isNull(), F.array(F.lit(None).cast("int"))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))
+    met = met.withColumn("mine", mine).withColumn("other", F.explode(others))
+    slot = F.when(F.col("blocks").isNull(), F.col("element")).otherwise(F.xxhash64("element", F.least("mine", "other"), F.greatest("mine", "other")))
+    side = F.when(F.col("mine") != F.col("other"), F.col("mine")).otherwise(-1)
+    met = met.select(slot.alias("slot"), side.alias("side"), "n_shingles", "rep", "leads", "cells")
+    spread = met.repartition(partitions(groups.sparkSession), "slot").sortWithinPartitions("slot", "n_shingles", "rep")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, sizes, reps, leading = None, np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool)
+        at, sizes, reps, leading, sides = None, np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool), np.zeros(0, np.int32)
         cells = np.zeros((0, CELLS), np.uint32)
         for b in slices(batches, "cells", 1 << 20):
-            element, size, rep, lead = (b.column(c).to_numpy(zero_copy_only=False) for c in ("element", "n_shingles", "rep", "leads"))
+            slot, size, rep, lead, side = (b.column(c).to_numpy(zero_copy_only=False) for c in ("slot", "n_shingles", "rep", "leads", "side"))
             own = np.frombuffer(b"".join(b.column("cells").to_pylist()), np.uint32).reshape(-1, CELLS)
-            keep = len(sizes) if len(element) and element[0] == at else 0
-            sizes, reps, leading = np.r_[sizes[:keep], size], np.r_[reps[:keep], rep], np.r_[leading[:keep], lead.astype(bool)]
+            keep = len(sizes) if len(slot) and slot[0] == at else 0
+            sizes, reps, leading, sides = np.r_[sizes[:keep], size], np.r_[reps[:keep], rep], np.r_[leading[:keep], lead.astype(bool)], np.r_[sides[:keep], side]
             cells = np.concatenate([cells[:keep], own])
-            marks = np.r_[np.full(keep, element[0]), element]
+            marks = np.r_[np.full(keep, slot[0]), slot]
             starts = np.searchsorted(np.flatnonzero(np.r_[True, marks[1:] != marks[:-1]]), np.arange(len(marks)), side="right") - 1
             first = np.flatnonzero(np.r_[True, marks[1:] != marks[:-1]])[starts]
-            edges = []
+            edges: list[tuple[int, int]] = []
             for i in range(keep, len(marks)):
                 lo = int(first[i])
                 lo += int(np.searchsorted(sizes[lo:i], -(-percent * int(sizes[i]) // 100)))
                 if lo == i:
                     continue
-                before = lo + np.flatnonzero(leading[lo:i])
-                most = np.minimum(cells[before], cells[i]).sum(axis=1, dtype=np.int64)
-                edges += [(j, int(reps[i])) for j in reps[before[100 * most >= percent * (sizes[before] + sizes[i] - most)]].tolist()]
-            # carry over what the rest of the last element may still meet
+                may = leading[lo:i] if sides[i] < 0 else leading[lo:i] & (sides[lo:i] != sides[i])
+                before = lo + np.flatnonzero(may)
+                bound = np.minimum(cells[before], cells[i]).sum(axis=1, dtype=np.int64)
+                edges += [(j, int(reps[i])) for j in reps[before[100 * bound >= percent * (sizes[before] + sizes[i] - bound)]].tolist()]
+                if len(edges) > 200_000:
+                    edges = local_forest(edges)
+            # carry over what the rest of the last slot may still meet
             lo = int(first[-1])
             lo += int(np.searchsorted(sizes[lo:], -(-percent * int(sizes[-1]) // 100)))
-            at, sizes, reps, leading, cells = element[-1], sizes[lo:], reps[lo:], leading[lo:], cells[lo:]
+            at, sizes, reps, leading, sides, cells = slot[-1], sizes[lo:], reps[lo:], leading[lo:], sides[lo:], cells[lo:]
             pairs = local_forest(edges)
             if pairs:
                 x, y = zip(*pairs, strict=True)
@@ -309,30 +331,31 @@ def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: i
 
 
 def _repeats(docs: DataFrame) -> bool:
-    return docs.select("doc_id").groupBy("doc_id").count().where("count > 1").limit(1).count() > 0
+    return docs.select("doc_id").where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count() > 0
 
 
 def join_documents(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, n_links: one row per document. Links hold where 100 * intersection >= percent * union."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     if _repeats(docs):
-        docs = docs.groupBy("doc_id").agg(F.min("text").alias("text"))
+        docs = docs.where("doc_id is not null").groupBy("doc_id").agg(F.min("text").alias("text")).union(docs.where("doc_id is null"))
     rows = materialize(prefixes(docs, n, percent), "prefixes")
-    classes = rows.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.first("sketch").alias("sketch"))
+    classes = rows.where("n_shingles > 0 and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.first("sketch").alias("sketch"))
     classes = classes.withColumn("prefix_key", F.xxhash64("prefix", "n_shingles"))
     classes = materialize(classes, "classes")
     groups = classes.groupBy("prefix_key").agg(F.min("rep").alias("gid"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"))
-    placed = classes.drop("prefix", "sketch").join(groups.select("prefix_key", "gid"), "prefix_key")
+    placed = classes.drop("sketch").join(groups.select("prefix_key", "gid"), "prefix_key")
     components = candidate_components(groups, placed, percent)
     members = classes.select("rep", "copies", "n_shingles", "sketch").join(components.withColumnRenamed("node", "rep"), "rep")
     members = materialize(refined(materialize(members, "coarse"), percent), "members")
-    found = materialize(verified(members, docs, n, percent), "links")
+    found = materialize(verified(members, docs.where("doc_id is not null"), n, percent), "links")
     linked = connected_components(found.where("kind = 0").select("a", "b"))
     degree = found.where("kind = 1").groupBy(F.col("a").alias("rep")).agg(F.sum("b").alias("others"))
     final = classes.select("digest", "rep", "copies").join(linked.withColumnRenamed("node", "rep"), "rep", "left").join(degree, "rep", "left")
     final = final.select("digest", F.coalesce("component", "rep").alias("component_id"), (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     out = rows.select("doc_id", "n_shingles", "digest").join(final, "digest", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    named = F.col("doc_id").isNotNull()
+    return out.select("doc_id", "n_shingles", F.when(named, F.coalesce("component_id", "doc_id")).alias("component_id"), F.when(named, F.coalesce("n_links", F.lit(0))).otherwise(0).cast("long").alias("n_links"))
 
 
 def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -340,7 +363,16 @@ def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_one_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component the document with the smallest id stays; five words, similarity 0.8 or more."""
-    gone = join_documents(docs, 5, 80).where("component_id <> doc_id").select("doc_id")
-    kept = docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
-    return kept.dropDuplicates(["doc_id"]) if _repeats(docs) else kept
+    """Of each component the document with the smallest id stays; five words, similarity 0.8 or more. Where ids repeat or are null, a document is an id with a text: rows of one id and
+    different texts are judged apart (by a 64-bit hash of both), equal rows become one."""
+    columns = docs.columns
+    if not docs.where("doc_id is null").limit(1).count() and not _repeats(docs):
+        gone = join_documents(docs, 5, 80).where("component_id <> doc_id").select("doc_id")
+        return docs.join(gone, "doc_id", "left_anti").select(*columns)
+    key = F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("null")), F.coalesce("text", F.lit("")), F.col("text").isNull())
+    keys = materialize(docs.select(F.col("doc_id").cast("long").alias("id"), key.alias("doc_id"), "text").dropDuplicates(["doc_id"]), "keys")
+    judged = join_documents(keys.select("doc_id", "text"), 5, 80).select("doc_id", "component_id").join(keys.select("id", "doc_id"), "doc_id")
+    first = judged.groupBy("component_id").agg(F.min(F.struct(F.col("id").isNull().alias("nameless"), "id", "doc_id")).alias("first")).select(F.col("first.doc_id").alias("__key"))
+    # other columns in a struct: none of them can clash
+    rows = docs.select(key.alias("__key"), F.struct(*columns).alias("__row")).join(first, "__key", "left_semi")
+    return rows.dropDuplicates(["__key"]).select(*[F.col("__row").getField(c).alias(c) for c in columns])

@@ -1,7 +1,7 @@
 """Removal of repeated byte strings across documents, by rounds of naming at growing lengths.
 
-The plain form of prefix doubling sorts every position of the corpus by the pair (rank at p, rank at p + h) in each round. Two changes let the same idea
-hold at 864 MB a few executors and at 100 TB. First, ranks are fixed names (hashes of the h bytes at a position): equal strings have equal names, a name of any
+The plain form of prefix doubling sorts every position of the corpus by the pair (rank at p, rank at p + h) in each round (prefix_doubling.py has it). Two changes let the same
+idea hold for executors of a few GB and at 100 TB. First, ranks are fixed names (hashes of the h bytes at a position): equal strings have equal names, a name of any
 length is made where the text is, and the shuffle only has to find which names repeat. Second, a round keeps only positions that may still repeat, and
 in the first round one position stands for its neighbours: of the 16-byte names inside a window of `length` bytes the smallest one is the window's
 anchor, so equal windows have equal anchors at equal places, and every window belongs to exactly one anchor.
@@ -11,7 +11,8 @@ name is unique across documents stop there. Equal whole contexts are settled at
 windows one by one where one short name has several contexts, and finds the first document of each. Within every batch the same reduction runs before
 the shuffle, so a passage in a third of all documents costs a reducer one row per batch, not one per copy.
 
-A null text is an empty one; a text shorter than `length` bytes loses nothing; documents that share an id are not earlier than each other.
+A null text is an empty one; a text shorter than `length` bytes loses nothing; documents that share an id are not earlier than each other, and each loses its own repeats
+only; a document with a null id is not earlier or later than any, so it loses nothing and takes nothing. Rows that repeat an id are told apart by a 64-bit hash of their text.
 """
 
 from __future__ import annotations
@@ -24,11 +25,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import documents, materialize, mix, partitions, slices
+from traceflow.llm.common import documents, materialize, maybe_in, mix, partitions, slices
 
 GRAM = 16
-BITMAP = 1 << 22
-NONE = np.iinfo(np.int64).min
+PIECE, BATCH = 1 << 20, 4 << 20  # bytes named at once, and bytes whose rows are reduced before the shuffle
 C1, C2, C3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
@@ -99,7 +99,7 @@ def anchored(raw: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.
     return doc, lo, hi, p[first]
 
 
-def split_long(ids: list, texts: list, length: int, most: int = 4 << 20) -> Iterator[tuple[list, list[bytes], list[int]]]:
+def split_long(ids: list, texts: list, length: int, most: int = PIECE) -> Iterator[tuple[list, list[bytes], list[int]]]:
     """Pieces of at most `most` bytes that overlap by length - 1: every window lies in exactly one as a start."""
     out_ids, out_raw, out_at, held = [], [], [], 0
     for i, t in zip(ids, texts, strict=True):
@@ -117,11 +117,11 @@ def split_long(ids: list, texts: list, length: int, most: int = 4 << 20) -> Iter
         yield out_ids, out_raw, out_at
 
 
-# -- rows: 48 bits of key, context u64, doc i64, start u32, length u8; stored by columns so that zero bytes compress -----------------------------------
-def pack(key: np.ndarray, ctx: np.ndarray, doc: np.ndarray, lo: np.ndarray, more: np.ndarray) -> bytes:
+# -- rows: 48 bits of key, context u64, doc i64, hash of the text i64 (0 where ids do not repeat), start u32, length u8; stored by columns so that zero bytes compress ----------
+def pack(key: np.ndarray, ctx: np.ndarray, doc: np.ndarray, row: np.ndarray, lo: np.ndarray, more: np.ndarray) -> bytes:
     planes = lambda v: v.view(np.uint8).reshape(len(v), -1).T
-    step = np.diff(doc, prepend=np.int64(0))
-    return len(key).to_bytes(4, "little") + planes(key)[:6].tobytes() + planes(ctx).tobytes() + planes(step).tobytes() + planes(lo.astype("<u4")).tobytes() + more.astype(np.uint8).tobytes()
+    steps = [planes(np.diff(v, prepend=np.int64(0))).tobytes() for v in (doc, row)]
+    return len(key).to_bytes(4, "little") + planes(key)[:6].tobytes() + planes(ctx).tobytes() + b"".join(steps) + planes(lo.astype("<u4")).tobytes() + more.astype(np.uint8).tobytes()
 
 
 def unpack(raw: bytes) -> tuple[np.ndarray, ...]:
@@ -135,7 +135,7 @@ def unpack(raw: bytes) -> tuple[np.ndarray, ...]:
         return np.ascontiguousarray(out.T).view(kind).ravel()
 
     key, ctx = take(6, "<u8", 8), take(8, "<u8", 8)
-    return key, ctx, np.cumsum(take(8, "<i8", 8)), take(4, "<u4", 4).astype(np.int64), take(1, "u1", 1).astype(np.int64)
+    return key, ctx, np.cumsum(take(8, "<i8", 8)), np.cumsum(take(8, "<i8", 8)), take(4, "<u4", 4).astype(np.int64), take(1, "u1", 1).astype(np.int64)
 
 
 def first_documents(name: np.ndarray, doc: np.ndarray, ctx: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -152,24 +152,24 @@ def first_documents(name: np.ndarray, doc: np.ndarray, ctx: np.ndarray | None =
     return least, order
 
 
-def merged(doc: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> list[tuple[int, bytes]]:
-    """Per document the union of the half-open intervals, as pairs of 64-bit numbers."""
+def merged(doc: np.ndarray, row: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> list[tuple[int, int, bytes]]:
+    """Per document (id and hash) the union of the half-open intervals, as pairs of 64-bit numbers."""
     if not len(doc):
         return []
-    order = np.lexsort((lo, doc))
-    doc, lo, hi = doc[order], lo[order], hi[order]
-    out, cuts = [], np.flatnonzero(np.r_[True, doc[1:] != doc[:-1]])
+    order = np.lexsort((lo, row, doc)) if row.any() else np.lexsort((lo, doc))
+    doc, row, lo, hi = doc[order], row[order], lo[order], hi[order]
+    out, cuts = [], np.flatnonzero(np.r_[True, (doc[1:] != doc[:-1]) | (row[1:] != row[:-1])])
     for a, z in zip(cuts.tolist(), [*cuts[1:].tolist(), len(doc)], strict=True):
         top = np.maximum.accumulate(hi[a:z])
         new = np.r_[True, lo[a + 1 : z] > top[:-1]]
         ends = top[np.r_[new[1:], True]]
-        out.append((int(doc[a]), np.stack([lo[a:z][new], ends], axis=1).astype("<i8").tobytes()))
+        out.append((int(doc[a]), int(row[a]), np.stack([lo[a:z][new], ends], axis=1).astype("<i8").tobytes()))
     return out
 
 
-ROWS = "part int, kind int, doc_id long, blob binary"
-NAMES = ["part", "kind", "doc_id", "blob"]
-TYPES = (pa.int32(), pa.int32(), pa.int64(), pa.binary())
+ROWS = "part int, kind int, doc_id long, row_hash long, blob binary"
+NAMES = ["part", "kind", "doc_id", "row_hash", "blob"]
+TYPES = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
 ANCHORS, COVERED, OPEN = 0, 1, 2
 
 
@@ -192,30 +192,43 @@ def by_parts(key: np.ndarray, parts: int, *cols: np.ndarray) -> Iterator[tuple[i
             yield p, [c[at] for c in cols]
 
 
+def reduced(parts: int, length: int, key: np.ndarray, ctx: np.ndarray, doc: np.ndarray, row: np.ndarray, lo: np.ndarray, more: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Rows of one batch before the shuffle: windows that an earlier document of the batch has are covered, the others go to the partition of their name."""
+    least, _ = first_documents(key ^ mix(ctx), doc, ctx)
+    settled = doc > least
+    rows = [(part_of(d, parts), COVERED, d, r, x) for d, r, x in merged(doc[settled], row[settled], lo[settled], lo[settled] + more[settled] + length)]
+    live = ~settled
+    for part, cols in by_parts(key[live], parts, *(c[live] for c in (key, ctx, doc, row, lo, more))):
+        rows.append((part, ANCHORS, None, None, pack(*cols)))
+    yield from table(rows)
+
+
 def survey(parts: int, length: int):
     """Round 1, where the text is: anchors to the partition of their name; windows settled inside the batch to their document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, ...]] = []
+        size = 0
         for b in slices(batches):
-            for ids, raw, base in split_long(b.column("doc_id").to_pylist(), b.column("text").to_pylist(), length):
+            keys = list(zip(b.column("doc_id").to_pylist(), b.column("row_hash").to_pylist(), strict=True))
+            for ids, raw, base in split_long(keys, b.column("text").to_pylist(), length):
                 which, lo, hi, p = anchored(raw, length)
-                if not len(which):
-                    continue
-                x8 = words8(np.frombuffer(b"".join(raw) + bytes(64), np.uint8))
-                doc = np.array([NONE if i is None else i for i in ids], np.int64)[which]
-                left = p - lo >= GRAM + 1
-                key = names(x8, np.where(left, p - GRAM - 1, p), 2 * GRAM + 1)
-                # the whole context: the bytes all owned windows span, named by two overlapping windows and the distance between them
-                ctx = mix(names(x8, lo, length) * C1 + names(x8, hi, length) * C2 + (hi - lo).astype(np.uint64) * C3 + (p - lo).astype(np.uint64))
-                off = np.array([len(r) for r in raw], np.int64)
-                off = (np.cumsum(off) - off - np.array(base, np.int64))[which]
-                least, _ = first_documents(key ^ mix(ctx), doc, ctx)
-                settled = doc > least
-                rows = [(part_of(d, parts), COVERED, d, x) for d, x in merged(doc[settled], (lo - off)[settled], (hi - off)[settled] + length)]
-                live = ~settled
-                for part, cols in by_parts(key[live], parts, key[live], ctx[live], doc[live], (lo - off)[live], (hi - lo)[live]):
-                    rows.append((part, ANCHORS, None, pack(*cols)))
-                yield from table(rows)
+                size += sum(map(len, raw))
+                if len(which):
+                    x8 = words8(np.frombuffer(b"".join(raw) + bytes(64), np.uint8))
+                    doc, row = (np.array(c, np.int64)[which] for c in zip(*ids, strict=True))
+                    left = p - lo >= GRAM + 1
+                    key = names(x8, np.where(left, p - GRAM - 1, p), 2 * GRAM + 1)
+                    # the whole context: the bytes all owned windows span, named by two overlapping windows and the distance between them
+                    ctx = mix(names(x8, lo, length) * C1 + names(x8, hi, length) * C2 + (hi - lo).astype(np.uint64) * C3 + (p - lo).astype(np.uint64))
+                    off = np.array([len(r) for r in raw], np.int64)
+                    off = (np.cumsum(off) - off - np.array(base, np.int64))[which]
+                    held.append((key, ctx, doc, row, lo - off, hi - lo))
+                if size >= BATCH and held:
+                    yield from reduced(parts, length, *(np.concatenate(c) for c in zip(*held, strict=True)))
+                    held, size = [], 0
+        if held:
+            yield from reduced(parts, length, *(np.concatenate(c) for c in zip(*held, strict=True)))
 
     return run
 
@@ -224,11 +237,11 @@ def settle(parts: int, length: int, last: bool):
     """Where rows of one name meet, by key and context together. last: both name the window itself, so nothing stays open."""
 
     def finish(blobs: list[bytes]) -> Iterator[pa.RecordBatch]:
-        key, ctx, doc, lo, more = (np.concatenate(c) for c in zip(*map(unpack, blobs), strict=True))
+        key, ctx, doc, row, lo, more = (np.concatenate(c) for c in zip(*map(unpack, blobs), strict=True))
         whole = key ^ mix(ctx)
         least, _ = first_documents(whole, doc, ctx)
         settled = doc > least
-        rows = [(0, COVERED, d, x) for d, x in merged(doc[settled], lo[settled], lo[settled] + more[settled] + length)]
+        rows = [(0, COVERED, d, r, x) for d, r, x in merged(doc[settled], row[settled], lo[settled], lo[settled] + more[settled] + length)]
         if not last:
             low, order = first_documents(key, doc)
             k, w, d = key[order], whole[order], doc[order]
@@ -238,15 +251,17 @@ def settle(parts: int, length: int, last: bool):
             still = np.empty(len(key), bool)
             still[order] = (many(w) & many(d))[group]
             still &= ~settled
-            rows += [(0, OPEN, i, x) for i, x in merged(doc[still], lo[still], lo[still] + more[still] + 1)]
+            rows += [(0, OPEN, i, r, x) for i, r, x in merged(doc[still], row[still], lo[still], lo[still] + more[still] + 1)]
         yield from table(rows)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, blobs = None, []
         for b in batches:
-            for p, kind, doc, blob in zip(*[b.column(c).to_pylist() for c in NAMES], strict=True):
+            done = b.filter(pa.array(b.column("kind").to_numpy(zero_copy_only=False) != ANCHORS))
+            if done.num_rows:
+                yield done.select(NAMES)
+            for p, kind, blob in zip(*[b.column(c).to_pylist() for c in ("part", "kind", "blob")], strict=True):
                 if kind != ANCHORS:
-                    yield from table([(0, kind, doc, blob)])
                     continue
                 if p != part and blobs:
                     yield from finish(blobs)
@@ -265,86 +280,55 @@ def windows(parts: int, length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
         size = 0
-
-        def flush() -> Iterator[pa.RecordBatch]:
-            key, ctx, doc, at = (np.concatenate(c) for c in zip(*held, strict=True))
-            least, _ = first_documents(key ^ mix(ctx), doc, ctx)
-            settled = doc > least
-            rows = [(part_of(d, parts), COVERED, d, x) for d, x in merged(doc[settled], at[settled], at[settled] + length)]
-            live = ~settled
-            for part, cols in by_parts(key[live], parts, key[live], ctx[live], doc[live], at[live], np.zeros(int(live.sum()), np.int64)):
-                rows.append((part, ANCHORS, None, pack(*cols)))
-            yield from table(rows)
-
         for b in slices(batches):
-            for doc, text, blobs in zip(*[b.column(c).to_pylist() for c in ("doc_id", "text", "blobs")], strict=True):
+            for doc, row, text, blobs in zip(*[b.column(c).to_pylist() for c in ("doc_id", "row_hash", "text", "blobs")], strict=True):
                 raw = np.frombuffer(text.encode("utf-8", "surrogatepass") + bytes(64), np.uint8)
-                spans = np.frombuffer(merged(*_spans(doc, blobs))[0][1], "<i8").reshape(-1, 2)
-                at = np.concatenate([np.arange(a, z) for a, z in spans.tolist()])
+                at = np.concatenate([np.arange(a, z) for a, z in _spans(blobs)])
                 x8 = words8(raw)
-                held.append((names(x8, at, length), second_names(x8, at, length), np.full(len(at), doc, np.int64), at))
+                held.append((names(x8, at, length), second_names(x8, at, length), np.full(len(at), doc, np.int64), np.full(len(at), row, np.int64), at, np.zeros(len(at), np.int64)))
                 size += len(at)
                 if size > 500_000:
-                    yield from flush()
+                    yield from reduced(parts, length, *(np.concatenate(c) for c in zip(*held, strict=True)))
                     held, size = [], 0
         if held:
-            yield from flush()
+            yield from reduced(parts, length, *(np.concatenate(c) for c in zip(*held, strict=True)))
 
     return run
 
 
-def _spans(doc: int, blobs: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _spans(blobs: list[bytes]) -> list[list[int]]:
+    """The union of one document's intervals."""
     s = np.frombuffer(b"".join(blobs), "<i8").reshape(-1, 2)
-    return np.full(len(s), doc, np.int64), s[:, 0], s[:, 1]
-
-
-def _bitmap(ids: DataFrame) -> np.ndarray:
-    """A bit for each hash of the given ids, of fixed size: prunes rows before a shuffle, never decides."""
-
-    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(BITMAP, bool)
-        for b in batches:
-            bits[_slot(b.column("doc_id").to_numpy(zero_copy_only=False))] = True
-        yield pa.RecordBatch.from_arrays([pa.array([np.packbits(bits).tobytes()], pa.binary())], ["bits"])
+    zero = np.zeros(len(s), np.int64)
+    return np.frombuffer(merged(zero, zero, s[:, 0], s[:, 1])[0][2], "<i8").reshape(-1, 2).tolist()
 
-    out = np.zeros(BITMAP // 8, np.uint8)
-    for r in ids.select("doc_id").repartition(8, "doc_id").mapInArrow(mark, "bits binary").collect():  # 8 rows of half a megabyte
-        out |= np.frombuffer(r["bits"], np.uint8)
-    return np.unpackbits(out).astype(bool)
 
+def _keyed(docs: DataFrame, part_bytes: int = 32 << 20) -> tuple[DataFrame, int]:
+    """docs with row_hash, which tells rows of one id apart (0 where no id repeats), and a number of parts such that one part gets the rows of some 32 MB of text."""
+    sizes = docs.groupBy("doc_id").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).alias("s")).where("doc_id is not null")
+    most, total = sizes.agg(F.max("n"), F.sum("s")).first()
+    parts = max(64, 4 * partitions(docs.sparkSession), (total or 0) // part_bytes)
+    return docs.withColumn("row_hash", F.xxhash64("text") if (most or 0) > 1 else F.lit(0).cast("long")), parts
 
-def _slot(ids: np.ndarray) -> np.ndarray:
-    return (mix(ids.astype(np.int64).view(np.uint64)) & np.uint64(BITMAP - 1)).astype(np.int64)
 
-
-def covered_spans(docs: DataFrame, length: int = 50) -> DataFrame:
-    """doc_id, blobs: the intervals of bytes covered by a string of `length` bytes that also starts in a document with a smaller id."""
-    spark = docs.sparkSession
-    parts = max(64, 4 * partitions(spark))
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text is not null")
+def covered_spans(docs: DataFrame, parts: int, length: int = 50) -> DataFrame:
+    """doc_id, row_hash, blobs: the intervals of bytes covered by a string of `length` bytes that also starts in a document with a smaller id. docs (doc_id, row_hash, text)."""
+    docs = docs.where("text is not null and doc_id is not null")
     first = docs.mapInArrow(survey(parts, length), ROWS).repartition(parts, "part").sortWithinPartitions("part")
     first = materialize(first.mapInArrow(settle(parts, length, False), ROWS), "round1")
     opened = first.where(F.col("kind") == OPEN)
-    bits = spark.sparkContext.broadcast(_bitmap(opened))
-
-    def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in slices(batches):
-            ids = np.array([NONE if i is None else i for i in b.column("doc_id").to_pylist()], np.int64)
-            keep = bits.value[_slot(ids)]
-            if keep.any():
-                yield b.filter(pa.array(keep))
-
-    few = docs.mapInArrow(prune, docs.schema)
-    todo = few.join(opened.groupBy("doc_id").agg(F.collect_list("blob").alias("blobs")), "doc_id").select("doc_id", "text", "blobs")
+    inside = maybe_in(opened.select("doc_id").distinct(), "doc_id")
+    todo = docs.where(inside("doc_id")).join(opened.groupBy("doc_id", "row_hash").agg(F.collect_list("blob").alias("blobs")), ["doc_id", "row_hash"])
+    todo = todo.dropDuplicates(["doc_id", "row_hash"]).select("doc_id", "row_hash", "text", "blobs")
     second = todo.mapInArrow(windows(parts, length), ROWS).repartition(parts, "part").sortWithinPartitions("part").mapInArrow(settle(parts, length, True), ROWS)
-    spans = first.where(F.col("kind") == COVERED).unionByName(second).where(F.col("doc_id") != NONE)
-    return spans.groupBy("doc_id").agg(F.collect_list("blob").alias("blobs"))
+    spans = first.where(F.col("kind") == COVERED).unionByName(second)
+    return spans.groupBy("doc_id", "row_hash").agg(F.collect_list("blob").alias("blobs"))
 
 
-def _kept(raw: bytes, doc: int, blobs: list[bytes] | None) -> tuple[bytes, list[tuple[int, int]]]:
+def _kept(raw: bytes, blobs: list[bytes] | None) -> tuple[bytes, list[list[int]]]:
     if not blobs:
         return raw, []
-    spans = [tuple(x) for x in np.frombuffer(merged(*_spans(doc, blobs))[0][1], "<i8").reshape(-1, 2).tolist()]
+    spans = _spans(blobs)
     out, at = [], 0
     for a, z in spans:
         out.append(raw[at:a])
@@ -355,32 +339,34 @@ def _kept(raw: bytes, doc: int, blobs: list[bytes] | None) -> tuple[bytes, list[
 def digests(docs: DataFrame, length: int = 50) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for every document."""
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    docs, parts = _keyed(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             rows = []
             for doc, text, blobs in zip(*[b.column(c).to_pylist() for c in ("doc_id", "text", "blobs")], strict=True):
                 raw = (text or "").encode("utf-8", "surrogatepass")
-                kept, spans = _kept(raw, doc, blobs)
+                kept, spans = _kept(raw, blobs)
                 rows.append((doc, len(raw), len(raw) - len(kept), len(spans), hashlib.sha256(kept).hexdigest()))
             cols = zip(*rows, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.int64()] * 4 + [pa.string()], strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return docs.join(covered_spans(docs, length), "doc_id", "left").select("doc_id", "text", "blobs").mapInArrow(run, schema)
+    return docs.join(covered_spans(docs, parts, length), ["doc_id", "row_hash"], "left").select("doc_id", "text", "blobs").mapInArrow(run, schema)
 
 
 def remove_repeats(docs: DataFrame, length: int = 50) -> DataFrame:
-    """The documents with their repeated bytes taken out; characters that lose part of their bytes go with them. Other columns stay as they are."""
-    spans = covered_spans(docs, length).withColumnRenamed("doc_id", "__doc").withColumnRenamed("blobs", "__blobs")
-    joined, schema, columns = docs.join(spans, docs["doc_id"].cast("long") == spans["__doc"], "left").drop("__doc"), docs.schema, docs.columns
+    """The documents with their repeated bytes taken out; characters that lose part of their bytes go with them. Other columns, whatever their names, stay as they are."""
+    schema, columns = docs.schema, docs.columns
+    keyed, parts = _keyed(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.struct(*[c for c in columns if c != "text"]).alias("others")))
+    joined = keyed.join(covered_spans(keyed.select("doc_id", "row_hash", "text"), parts, length), ["doc_id", "row_hash"], "left").select("text", "blobs", "others")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             text = []
-            for doc, t, blobs in zip(*[b.column(c).to_pylist() for c in ("doc_id", "text", "__blobs")], strict=True):
-                text.append(_kept(t.encode("utf-8", "surrogatepass"), doc, blobs)[0].decode("utf-8", "ignore") if t is not None and blobs else t)
-            yield pa.RecordBatch.from_arrays([pa.array(text, b.column(c).type) if c == "text" else b.column(c) for c in columns], columns)
+            for t, blobs in zip(*[b.column(c).to_pylist() for c in ("text", "blobs")], strict=True):
+                text.append(_kept(t.encode("utf-8", "surrogatepass"), blobs)[0].decode("utf-8", "ignore") if t is not None and blobs else t)
+            others = iter(b.column("others").flatten())
+            yield pa.RecordBatch.from_arrays([pa.array(text, b.column("text").type) if c == "text" else next(others) for c in columns], columns)
 
     return joined.mapInArrow(run, schema)
 
