@@ -31,7 +31,7 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from traceflow.llm.common import Memo, documents, slices, sole
+from traceflow.llm.common import documents, lean, Memo, slices, sole
 
 PAIR_ROOM = 32 << 20
 END = "\n"  # is no byte symbol
@@ -436,7 +436,7 @@ def encode_documents(docs: DataFrame, path: str | None = None) -> DataFrame:
             ids = [enc.encode(t) for t in b.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, ids array<int>")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), "doc_id long, ids array<int>")
 
 
 def decode_documents(encoded: DataFrame, path: str | None = None, bytes: bool = False) -> DataFrame:  # noqa: A002
@@ -449,7 +449,7 @@ def decode_documents(encoded: DataFrame, path: str | None = None, bytes: bool =
             out = [decode(table, x or (), bytes) for x in b.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(out, pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(lean(run), "doc_id long, text string")
 
 
 def round_trip_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -463,7 +463,7 @@ def round_trip_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
             n, ids, out = zip(*digester.digest(b.column("text")), strict=True)
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array(ids), pa.array(out)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(lean(run), schema)
 
 
 def op7_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -73,14 +73,40 @@ def sole(key: Any, make: Callable[[], Any]) -> Any:
     return _held[key]
 
 
+def _libc() -> ctypes.CDLL | None:
+    try:
+        return ctypes.CDLL("libc.so.6")
+    except OSError:
+        return None  # another C library
+
+
 def release() -> None:
     """Give free memory back to the system."""
     gc.collect()
-    pa.default_memory_pool().release_unused()
-    try:
-        ctypes.CDLL("libc.so.6").malloc_trim(0)
-    except (OSError, AttributeError):
-        pass  # another C library
+    if (c := _libc()) is not None:
+        c.malloc_trim(0)
+
+
+_lean: list[bool] = []
+
+
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same function for mapInArrow, in a worker that keeps little memory between batches and tasks: large blocks, those of Arrow too, come from the system one by one and go
+    back when they are freed."""
+
+    def leaner(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if not _lean:
+            _lean.append(True)
+            pa.set_memory_pool(pa.system_memory_pool())
+            if (c := _libc()) is not None:
+                c.mallopt(-3, 256 << 10)  # blocks from 256 KB on are mapped
+                c.mallopt(-1, 1 << 20)  # a free end of the heap is given back
+                c.mallopt(-8, 2)  # two heaps for all threads
+        yield from run(batches)
+        if (c := _libc()) is not None:
+            c.malloc_trim(0)
+
+    return leaner
 
 
 class Memo(dict):

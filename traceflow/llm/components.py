@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import materialize
+from traceflow.llm.common import lean, materialize
 
 
 def local_forest(edges: Iterable[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -41,7 +41,7 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """node, component (the smallest node reached) for every node of edges (a, b). Alternates two steps until nothing moves: each node's larger
     neighbours are tied to the smallest neighbour, then each node's smaller neighbours are; both keep components and flatten them to stars."""
-    now = materialize(edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).mapInArrow(_contract, "a long, b long").distinct(), "edges")
+    now = materialize(edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).mapInArrow(lean(_contract), "a long, b long").distinct(), "edges")
     for _ in range(most_rounds):
         both = now.select("a", "b").union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))

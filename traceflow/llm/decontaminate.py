@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import documents, slices, sole
+from traceflow.llm.common import documents, lean, slices, sole
 
 
 def normal(text: str | None) -> str:
@@ -159,7 +159,7 @@ def find_items(docs: DataFrame, benchmark: DataFrame, percent: int = 5, block_by
                 apart = [a + [d for _, d in h] for a, h in zip(b.column("distances").to_pylist(), hits, strict=True)]
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text"), pa.array(ids, pa.list_(pa.int64())), pa.array(apart, pa.list_(pa.int32()))], ["doc_id", "text", "item_ids", "distances"])
 
-        rows = rows.mapInArrow(run, schema)
+        rows = rows.mapInArrow(lean(run), schema)
     return rows.select("doc_id", "item_ids", "distances")
 
 
@@ -177,5 +177,5 @@ def filter_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
             for b in _together(batches, n):
                 yield b.filter(pa.array([not h for h in find(b.column("text").to_pylist())]))
 
-        docs = docs.mapInArrow(run, schema)
+        docs = docs.mapInArrow(lean(run), schema)
     return docs

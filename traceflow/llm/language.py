@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, held_out_col, slices, sole
+from traceflow.llm.common import documents, held_out_col, lean, slices, sole
 
 #: Runs of letters: \w less digits, the underscore, and numbers like a superscript two or a circled one.
 WORDS = re.compile(r"[^\W\d_" + "".join(c for c in map(chr, range(sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and unicodedata.category(c) != "Nd") + "]+")
@@ -148,7 +148,7 @@ def identify(docs: DataFrame, trees: dict[str, ByteTree]) -> DataFrame:
             lang, score = zip(*[scorer.score(t) for t in b.column("text").to_pylist()], strict=True)
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(lang, pa.string()), pa.array(score, pa.float64())], ["doc_id", "lang_pred", "score"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import documents, slices
+from traceflow.llm.common import documents, lean, slices
 
 WORD = re.compile(r"[a-z0-9]+(?:[.'-][a-z0-9]+)*")
 
@@ -213,7 +213,7 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, percent: int
                 [b.column("doc_id").cast(pa.int64()), pa.array([[n for n, _ in h] for h in hits], pa.list_(pa.string())), pa.array([[c for _, c in h] for h in hits], pa.list_(pa.float64()))], ["doc_id", "licenses", "coverages"]
             )
 
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(lean(run), schema)
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

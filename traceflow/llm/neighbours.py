@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import materialize
+from traceflow.llm.common import lean, materialize
 
 
 class Graph:
@@ -180,7 +180,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
 
     total = sum(sizes.values())
     dealt = nodes.withColumn("shard", shard).repartition(total, "dim", "shard").sortWithinPartitions("dim", "shard")
-    graphs = materialize(dealt.mapInArrow(make, "dim int, shard int, n int, vectors binary, levels int, neighbours binary, ids array<array<long>>"), "graphs")
+    graphs = materialize(dealt.mapInArrow(lean(make), "dim int, shard int, n int, vectors binary, levels int, neighbours binary, ids array<array<long>>"), "graphs")
 
     asked = usable(queries).select(F.col("vec_id").alias("query_id"), clean.alias("embedding")).withColumn("dim", F.size("embedding"))
     blocks = max(1, -(-asked.count() // block))
@@ -208,7 +208,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], ["query_id", "vec_id", "score"])
 
     joined = sent.join(graphs, ["dim", "shard"]).repartition(max(1, min(blocks * total, 4096)), "dim", "shard", "block")
-    found = joined.mapInArrow(answer, "query_id long, vec_id long, score double")
+    found = joined.mapInArrow(lean(answer), "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
 

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, materialize, maybe_in, mix, partitions, slices, sole
+from traceflow.llm.common import documents, lean, materialize, maybe_in, mix, partitions, slices, sole
 from traceflow.llm.components import connected_components, local_forest
 
 SKETCH = 1 << 18
@@ -85,7 +85,7 @@ def word_weights(docs: DataFrame) -> np.ndarray:
             yield pa.RecordBatch.from_arrays([pa.array([*sums], pa.int32()), pa.array([v.tobytes() for v in sums.values()], pa.binary())], ["k", "cells"])
 
     schema = "k int, cells binary"
-    summed = docs.select("text").mapInArrow(count, schema).repartition(parts, "k").mapInArrow(add, schema)
+    summed = docs.select("text").mapInArrow(lean(count), schema).repartition(parts, "k").mapInArrow(lean(add), schema)
     total = np.zeros((parts, SKETCH // parts), np.int64)
     for r in summed.collect():  # 16 rows: the sketch
         total[r["k"]] += np.frombuffer(r["cells"], np.int64)
@@ -123,7 +123,7 @@ def prefixes(docs: DataFrame, n: int, percent: int) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(firsts)))
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists, pa.array(cells, pa.binary()), pa.array(sketches, pa.binary())], ["doc_id", "n_shingles", "digest", "prefix", "cells", "sketch"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(lean(run), schema)
 
 
 def heat(classes: DataFrame, most: int, share: int = 64) -> DataFrame:
@@ -192,7 +192,7 @@ def candidate_components(groups: DataFrame, classes: DataFrame, percent: int, mo
                 yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(y, pa.int64())], ["a", "b"])
 
     inside = classes.where("gid <> rep").select(F.col("gid").alias("a"), F.col("rep").alias("b"))
-    return connected_components(spread.mapInArrow(run, "a long, b long").union(inside))
+    return connected_components(spread.mapInArrow(lean(run), "a long, b long").union(inside))
 
 
 def refined(members: DataFrame, percent: int, block: int = 600, block_cells: int = 2_000_000) -> DataFrame:
@@ -236,7 +236,7 @@ def refined(members: DataFrame, percent: int, block: int = 600, block_cells: int
             yield done()
 
     keys = ("component", "x", "y")
-    edges = met.repartition(partitions(members.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
+    edges = met.repartition(partitions(members.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(lean(run), "a long, b long")
     finer = connected_components(edges).withColumnRenamed("node", "rep")
     return members.select("rep", "copies", "n_shingles").join(finer, "rep")
 
@@ -265,7 +265,7 @@ def differences(members: DataFrame, docs: DataFrame, n: int, rows_a_cut: int = 2
                 yield pa.RecordBatch.from_arrays(cols, ["component", "rep", "copies", "size", "delta"])
 
     dealt = texts.repartition(partitions(docs.sparkSession), "component", "cut").sortWithinPartitions("component", "cut", "member", "rep")
-    return dealt.mapInArrow(run, "component long, rep long, copies long, size long, delta binary")
+    return dealt.mapInArrow(lean(run), "component long, rep long, copies long, size long, delta binary")
 
 
 def _verify(keys: tuple[int, int], ids: np.ndarray, copies: np.ndarray, side: np.ndarray, sizes: np.ndarray, deltas: list[np.ndarray], percent: int) -> tuple[list[tuple[int, int]], np.ndarray]:
@@ -327,7 +327,7 @@ def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: i
             yield done()
 
     keys = ("component", "x", "y")
-    return met.repartition(partitions(docs.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(verify, "kind int, a long, b long")
+    return met.repartition(partitions(docs.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(lean(verify), "kind int, a long, b long")
 
 
 def _repeats(docs: DataFrame) -> bool:

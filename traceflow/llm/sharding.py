@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, materialize, partitions
+from traceflow.llm.common import documents, lean, materialize, partitions
 
 BUCKET = 16_384
 
@@ -87,7 +87,7 @@ def _level(items: DataFrame, buckets: int, shards: int) -> DataFrame:
 
     dealt = items.withColumn("bucket", F.pmod(F.xxhash64("item"), F.lit(buckets)).cast("int"))
     spread = dealt.repartition(max(1, min(buckets, 8 * partitions(items.sparkSession))), "bucket").sortWithinPartitions("bucket")
-    return spread.select("bucket", "item", "sums").mapInArrow(run, schema)
+    return spread.select("bucket", "item", "sums").mapInArrow(lean(run), schema)
 
 
 def assign(groups: DataFrame, shards: int, bucket: int = BUCKET) -> DataFrame:

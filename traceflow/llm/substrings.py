@@ -25,10 +25,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import documents, materialize, maybe_in, mix, partitions, slices
+from traceflow.llm.common import documents, lean, materialize, maybe_in, mix, partitions, slices
 
 GRAM = 16
-PIECE, BATCH = 1 << 20, 4 << 20  # bytes named at once, and bytes whose rows are reduced before the shuffle
+PIECE, BATCH = 1 << 19, 4 << 20  # bytes named at once, and bytes whose rows are reduced before the shuffle
 C1, C2, C3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
@@ -209,7 +209,7 @@ def survey(parts: int, length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
         size = 0
-        for b in slices(batches):
+        for b in slices(batches, max_bytes=1 << 20):
             keys = list(zip(b.column("doc_id").to_pylist(), b.column("row_hash").to_pylist(), strict=True))
             for ids, raw, base in split_long(keys, b.column("text").to_pylist(), length):
                 which, lo, hi, p = anchored(raw, length)
@@ -314,13 +314,13 @@ def _keyed(docs: DataFrame, part_bytes: int = 32 << 20) -> tuple[DataFrame, int]
 def covered_spans(docs: DataFrame, parts: int, length: int = 50) -> DataFrame:
     """doc_id, row_hash, blobs: the intervals of bytes covered by a string of `length` bytes that also starts in a document with a smaller id. docs (doc_id, row_hash, text)."""
     docs = docs.where("text is not null and doc_id is not null")
-    first = docs.mapInArrow(survey(parts, length), ROWS).repartition(parts, "part").sortWithinPartitions("part")
-    first = materialize(first.mapInArrow(settle(parts, length, False), ROWS), "round1")
+    first = docs.mapInArrow(lean(survey(parts, length)), ROWS).repartition(parts, "part").sortWithinPartitions("part")
+    first = materialize(first.mapInArrow(lean(settle(parts, length, False)), ROWS), "round1")
     opened = first.where(F.col("kind") == OPEN)
     inside = maybe_in(opened.select("doc_id").distinct(), "doc_id")
     todo = docs.where(inside("doc_id")).join(opened.groupBy("doc_id", "row_hash").agg(F.collect_list("blob").alias("blobs")), ["doc_id", "row_hash"])
     todo = todo.dropDuplicates(["doc_id", "row_hash"]).select("doc_id", "row_hash", "text", "blobs")
-    second = todo.mapInArrow(windows(parts, length), ROWS).repartition(parts, "part").sortWithinPartitions("part").mapInArrow(settle(parts, length, True), ROWS)
+    second = todo.mapInArrow(lean(windows(parts, length)), ROWS).repartition(parts, "part").sortWithinPartitions("part").mapInArrow(lean(settle(parts, length, True)), ROWS)
     spans = first.where(F.col("kind") == COVERED).unionByName(second)
     return spans.groupBy("doc_id", "row_hash").agg(F.collect_list("blob").alias("blobs"))
 
@@ -351,7 +351,7 @@ def digests(docs: DataFrame, length: int = 50) -> DataFrame:
             cols = zip(*rows, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.int64()] * 4 + [pa.string()], strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return docs.join(covered_spans(docs, parts, length), ["doc_id", "row_hash"], "left").select("doc_id", "text", "blobs").mapInArrow(run, schema)
+    return docs.join(covered_spans(docs, parts, length), ["doc_id", "row_hash"], "left").select("doc_id", "text", "blobs").mapInArrow(lean(run), schema)
 
 
 def remove_repeats(docs: DataFrame, length: int = 50) -> DataFrame:
@@ -368,7 +368,7 @@ def remove_repeats(docs: DataFrame, length: int = 50) -> DataFrame:
             others = iter(b.column("others").flatten())
             yield pa.RecordBatch.from_arrays([pa.array(text, b.column("text").type) if c == "text" else next(others) for c in columns], columns)
 
-    return joined.mapInArrow(run, schema)
+    return joined.mapInArrow(lean(run), schema)
 
 
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

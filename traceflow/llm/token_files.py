@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from traceflow.llm.bpe import byte_alphabet, chunked, default_path, load_pieces
-from traceflow.llm.common import Memo, documents, materialize, partitions, slices, sole
+from traceflow.llm.common import documents, lean, materialize, Memo, partitions, slices, sole
 
 MAGIC = b"TFEF"
 SAMPLE = 64
@@ -197,7 +197,7 @@ def write_segments(docs: DataFrame, path: str | None = None, end_id: int = 2, se
 
     n = max(1, partitions(docs.sparkSession))
     order = docs.select("doc_id", "text").repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id", "text")
-    return materialize(order.mapInArrow(run, SEGMENTS), "tokens")
+    return materialize(order.mapInArrow(lean(run), SEGMENTS), "tokens")
 
 
 def segment_starts(segments: DataFrame) -> DataFrame:
@@ -229,7 +229,7 @@ def read_documents(segments: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
     joined = segments.join(F.broadcast(segment_starts(segments)) if segments.select("part").count() < 50_000 else segment_starts(segments), ["part", "seg"])
-    return joined.select("base", "segment").mapInArrow(run, schema)
+    return joined.select("base", "segment").mapInArrow(lean(run), schema)
 
 
 def op1_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import Memo, documents, held_out_col, slices, sole
+from traceflow.llm.common import documents, held_out_col, lean, Memo, slices, sole
 
 SENTENCE = re.compile(r"[.!?\n]+")
 WORDS = re.compile(r"[^\W\d_]+")
@@ -153,7 +153,7 @@ def score(docs: DataFrame, model: Model, located: bool = False) -> DataFrame:
                 names.append("sentences")
             yield pa.RecordBatch.from_arrays(cols, names)
 
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(lean(run), schema)
 
 
 def _trained(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Model:
@@ -178,4 +178,4 @@ def filter_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
             keep = [m.document(t) < 0.3 for t in b.column("text").to_pylist()]
             yield b.filter(pa.array(keep))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(lean(run), schema)
