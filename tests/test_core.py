@@ -1,5 +1,6 @@
 """Operators, rewrites and their legality on small streams."""
 
+import os
 import random
 
 import pytest
@@ -320,3 +321,144 @@ def test_relational(spark):
     assert sorted(map(tuple, relational.as_of(left, right, ["k"], "t", ["v"]).collect()), key=repr) == sorted([(1, 5, "b"), (1, 1, None), (2, 9, None)], key=repr)
     spans = spark.createDataFrame([(0, 3, "x"), (4, 12, "y")], "a long, z long, n string")
     assert sorted((r["t"], r["n"]) for r in relational.range_join(left, spans, "t", "a", "z", 4).collect()) == [(1, "x"), (5, "y"), (9, "y")]
+
+
+@pytest.fixture
+def small_blocks(monkeypatch):
+    """Blocks of a few records, so that every edge is crossed."""
+    from traceflow.operators import order
+
+    for name, size in (("SUM_BLOCK", 7), ("ROW_BLOCK", 5), ("EDGES", 2)):
+        monkeypatch.setattr(order, name, size)
+
+
+def hot_rows(n=150, seed=4):
+    """One key holds nine records of ten."""
+    import random
+
+    r = random.Random(seed)
+    return [(5 * i + r.randint(0, 4), i, "k" if r.random() < 0.9 else r.choice("ab"), r.choice([None, 1, 2, 3, 50]), r.randint(0, 9)) for i in range(n)]
+
+
+def substreams(rows, keyed):
+    out = {}
+    for x in rows:
+        out.setdefault(x[2] if keyed else None, []).append(x)
+    return out.items()
+
+
+@pytest.mark.parametrize("keyed", [False, True])
+@pytest.mark.parametrize("filtered", [False, True])
+def test_positional_operators_against_loops(spark, small_blocks, keyed, filtered):
+    rows = hot_rows()
+    df = spark.createDataFrame(rows, "__t long, __pos long, key string, v long, w long").repartition(3)
+    flow = lambda: Graph().source(df)
+    some = [x for x in rows if not filtered or x[4] > 3]
+
+    def ready():
+        f = flow().keep("w > 3") if filtered else flow()
+        return f.split("key") if keyed else f
+
+    def run(f):
+        return sorted(tuple(r) for r in f.to("out").graph.run()["out"].collect())
+
+    head = lambda k: (k,) if keyed else ()
+    want = sorted((*head(k), i // 6, len(s[i : i + 6]), sum(x[4] for x in s[i : i + 6])) for k, s in substreams(some, keyed) for i in range(0, len(s), 6))
+    got = run(ready().tumble(rows=6).fold(n=count(), s=total("w")))
+    assert sorted(tuple(r) for r in got) == sorted((w[0], w[1], *w[2:]) if keyed else w for w in want)
+    want = sorted((*head(k), s[i][1], sum(x[4] for x in s[i - 3 : i + 1])) for k, s in substreams(some, keyed) for i in range(3, len(s)))
+    for form in ("normal", "moving", "auto"):
+        assert run(ready().glide(rows=4, form=form).fold(p=Agg("max", "__pos"), s=total("w"))) == want
+    want = sorted((*head(k), x[1], sum(1 for y in s if x[0] - 20 < y[0] <= x[0])) for k, s in substreams(some, keyed) for x in s)
+    assert run(ready().glide(span=20).fold(p=Agg("max", "__pos"), n=count())) == want
+    wins, want = {}, []
+    for k, s in substreams(some, keyed):
+        at, n = 0, 0
+        for x in s:
+            n += 1
+            if x[4] == 9:
+                want.append((*head(k), at, n))
+                at, n = at + 1, 0
+        want += [(*head(k), at, n)] if n else []
+    assert run(ready().tumble(until="w = 9").fold(n=count())) == sorted(want)
+    hit = lambda s, i: s[i][3] is not None and any(y[3] == s[i][3] for y in s[max(0, i - 3) : i])
+    for how, sign in (("semi", True), ("anti", False)):
+        got = ready().pick("v", "key", p="__pos").lookback("v", 3, how=how).pick("p")
+        assert [r[-1] for r in sorted(run(got), key=lambda r: r[-1])] == sorted(s[i][1] for _, s in substreams(some, keyed) for i in range(len(s)) if hit(s, i) == sign)
+    want = sorted((s[i][1], y[1]) for _, s in substreams(some, keyed) for i in range(len(s)) for y in s[max(0, i - 3) : i] if s[i][3] is not None and y[3] == s[i][3])
+    emit = {"a": "now.p", "b": "then.p"}
+    for impl in ("hash", "loop"):
+        assert run(ready().pick("v", "key", p="__pos").lookback("v", 3, how="pairs", emit=emit, impl=impl)) == want
+    want = sorted((s[i][1], y[1]) for _, s in substreams(some, keyed) for i in range(len(s)) for y in s[max(0, i - 3) : i] if y[4] > 2 * s[i][4])
+    assert run(ready().pick("w", "key", p="__pos").lookback(None, 3, how="pairs", emit=emit, where="then.w > 2 * now.w")) == want
+
+
+def test_as_of_and_other_stream_against_loops(spark, small_blocks):
+    from traceflow.operators import lookback, relational
+
+    rows = hot_rows()
+    df = spark.createDataFrame(rows, "__t long, __pos long, key string, v long, w long").repartition(3)
+    left, right = df.where("w > 5"), df.where("w <= 5").select("key", "__t", F.col("__pos").alias("then"))
+    got = {r["__pos"]: r["then"] for r in relational.as_of(left.select("key", "__t", "__pos"), right, ["key"], "__t", ["then"], block=30).collect()}
+    for x in rows:
+        if x[4] > 5:
+            before = [y for y in rows if y[4] <= 5 and y[2] == x[2] and y[0] <= x[0]]
+            assert (got[x[1]] is None) == (not before)
+            if before:
+                assert max(y[0] for y in before) == dict((y[1], y[0]) for y in rows)[got[x[1]]]
+    hit = {r["__pos"] for r in lookback.semi_across(left, df.where("w <= 5"), "v", 4, block=9).collect()}
+    want = set()
+    for x in rows:
+        if x[4] > 5 and x[3] is not None:
+            last = [y for y in rows if y[4] <= 5 and y[1] < x[1]][-4:]
+            want |= {x[1]} if any(y[3] == x[3] for y in last) else set()
+    assert hit == want
+
+
+def test_minimize_is_exact():
+    from traceflow.plans.optimize import minimize
+
+    assert minimize(("v > 9007199254740993", "v > 9007199254740992")) == ("v > 9007199254740993",)
+
+
+def test_moving_form_on_doubles_keeps_nan_out(spark):
+    rows = [(i, i, float("nan") if i == 3 else 1.0) for i in range(20)]
+    f = Graph().source(spark.createDataFrame(rows, "__t long, __pos long, v double")).glide(rows=2, form="moving").fold(p=Agg("max", "__pos"), s=total("v"))
+    got = {r["p"]: r["s"] for r in f.to("out").graph.run()["out"].collect()}
+    assert [p for p, s in sorted(got.items()) if s != s] == [3, 4]
+
+
+def test_batch_is_typed_and_whole(spark):
+    rows = [(i, i, "ab"[i % 2], 2**60 + i) for i in range(10)]
+    f = Graph().source(spark.createDataFrame(rows, "__t long, __pos long, key string, v long"))
+    f.fold(most=Agg("max", "v"), first=Agg("first", "v")).to("all")
+    f.keep("v < 0").fold(n=count(), first=Agg("first", "v")).to("none")
+    f.split("key").tumble(span=4).fold(least=Agg("min", "v"), text=Agg("max", "key")).to("keys")
+    f.glide(rows=2).fold(d=Agg("diff", "v")).to("gaps")
+    b, alone = f.graph.batch(), f.graph.run()
+    for name in f.graph.results:
+        mine = b.where(F.col("result") == name).select(f"{name}.*")
+        assert sorted(map(tuple, mine.select(*alone[name].columns).collect())) == sorted(map(tuple, alone[name].collect()))
+        assert dict(mine.dtypes) == dict(alone[name].dtypes)
+
+
+def test_time_range_reaches_the_scan(spark):
+    if not os.path.isdir("/root/testdata/sf0.001"):
+        pytest.skip("no tables")
+    from traceflow import workloads
+
+    plan = workloads.QUERIES["time_range"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    pushed = plan.split("PushedFilters")[1].split("]")[0]
+    assert "GreaterThanOrEqual(ts" in pushed and "LessThanOrEqual(ts" in pushed
+
+
+def test_extensions(spark):
+    from traceflow.functions import aggregates
+
+    aggregates.register_function(spark, "twice_of", lambda s: s * 2, "bigint")
+    aggregates.register_aggregate("longest_rise", aggregates.stepwise(lambda: F.struct(F.lit(None).cast("long").alias("last"), F.lit(0).alias("run"), F.lit(0).alias("best")), lambda s, v: F.struct(v.alias("last"), F.when(v > s["last"], s["run"] + 1).otherwise(0).alias("run"), F.greatest(s["best"], F.when(v > s["last"], s["run"] + 1).otherwise(0)).alias("best")), lambda s: s["best"]))
+    rows = [(i, i, [5, 1, 2, 3, 9, 4, 5][i]) for i in range(7)]
+    f = Graph().source(spark.createDataFrame(rows, "__t long, __pos long, v long")).pick("v", d="twice_of(v)")
+    f.fold(rise=Agg("longest_rise", "v"), m=Agg("stable_mean", "d")).to("out")
+    r = f.graph.run()["out"].first()
+    assert r["rise"] == 3 and abs(r["m"] - 2 * 29 / 7) < 1e-12

@@ -86,9 +86,12 @@ class Flow:
             raise GraphError("assembly needs a fixed window")
         return self._next(node("assemble", self.node, part=part, sep=sep, incomplete=incomplete, facts=tuple(facts.items())), window=None, fields=(*self.keys, "packet", "n_parts", "complete", *facts))
 
-    def lookback(self, key: str, rows: int, how: str = "semi", emit: dict[str, str] | None = None, impl: str = "auto") -> Flow:
-        """The record against the last `rows` records of the same stream, by equality of one field: semi, anti, or pairs with the emitted fields (now.x, then.y)."""
-        return self._next(node("lookback", self.node, key=key, rows=rows, how=how, emit=tuple((emit or {}).items()), impl=impl), fields=tuple(emit) if emit else self.fields)
+    def lookback(self, key: str | None, rows: int, how: str = "semi", emit: dict[str, str] | None = None, impl: str = "auto", where: str | None = None) -> Flow:
+        """The record against the last `rows` records of the same stream (of the same substream, where it is split), by equality of one field: semi, anti, or pairs with the emitted
+        fields (now.x, then.y). Pairs may instead be kept by any condition `where` over now and then."""
+        if (key is None) == (where is None) or (where is not None and how != "pairs"):
+            raise GraphError("a look-back needs a key, or pairs and a condition")
+        return self._next(node("lookback", self.node, key=key, rows=rows, how=how, emit=tuple((emit or {}).items()), impl=impl, where=where), fields=tuple(emit) if emit else self.fields)
 
     def as_child(self, record_type) -> Flow:
         """Records of the child type, with its fields."""
@@ -109,16 +112,17 @@ class Graph:
     """One source, any number of named results."""
 
     def __init__(self):
-        self.sources: dict[str, tuple[DataFrame, str]] = {}
+        self.sources: dict[str, tuple[DataFrame, str, bool]] = {}
         self.results: dict[str, Flow] = {}
         self.pipes: dict[str, Flow] = {}
         self.warnings: list[str] = []
         self.sort = "__t"
 
-    def source(self, df: DataFrame, name: str = "source", sort: str = "__t") -> Flow:
+    def source(self, df: DataFrame, name: str = "source", sort: str = "__t", dense: bool = True) -> Flow:
+        """dense: __pos counts the records from 0 without gaps; otherwise it only orders them, and operators that count records rank them first."""
         if self.sources:
             raise GraphError("a query has exactly one source")
-        self.sources[name] = (df, sort)
+        self.sources[name] = (df, sort, dense)
         self.sort = sort
         return Flow(self, node("source", name=name))
 
@@ -135,10 +139,18 @@ class Graph:
     def retarget(self, df: DataFrame) -> Graph:
         """The same query over another source that has the fields it uses."""
         g = self.without()
-        (name, (_, sort)), *_ = self.sources.items()
-        g.sources = {name: (df, sort)}
+        (name, (_, sort, dense)), *_ = self.sources.items()
+        missing = {c for c in next(iter(self.sources.values()))[0].columns if c in self._named()} - set(df.columns)
+        if missing:
+            raise GraphError(f"the new source lacks {sorted(missing)}")
+        g.sources = {name: (df, sort, dense)}
         return g
 
+    def _named(self) -> set[str]:
+        """Words that the operators' expressions use."""
+        seen: set[Node] = set()
+        return {w for v in self.results.values() for n in walk(v.node, seen) for w in re.findall(r"\w+", str(n.args))}
+
     def check(self) -> None:
         if not self.results:
             raise GraphError("a query needs a result")
@@ -152,13 +164,20 @@ class Graph:
             tops = {k: rules.rewrite(n)[0] for k, n in tops.items()}
         return lower.lower(tops, self.sources)
 
-    def shared(self) -> DataFrame:
-        """All results of one pass: those that fold a common input become branches of one scan and one aggregate."""
+    def batch(self) -> DataFrame:
+        """All results in one typed table: result, and a struct column for each; those that fold a common input become branches of one scan and one aggregate."""
         from traceflow.plans import optimize as rules, shared
 
         self.check()
         return shared.fuse({k: rules.rewrite(v.node)[0] for k, v in self.results.items()}, self.sources)
 
+    def shared(self) -> DataFrame:
+        """The same for folds over one common input, with keys as JSON and measures as a map."""
+        from traceflow.plans import optimize as rules, shared
+
+        self.check()
+        return shared.as_maps({k: rules.rewrite(v.node)[0] for k, v in self.results.items()}, self.sources)
+
     def explain(self) -> str:
         from traceflow.plans import ir, optimize as rules
 

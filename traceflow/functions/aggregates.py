@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import Column
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -31,6 +31,30 @@ def _var(n: Column, s: Column, ss: Column) -> Column:
     return F.when(n > 1, (ss - s * s / n) / (n - 1))
 
 
+def _clock() -> Column:
+    return F.when(F.col("__t").isNotNull(), F.struct("__t", "__pos"))
+
+
+def stepwise(init: Callable[[], Column], step: Callable[[Column, Column], Column], finish: Callable[[Column], Column] | None = None) -> AggSpec:
+    """An aggregate of an extension's author: a state, a step from (state, value) in the order of the stream, and what the final state gives. NULL values are passed over. The window's
+    values are gathered for it, so it is for windows of bounded size."""
+
+    def whole(v: Column) -> Column:
+        gathered = F.filter(F.collect_list(F.struct(F.col("__t").alias("t"), F.col("__pos").alias("p"), v.alias("v"))), lambda x: x["v"].isNotNull())
+        return F.aggregate(F.array_sort(gathered), init(), lambda s, x: step(s, x["v"]), finish or (lambda s: s))
+
+    return AggSpec(whole, None, 64)
+
+
+def stable_mean() -> AggSpec:
+    """Mean by small corrections, which neither overflows nor loses small values beside a large total."""
+    return stepwise(
+        lambda: F.struct(F.lit(0).cast("long").alias("n"), F.lit(0.0).alias("m")),
+        lambda s, v: F.struct((s["n"] + 1).alias("n"), (s["m"] + (v.cast("double") - s["m"]) / (s["n"] + 1)).alias("m")),
+        lambda s: F.when(s["n"] > 0, s["m"]),
+    )
+
+
 SPECS: dict[str, AggSpec] = {
     "count": AggSpec(F.count, ((lambda v: v.isNotNull().cast("long"),), lambda n: n)),
     "sum": AggSpec(F.sum, ((lambda v: F.coalesce(v, F.lit(0)),), lambda s: s)),
@@ -41,9 +65,10 @@ SPECS: dict[str, AggSpec] = {
     "variance": AggSpec(F.var_samp, None, 24),
     "distinct": AggSpec(F.count_distinct),
     "approx_distinct": AggSpec(F.approx_count_distinct),
-    "first": AggSpec(lambda v: F.min_by(v, F.struct("__t", "__pos"))),
-    "last": AggSpec(lambda v: F.max_by(v, F.struct("__t", "__pos"))),
-    "diff": AggSpec(lambda v: F.max_by(v, F.struct("__t", "__pos")) - F.min_by(v, F.struct("__t", "__pos"))),
+    "first": AggSpec(lambda v: F.min_by(v, _clock())),
+    "last": AggSpec(lambda v: F.max_by(v, _clock())),
+    "diff": AggSpec(lambda v: F.max_by(v, _clock()) - F.min_by(v, _clock())),
+    "stable_mean": stable_mean(),
     "median": AggSpec(lambda v: F.percentile_approx(v, 0.5)),
 }
 
@@ -52,6 +77,11 @@ def register_aggregate(name: str, spec: AggSpec) -> None:
     SPECS[name] = spec
 
 
+def register_function(spark: SparkSession, name: str, function: Callable, returns: str) -> None:
+    """A user's function over batches of values (pandas series), for use in any expression of a query."""
+    spark.udf.register(name, F.pandas_udf(function, returns))
+
+
 def count() -> Agg:
     return Agg("count")
 

@@ -15,7 +15,7 @@ WIDTH = 64
 
 def estimate(graph: Graph, budget_bytes: int = 1 << 30, fraction: float = 1.0) -> DataFrame:
     """operator, detail, state_rows, state_bytes, verdict. Splits: distinct keys times the state of what follows; windows: their rows; counted on a sample of the source."""
-    ((df, sort),) = graph.sources.values()
+    ((df, sort, _),) = graph.sources.values()
     sample = df if fraction >= 1 else df.sample(fraction, seed=7)
     rows, seen = [], set()
     for flow in graph.results.values():

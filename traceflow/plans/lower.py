@@ -10,8 +10,10 @@ from pyspark.sql.window import Window
 
 from traceflow.functions.aggregates import SPECS, value, whole
 from traceflow.operators import lookback
-from traceflow.operators.order import prefix_sum, with_halo_rows, with_halo_span, with_rank
+from traceflow.operators.index import raw_range
+from traceflow.operators.order import prefix_sum, tie_breakers, with_halo_rows, with_halo_span, with_keyed_rank, with_rank
 from traceflow.plans.ir import Node
+from traceflow.plans.optimize import COMPARE
 
 CLOCK = ("__t", "__pos")
 
@@ -22,11 +24,14 @@ class State:
     keys: tuple[str, ...] = ()
     window: Node | None = None
     ok: bool = False  # a column __ok says which records of a kept window qualify
+    clocks: frozenset[str] = frozenset({"__t"})  # fields that are the time of the record
     gaps: bool = False  # positions may have gaps or repeat: a filter, fold or interleave stands below
 
 
 def ranked(s: State) -> tuple[DataFrame, str]:
-    """The stream with a column that counts its records from 0: the position, or a rank where positions have gaps."""
+    """The stream with a column that counts its records from 0, for each substream where it is split: the position, or a rank where positions have gaps."""
+    if s.keys:
+        return with_keyed_rank(s.df, s.keys), "__rank"
     return (with_rank(s.df), "__rank") if s.gaps else (s.df, "__pos")
 
 
@@ -43,7 +48,8 @@ def state(n: Node, sources: dict, memo: dict[Node, State]) -> State:
     if n not in memo:
         kids = [state(k, sources, memo) for k in n.kids]
         if n.kind == "source":
-            memo[n] = State(sources[n.arg("name")][0])
+            df, _, *dense = sources[n.arg("name")]
+            memo[n] = State(df, gaps=dense == [False], clocks=frozenset({"__t", "ts"} if {"__raw", "ts"} <= set(df.columns) else {"__t"}))
         elif n.kind == "interleave":
             memo[n] = _interleave(n, kids, memo)
         else:
@@ -56,13 +62,25 @@ def _keep(n: Node, s: State) -> State:
     if s.window is not None and s.window.kind == "tumble" and s.window.arg("empty") == "keep":
         ok = F.coalesce(F.expr(passed), F.lit(False))
         return replace(s, df=s.df.withColumn("__ok", F.col("__ok") & ok if s.ok else ok), ok=True)
-    return replace(s, df=s.df.where(passed), gaps=True)
+    return replace(s, df=s.df.where(passed).where(_raw_times(n.arg("predicates"), s)), gaps=True)
+
+
+def _raw_times(predicates: tuple[str, ...], s: State) -> Column:
+    """Ranges of the clock among the predicates once more, as a condition on the raw time, which reaches the file scan."""
+    out = F.lit(True)
+    for p in predicates:
+        m = COMPARE.match(p)
+        if m and m[1] in s.clocks and m[3].lstrip("-").isdigit():
+            t = int(m[3])
+            out = out & raw_range(s.df, t if m[2] in (">", ">=", "=") else None, t if m[2] in ("<", "<=", "=") else None)
+    return out
 
 
 def _pick(n: Node, s: State) -> State:
     names = {name for name, _ in n.arg("outputs")}
     kept = [c for c in s.df.columns if (c.startswith("__") or c in s.keys) and c not in names]
-    return replace(s, df=s.df.select(*kept, *[F.expr(e).alias(name) for name, e in n.arg("outputs")]))
+    clocks = frozenset({"__t"} | {name for name, e in n.arg("outputs") if e in s.clocks})
+    return replace(s, df=s.df.select(*kept, *[F.expr(e).alias(name) for name, e in n.arg("outputs")]), clocks=clocks)
 
 
 def _child(n: Node, s: State) -> State:
@@ -127,19 +145,11 @@ def _tumble(n: Node, s: State) -> State:
         win = F.floor((F.col("__t") - n.arg("anchor")) / n.arg("span"))
         return replace(s, df=s.df.withColumn("__win", win), window=n, ok=False)
     if n.arg("rows") is not None:
-        if s.keys:
-            df, at = s.df, F.row_number().over(Window.partitionBy(*s.keys).orderBy(*CLOCK)) - 1
-        else:
-            df, pos = ranked(s)
-            at = F.col(pos)
-        return replace(s, df=df.withColumn("__win", F.floor(at / n.arg("rows"))).drop("__rank"), window=n, ok=False)
+        df, pos = ranked(s)
+        return replace(s, df=df.withColumn("__win", F.floor(F.col(pos) / n.arg("rows"))).drop("__rank"), window=n, ok=False)
     closes = F.coalesce(F.expr(n.arg("until")), F.lit(False)).cast("long")
-    if s.keys:
-        w = Window.partitionBy(*s.keys).orderBy(*CLOCK).rowsBetween(Window.unboundedPreceding, -1)
-        df = s.df.withColumn("__close", closes).withColumn("__win", F.coalesce(F.sum("__close").over(w), F.lit(0)))
-    else:
-        df = prefix_sum(s.df.withColumn("__close", closes), F.col("__close"), "__sum").withColumn("__win", F.col("__sum") - F.col("__close")).drop("__sum")
-    return replace(s, df=df, window=n, ok=False)
+    df = prefix_sum(s.df.withColumn("__close", closes), F.col("__close"), "__sum", tie=tie_breakers(s.df) if s.gaps else None, keys=s.keys)
+    return replace(s, df=df.withColumn("__win", F.col("__sum") - F.col("__close")).drop("__sum"), window=n, ok=False)
 
 
 def _glide(n: Node, s: State) -> State:
@@ -161,22 +171,27 @@ def _fold(n: Node, s: State) -> State:
     return State(df, s.keys, gaps=True)
 
 
+def exact(df: DataFrame, v: Column) -> bool:
+    """Whether differences of running totals of v are exact: integers and decimals; with floating point one NaN or infinity would stay in all later windows of the block, and
+    large totals would swallow small values. Other types take the normal form."""
+    kind = df.select(v.alias("v")).dtypes[0][1]
+    return kind in ("tinyint", "smallint", "int", "bigint") or kind.startswith("decimal")
+
+
 def _moving(s: State, aggs: tuple) -> DataFrame:
     n = s.window
     rows, span = n.arg("rows"), n.arg("span")
     if n.arg("since") is not None:
         starts = F.coalesce(F.expr(n.arg("since")), F.lit(False)).cast("long")
-        df = s.df.withColumn("__seg", F.sum(starts).over(Window.partitionBy(*s.keys).orderBy(*CLOCK))) if s.keys else prefix_sum(s.df, starts, "__seg")
+        df = prefix_sum(s.df, starts, "__seg", tie=tie_breakers(s.df) if s.gaps else None, keys=s.keys)
         w = Window.partitionBy(*s.keys, "__seg").orderBy(*CLOCK).rowsBetween(Window.unboundedPreceding, 0)
         return df.select(*s.keys, *CLOCK, *[whole(a).over(w).alias(name) for name, a in aggs])
-    clock = CLOCK
-    if s.keys:
-        df, part, home = s.df, list(s.keys), None
-    elif rows is not None:
+    clock, part = CLOCK, [*s.keys, "__block"]
+    if rows is not None:
         df, pos = ranked(s)
-        df, part, home, clock = with_halo_rows(df, rows, pos=pos), ["__block"], "__home", (pos,) if s.gaps else CLOCK
+        df, clock = with_halo_rows(df, rows, pos=pos), (pos,) if pos == "__rank" else CLOCK
     else:
-        df, part, home = with_halo_span(s.df, span), ["__block"], "__home"
+        df = with_halo_span(s.df, span)
     ordered = Window.partitionBy(*part).orderBy(*clock)
     frame = ordered.rowsBetween(-(rows - 1), 0) if rows is not None else Window.partitionBy(*part).orderBy("__t").rangeBetween(-(span - 1), 0)
     running = ordered.rowsBetween(Window.unboundedPreceding, 0) if rows is not None else Window.partitionBy(*part).orderBy("__t").rangeBetween(Window.unboundedPreceding, 0)
@@ -185,16 +200,14 @@ def _moving(s: State, aggs: tuple) -> DataFrame:
         v, spec = value(a), SPECS[a.fn]
         if a.fn == "diff" and rows is not None:
             c = v - F.lag(v, rows - 1).over(ordered)
-        elif n.arg("form") == "moving" and spec.invertible and rows is not None:
+        elif n.arg("form") in ("moving", "auto") and spec.invertible and rows is not None and exact(df, v):
             parts, finish = spec.invertible
             c = finish(*[F.sum(p(v)).over(running) - F.coalesce(F.sum(p(v)).over(ordered.rowsBetween(Window.unboundedPreceding, -rows)), F.lit(0)) for p in parts])
         else:
             c = spec.whole(v).over(frame)
         out.append(c.alias(name))
     full = F.count(F.lit(1)).over(ordered.rowsBetween(-(rows - 1), 0)).alias("__full") if rows is not None else F.lit(None).alias("__full")
-    df = df.select(*s.keys, *CLOCK, *([home] if home else []), full, *out)
-    if home:
-        df = df.where(home)
+    df = df.select(*s.keys, *CLOCK, "__home", full, *out).where("__home")
     if rows is not None and n.arg("warmup") == "skip":
         df = df.where(F.col("__full") == rows)
     return df.drop("__full", "__home")
@@ -218,11 +231,12 @@ def _lookback(n: Node, s: State) -> State:
     key, rows, how, emit = n.arg("key"), n.arg("rows"), n.arg("how"), dict(n.arg("emit"))
     df, pos = ranked(s)
     if how in ("semi", "anti"):
-        return replace(s, df=getattr(lookback, how)(df, key, rows, pos).drop("__rank"), gaps=True)
-    impl = n.arg("impl") if n.arg("impl") != "auto" else lookback.choose(rows, True)
+        return replace(s, df=getattr(lookback, how)(df, key, rows, pos, s.keys).drop("__rank"), gaps=True)
+    test = n.arg("where")
+    impl = "loop" if test else n.arg("impl") if n.arg("impl") != "auto" else lookback.choose(rows, True)
     if impl == "hash":
-        return replace(s, df=lookback.pairs_hash(df, key, rows, emit, pos=pos), gaps=True)
-    return replace(s, df=lookback.pairs_loop(df, lambda now, then: now[key] == then[key], rows, emit, pos=pos), gaps=True)
+        return replace(s, df=lookback.pairs_hash(df, key, rows, emit, pos=pos, keys=s.keys), gaps=True)
+    return replace(s, df=lookback.pairs_loop(df, test or f"now.{key} = then.{key}", rows, emit, pos=pos, keys=s.keys), gaps=True)
 
 
 LOWERINGS = {"keep": _keep, "pick": _pick, "child": _child, "split": _split, "unsplit": _unsplit, "tumble": _tumble, "glide": _glide, "fold": _fold, "assemble": _assemble, "lookback": _lookback}

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from traceflow.functions.types import BitField, RecordType
+from traceflow.operators.order import prefix_sum
 
 FRAME = RecordType("frame", (("hdr", "int"), ("control", "string"), ("nlpid", "string")), derived=(BitField("mtype", "hdr", 4, 4),))
 ROUTED = RecordType("routed", (), parent=FRAME, when="mtype = 3 AND control = 'R' AND nlpid = 'F'", computed=(("ip_len", "len"),))
@@ -24,7 +24,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def cell(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events")
     return e.select(
-        micros_of("ts").alias("__t"), F.col("event_id").alias("__pos"), micros_of("ts").alias("ts"), F.col("user_id").alias("vci"), F.col("event_type").alias("vpi"), F.col("value").alias("len"), F.get_json_object("props", "$.k").cast("int").alias("k")
+        micros_of("ts").alias("__t"), F.col("event_id").alias("__pos"), micros_of("ts").alias("ts"), F.col("user_id").alias("vci"), F.col("event_type").alias("vpi"), F.col("value").alias("len"), F.get_json_object("props", "$.k").cast("int").alias("k"), F.col("ts").alias("__raw")
     )
 
 
@@ -33,7 +33,7 @@ def frame(spark: SparkSession, sf_dir: str) -> DataFrame:
     return FRAME.view(
         x.select(
             micros_of("l_shipdate").alias("__t"),
-            F.col("l_orderkey").alias("__pos"),
+            micros_of("l_shipdate").alias("__pos"),  # orders the records, does not count them
             (F.col("l_linenumber") * 16 + F.col("l_suppkey") % 16).cast("int").alias("hdr"),
             F.col("l_returnflag").alias("control"),
             F.col("l_linestatus").alias("nlpid"),
@@ -52,8 +52,8 @@ def fragment(spark: SparkSession, sf_dir: str, width: int = 48) -> DataFrame:
     """Texts cut into fragments of `width` bytes; the documents of a source follow each other on its circuit, and a circuit's clock ticks once a fragment."""
     d = table(spark, sf_dir, "documents").select("doc_id", "source", "lang", F.encode("text", "UTF-8").alias("raw"))
     d = d.withColumn("n", F.ceil(F.octet_length("raw") / width).cast("bigint"))
-    before = Window.partitionBy("source").orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1)
-    starts = d.select("doc_id", "source", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))  # ids and counts only; texts are not shuffled by source
+    summed = prefix_sum(d.select("doc_id", "source", "n"), F.col("n"), "s", pos="doc_id", keys=("source",))
+    starts = summed.select("doc_id", "source", (F.col("s") - F.col("n")).alias("base"))  # ids and counts only; texts are not shuffled by source
     cut = d.join(starts, ["doc_id", "source"]).where("n > 0").withColumn("i", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("n"))))
     c = F.col("base") + F.col("i")
     return cut.select(

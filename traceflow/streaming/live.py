@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -27,8 +27,8 @@ def tumble_fold(stream: DataFrame, span: str, aggs: dict[str, Agg], keys: tuple[
 
 
 def lookback_semi(stream: DataFrame, key: str, rows: int) -> DataFrame:
-    """Records whose key occurred in the last `rows` positions; state is the last position of each key. Keyed, so it scales with the keys."""
-    schema = f"{key} bigint, __pos bigint, __t bigint"
+    """Records, with all their fields, whose key occurred in the last `rows` positions; state is the last position of each key. Keyed, so it scales with the keys."""
+    schema, columns = stream.schema, stream.columns
 
     def run(k: tuple, pieces: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         (last,) = state.get if state.exists else (None,)
@@ -38,10 +38,10 @@ def lookback_semi(stream: DataFrame, key: str, rows: int) -> DataFrame:
                 before.iloc[0] = last
             hit = (part["__pos"] - before) <= rows
             last = int(part["__pos"].iloc[-1])
-            yield part.loc[hit, [key, "__pos", "__t"]]
+            yield part.loc[hit, columns]
         state.update((last,))
 
-    return stream.select(key, "__pos", "__t").groupBy(key).applyInPandasWithState(run, schema, "last bigint", "append", GroupStateTimeout.NoTimeout)
+    return stream.where(F.col(key).isNotNull()).groupBy(key).applyInPandasWithState(run, schema, "last bigint", "append", GroupStateTimeout.NoTimeout)
 
 
 def assemble(stream: DataFrame, key: str, part: str, last: str) -> DataFrame:
@@ -63,14 +63,19 @@ def assemble(stream: DataFrame, key: str, part: str, last: str) -> DataFrame:
     return stream.select(key, "__t", "__pos", part, last).groupBy(key).applyInPandasWithState(run, schema, "held binary, n bigint", "append", GroupStateTimeout.NoTimeout)
 
 
+def _root(spark: SparkSession) -> str:
+    import tempfile
+
+    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="traceflow-")
+    return root.rstrip("/")
+
+
 def replay(df: DataFrame, files: int, tag: str) -> DataFrame:
     """A recorded stream as a live one: written in time order to `files` files, read one file at a time."""
-    import tempfile
     import uuid
 
     spark = df.sparkSession
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="traceflow-")
-    path = f"{root.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    path = f"{_root(spark)}/{tag}-{uuid.uuid4().hex}"
     cuts = df.approxQuantile("__t", [k / files for k in range(1, files)], 0.01)
     for lo, hi in zip([None, *cuts], [*cuts, None], strict=True):  # one after the other: files are read by age
         part = df if lo is None else df.where(F.col("__t") >= lo)
@@ -80,13 +85,21 @@ def replay(df: DataFrame, files: int, tag: str) -> DataFrame:
 
 
 def collect(stream: DataFrame, mode: str) -> DataFrame:
-    """Run to the end of what is there; the result as a batch table."""
-    import tempfile
+    """Run to the end of what is there; the result is a Parquet table in the shared folder, never in the driver. Append mode adds files with each batch; in complete mode a batch
+    writes the whole result anew, and the last one is read."""
     import uuid
 
     spark = stream.sparkSession
-    name = "live_" + uuid.uuid4().hex
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="traceflow-")
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{root.rstrip('/')}/{name}").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    path = f"{_root(spark)}/live-{uuid.uuid4().hex}"
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True)
+    if mode == "append":
+        writer.format("parquet").option("path", f"{path}/rows").start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(f"{path}/rows")
+    done: list[int] = []
+
+    def put(df: DataFrame, batch: int) -> None:
+        df.write.mode("overwrite").parquet(f"{path}/rows-{batch}")
+        done.append(batch)
+
+    writer.foreachBatch(put).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{path}/rows-{done[-1]}") if done else spark.createDataFrame([], stream.schema)

@@ -43,7 +43,7 @@ def cells(spark: SparkSession, d: str) -> Flow:
 
 
 def frames(spark: SparkSession, d: str) -> Flow:
-    return Graph().source(tables.frame(spark, d))
+    return Graph().source(tables.frame(spark, d), dense=False)
 
 
 def r6(c: str) -> F.Column:
@@ -176,17 +176,15 @@ def assemble_documents(spark, d):
     return out.select("doc_id", F.md5("packet").alias("digest"), "n_parts")
 
 
-@query("nested_split", f"SELECT vci, vpi, count(*) AS n FROM {CELL} c WHERE vci < 100 GROUP BY vci, vpi")
+@query("nested_split", ORACLE_SQL["atm2"])
 def nested_split(spark, d):
-    return one(cells(spark, d).split("vci").keep("vci < 100").split("vpi").fold(n=count()))
-
-
-@query("nested_split_all", ORACLE_SQL["atm2"])
-def nested_split_all(spark, d):
     """Every circuit, split again by path; a projection stands between the splits."""
     return one(cells(spark, d).split("vci").pick("vpi", "len").split("vpi").fold(n=count()))
 
 
+query("nested_split_all", ORACLE_SQL["atm2"])(nested_split)
+
+
 @query("partial_unsplit", f"SELECT vpi, round(avg(n), 6) AS mean_n FROM (SELECT vci, vpi, count(*) AS n FROM {CELL} c GROUP BY vci, vpi) x GROUP BY vpi")
 def partial_unsplit(spark, d):
     return one(cells(spark, d).split("vci").split("vpi").fold(n=count()).unsplit("vci").fold(mean_n=mean("n"))).select("vpi", r6("mean_n"))
@@ -293,8 +291,8 @@ query("recent_pairs_loop", PAIRS)(_pairs("loop"))
 
 @query("recent_theta", f"SELECT a.pos AS now_pos, b.pos AS then_pos FROM {CELL} a JOIN {CELL} b ON b.pos < a.pos AND a.pos - b.pos <= 10 AND a.len > 20 * b.len")
 def recent_theta(spark, d):
-    df = tables.cell(spark, d).withColumn("pos", F.col("__pos"))
-    return lookback.pairs_loop(df, lambda now, then: now["len"] > 20 * then["len"], 10, {"now_pos": "now.pos", "then_pos": "then.pos"})
+    f = cells(spark, d).pick("len", pos="__pos")
+    return one(f.lookback(None, 10, how="pairs", emit={"now_pos": "now.pos", "then_pos": "then.pos"}, where="now.len > 20 * then.len"))
 
 
 @query(
@@ -319,6 +317,87 @@ def file_window_suppliers(spark, d):
     return lookback.from_list(tables.frame(spark, d), listed, "src").agg(F.count("*").alias("n"))
 
 
+CLICK = f"(SELECT *, row_number() OVER (ORDER BY pos) - 1 AS r FROM {CELL} c WHERE vpi = 'click')"
+
+
+@query("filtered_tumble_rows", f"SELECT r // 100 AS win, count(*) AS n, min(t) AS first_t FROM {CLICK} x GROUP BY 1")
+def filtered_tumble_rows(spark, d):
+    """Windows count the records of the stream at hand: here what the filter left."""
+    return one(cells(spark, d).keep("vpi = 'click'").tumble(rows=100).fold(n=count(), first_t=Agg("min", "ts"))).withColumnRenamed("__win", "win")
+
+
+@query("filtered_glide_rows", f"SELECT pos, round(sum(len) OVER w, 4) AS s, count(*) OVER w AS n FROM {CLICK} x WINDOW w AS (ORDER BY pos ROWS BETWEEN 99 PRECEDING AND CURRENT ROW) QUALIFY n = 100")
+def filtered_glide_rows(spark, d):
+    return one(cells(spark, d).keep("vpi = 'click'").glide(rows=100).fold(pos=Agg("max", "__pos"), s=total("len"), n=count())).select("pos", F.round("s", 4).alias("s"), "n")
+
+
+@query("filtered_interarrival", f"SELECT pos, t - lag(t) OVER (ORDER BY pos) AS gap FROM {CLICK} x QUALIFY gap IS NOT NULL")
+def filtered_interarrival(spark, d):
+    return one(cells(spark, d).keep("vpi = 'click'").glide(rows=2).fold(gap=Agg("diff", "ts"), pos=Agg("max", "__pos")))
+
+
+RECENT = f"(SELECT *, r - lag(r) OVER (PARTITION BY vci ORDER BY pos) AS back FROM {CLICK} x)"
+
+
+@query("filtered_lookback_semi", f"SELECT pos, vci FROM {RECENT} y WHERE back <= 100")
+def filtered_lookback_semi(spark, d):
+    return one(cells(spark, d).keep("vpi = 'click'").pick("vci", pos="__pos").lookback("vci", 100))
+
+
+@query("filtered_lookback_anti", f"SELECT pos, vci FROM {RECENT} y WHERE back IS NULL OR back > 100")
+def filtered_lookback_anti(spark, d):
+    return one(cells(spark, d).keep("vpi = 'click'").pick("vci", pos="__pos").lookback("vci", 100, how="anti"))
+
+
+@query("filtered_lookback_pairs", f"SELECT a.vci, a.pos AS now_pos, b.pos AS then_pos FROM {CLICK} a JOIN {CLICK} b ON a.vci = b.vci AND b.r < a.r AND a.r - b.r <= 100")
+def filtered_lookback_pairs(spark, d):
+    f = cells(spark, d).keep("vpi = 'click'").pick("vci", pos="__pos")
+    return one(f.lookback("vci", 100, how="pairs", emit={"vci": "now.vci", "now_pos": "now.pos", "then_pos": "then.pos"}))
+
+
+@query("lookback_by_split", f"SELECT pos, vci, vpi FROM (SELECT *, k - lag(k) OVER (PARTITION BY vpi, vci ORDER BY pos) AS back FROM (SELECT *, row_number() OVER (PARTITION BY vpi ORDER BY pos) AS k FROM {CELL} c) x) y WHERE back <= 20")
+def lookback_by_split(spark, d):
+    """The window holds the last records of the substream."""
+    return one(cells(spark, d).pick("vci", "vpi", pos="__pos").split("vpi").lookback("vci", 20)).select("pos", "vci", "vpi")
+
+
+@query("keyed_tumble_rows", f"SELECT vci, k // 10 AS win, count(*) AS n, min(t) AS first_t FROM (SELECT *, row_number() OVER (PARTITION BY vci ORDER BY pos) - 1 AS k FROM {CELL} c) x GROUP BY 1, 2")
+def keyed_tumble_rows(spark, d):
+    return one(cells(spark, d).split("vci").tumble(rows=10).fold(n=count(), first_t=Agg("min", "ts"))).withColumnRenamed("__win", "win")
+
+
+@query("keyed_glide_rows", f"SELECT vpi, pos, max(len) OVER w AS most, count(*) OVER w AS n FROM {CELL} c WINDOW w AS (PARTITION BY vpi ORDER BY pos ROWS BETWEEN 49 PRECEDING AND CURRENT ROW) QUALIFY n = 50")
+def keyed_glide_rows(spark, d):
+    return one(cells(spark, d).split("vpi").glide(rows=50).fold(pos=Agg("max", "__pos"), most=Agg("max", "len"), n=count()))
+
+
+@query("keyed_glide_span", f"SELECT vpi, pos, count(*) OVER (PARTITION BY vpi ORDER BY t RANGE BETWEEN {HOUR - 1} PRECEDING AND CURRENT ROW) AS n FROM {CELL} c")
+def keyed_glide_span(spark, d):
+    return one(cells(spark, d).split("vpi").glide(span="1 h").fold(n=count(), pos=Agg("max", "__pos")))
+
+
+@query("keyed_tumble_until", f"SELECT vci, win, count(*) AS n, max(t) AS last_t FROM (SELECT vci, t, CAST(coalesce(sum(CASE WHEN vpi = 'purchase' THEN 1 ELSE 0 END) OVER (PARTITION BY vci ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS win FROM {CELL} c) x GROUP BY 1, 2")
+def keyed_tumble_until(spark, d):
+    return one(cells(spark, d).split("vci").tumble(until="vpi = 'purchase'").fold(n=count(), last_t=Agg("max", "ts"))).withColumnRenamed("__win", "win")
+
+
+RANKED = f"(SELECT t, len, (row_number() OVER (ORDER BY t, hdr, control, nlpid, board, line, chan, src, dst, proto, len) - 1) // 100 AS win FROM {FRAME} f)"
+
+
+@query("frame_tumble_rows", f"SELECT win, min(t) AS first_t, max(t) AS last_t, count(*) AS n, CAST(sum(len) AS BIGINT) AS bytes FROM {RANKED} x GROUP BY win")
+def frame_tumble_rows(spark, d):
+    """A source whose positions only order its records: they are ranked before they are counted."""
+    out = one(frames(spark, d).pick("hdr", "control", "nlpid", "board", "line", "chan", "src", "dst", "proto", "len", t="__t").tumble(rows=100).fold(first_t=Agg("min", "t"), last_t=Agg("max", "t"), n=count(), bytes=total("len")))
+    return out.withColumnRenamed("__win", "win")
+
+
+@query("interleaved_interarrival", f"SELECT pos, t - lag(t) OVER (ORDER BY pos, k) AS gap FROM (SELECT pos, t, 0 AS k FROM {CELL} c WHERE vpi = 'click' UNION ALL SELECT pos, t, 1 AS k FROM {CELL} c WHERE len > 500) x QUALIFY gap IS NOT NULL")
+def interleaved_interarrival(spark, d):
+    """A record that both branches let pass counts twice."""
+    f = cells(spark, d)
+    return one(interleave(f.keep("vpi = 'click'").pick("ts"), f.keep("len > 500").pick("ts")).glide(rows=2).fold(gap=Agg("diff", "ts"), pos=Agg("max", "__pos")))
+
+
 SCALES = (("minute", 60_000_000), ("hour", HOUR), ("day", DAY))
 
 
@@ -379,6 +458,23 @@ def shared_batch(spark, d):
     return f.graph.shared().select("result", "key", F.coalesce("win", F.lit(-1)).cast("bigint").alias("win"), F.col("measures")["n"].alias("n"), F.round(F.try_element_at("measures", F.lit("m")), 6).alias("m"))
 
 
+@query(
+    "mixed_batch",
+    f"""SELECT 'days' AS result, t // {DAY} AS a, count(*) AS b FROM {CELL} c GROUP BY t // {DAY} UNION ALL SELECT 'none', NULL, 0
+ UNION ALL SELECT 'paths', length(vpi), count(*) FROM {CELL} c GROUP BY vpi UNION ALL SELECT 'recent', vci, pos FROM {PREV} x WHERE pos - before <= 100""",
+)
+def mixed_batch(spark, d):
+    """Folds, a look-back and a result without any record in one typed table; the folds share one scan and one aggregate."""
+    f = cells(spark, d)
+    f.tumble("1 d").fold(n=count()).to("days")
+    f.keep("vci < -1").fold(n=count()).to("none")
+    f.split("vpi").fold(n=count()).to("paths")
+    f.pick("vci", pos="__pos").lookback("vci", 100).to("recent")
+    b = f.graph.batch()
+    a = F.coalesce("days.__win", F.length("paths.vpi").cast("long"), "recent.vci")
+    return b.select("result", a.alias("a"), F.coalesce("days.n", "none.n", "paths.n", "recent.pos").alias("b"))
+
+
 FIG = FLAG.replace("SELECT closes // 100 AS win, count(*) FILTER (WHERE lang = 'de') AS n_de, round(avg(b), 6) AS mean_len FROM e GROUP BY 1", "")
 
 
@@ -415,10 +511,41 @@ def recent_in_other_stream(spark, d):
 LO, HI = 1704866400000000, 1704888000000000
 
 
+RATIO = 64 * 128
+_stored: dict[tuple[str, int], str] = {}
+
+
+def stored_index(spark: SparkSession, d: str, ratio: int) -> SparseIndex:
+    """The index of a table's events, built once for each session and read from then on."""
+    if (d, ratio) not in _stored or not SparseIndex.is_there(spark, _stored[d, ratio]):
+        _stored[d, ratio] = SparseIndex.store(tables.cell(spark, d), ratio)
+    return SparseIndex.read(spark, _stored[d, ratio], ratio)
+
+
 @query("index_range", f"SELECT pos, t FROM {CELL} c WHERE t >= {LO} AND t <= {HI}")
 def index_range(spark, d):
-    df = tables.cell(spark, d)
-    return SparseIndex.build(df, 64 * 128).scan(df, LO, HI).select(F.col("__pos").alias("pos"), F.col("__t").alias("t"))
+    found = stored_index(spark, d, RATIO).scan(tables.cell(spark, d), LO, HI)
+    return found.select(F.col("__pos").alias("pos"), F.col("__t").alias("t"))
+
+
+RATIOS = (64 * 16, 64 * 128, 64 * 1024)
+
+
+@query("index_overscan", " UNION ALL ".join(f"SELECT {r} AS ratio, (SELECT count(*) FROM {CELL} c WHERE t >= {LO} AND t <= {HI}) AS wanted, true AS within" for r in RATIOS))
+def index_overscan(spark, d):
+    """For several ratios the records wanted, and whether what is read beside them stays within the bytes of one index entry at either end."""
+    out = None
+    for ratio in RATIOS:
+        a = stored_index(spark, d, ratio).overscan(tables.cell(spark, d), LO, HI)
+        row = a.select(F.lit(ratio).alias("ratio"), "wanted", (F.col("beside") * 64 <= 2 * ratio).alias("within"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("time_range", f"SELECT pos, len FROM {CELL} c WHERE t >= {LO} AND t < {HI}")
+def time_range(spark, d):
+    """A range of the clock reaches the Parquet scan as a filter on the raw time."""
+    return one(cells(spark, d).pick("len", pos="__pos").keep(f"__t >= {LO}", f"__t < {HI}"))
 
 
 @query("position_two_pass", "SELECT event_id, row_number() OVER (ORDER BY ts, event_id) - 1 AS position FROM events")
@@ -435,7 +562,7 @@ def capacity_report(spark, d):
     f.lookback("vci", 100).to("recent")
     f.split("ts").fold(n=count()).to("misuse")
     f.graph.sort = "ts"
-    f.graph.sources = {k: (df, "ts") for k, (df, _) in f.graph.sources.items()}
+    f.graph.sources = {k: (df, "ts", True) for k, (df, *_) in f.graph.sources.items()}
     return capacity.estimate(f.graph)
 
 
@@ -509,5 +636,5 @@ def as_of_join(spark, d):
 def query_text(spark, d):
     from traceflow.text import compile_text
 
-    g = compile_text("source cells\nfrom cells | split vci | keep vci < 100 | split vpi | fold n=count() -> out", {"cells": tables.cell(spark, d)})
+    g = compile_text("source cells\nfrom cells | split vci | pick vpi, len | split vpi | fold n=count() -> out", {"cells": tables.cell(spark, d)})
     return g.run()["out"]
