@@ -457,3 +457,131 @@ def test_maybe_in(spark):
     none = maybe_in(ids.where("k < 0"), "k")
     assert spark.range(50).where(none("id")).count() == 0
     assert spark.createDataFrame([(None,), (6,)], "id long").where(maybe_in(ids, "k")("id")).where("id = 6").count() == 1
+
+
+def test_every_code_point_encodes_as_in_the_library(library):
+    """Characters that one side's Unicode tables know and the other's do not are no difference."""
+    encoder = bpe.Encoder(bpe.load_table(bpe.default_path()))
+    for c in [*range(0xD800), *range(0xE000, 0x20000, 3)]:
+        text = "a" + chr(c) + "b"
+        assert encoder.encode(text) == library.encode(text, add_special_tokens=False).ids, hex(c)
+
+
+def test_token_files_with_null_ids(spark, library):
+    rows = [(None, "x"), (5, "some words"), (-3, ""), (None, None), (5, "a")]
+    got = [tuple(r) for r in token_files.read_documents(token_files.write_segments(spark.createDataFrame(rows, "doc_id long, text string").repartition(2))).orderBy("start").collect()]
+    assert [r[0] for r in got] == [None, None, -3, 5, 5]
+    ids = [[*library.encode(t or "", add_special_tokens=False).ids, 2] for t in (None, "x", "", "a", "some words")]
+    assert [r[2] for r in got] == [len(i) for i in ids]
+    assert [r[1] for r in got] == [sum(len(i) for i in ids[:k]) for k in range(5)]
+
+
+def test_language_against_a_plain_coder(spark):
+    """Code lengths by method C, counted again from the words, give the same decision and share; numbers are no letters."""
+    import math
+
+    words = {"xx": ["alpha", "beta", "gamma"], "yy": ["ñandú", "çava", "über"]}
+    rows = [(i, " ".join(random.choice(words[k]) for _ in range(12)), k) for i, k in enumerate(["xx", "yy"] * 15)]
+    trees = language.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+
+    def bits(lang, text):
+        seen = collections.Counter()
+        for _, t, k in rows:
+            if k == lang:
+                for w in t.lower().split():
+                    raw = b" " + w.encode() + b" "
+                    for i in range(1, len(raw)):
+                        for k2 in range(min(i, 4) + 1):
+                            seen[raw[i - k2 : i], raw[i]] += 1
+        total = 0.0
+        for w in text.lower().split():
+            raw = b" " + w.encode() + b" "
+            for i in range(1, len(raw)):
+                for k2 in range(min(i, 4), -1, -1):
+                    ctx = raw[i - k2 : i]
+                    after = {b: n for (c, b), n in seen.items() if c == ctx}
+                    if not after:
+                        continue
+                    whole = sum(after.values()) + len(after)
+                    if raw[i] in after:
+                        total -= math.log2(after[raw[i]] / whole)
+                        break
+                    total -= math.log2(len(after) / whole)
+                else:
+                    total += 8
+        return total
+
+    scorer = language.Scorer(trees)
+    for text in ("alpha bet", "über gamma zz", "ñ", "alphaüber"):
+        cost = {k: bits(k, text) for k in words}
+        lang, share = scorer.score(text)
+        assert lang == min(sorted(cost), key=cost.get)
+        per = {k: 2 ** (-(c - min(cost.values())) / len(text.split())) for k, c in cost.items()}
+        assert abs(share - 1 / sum(per.values())) < 1e-9
+    assert [scorer.score(t) for t in ("²½", "①", "12 _!", "", None)] == [("und", 0.0)] * 5
+
+
+def plain_score(model, text):
+    """Noisy-or over sentences with a sign, each against a sentence without any."""
+    left, quiet = 1.0, 1 + np.exp(model.bias)
+    for s in toxicity.sentences(text or ""):
+        z = model.bias + sum(model.weights.get(f, 0.0) for f in toxicity.features(s))
+        if z > model.bias:
+            left *= quiet / (1 + np.exp(z))
+    return 1 - left
+
+
+def test_toxicity_against_plain_scores(spark):
+    texts = [say(20) + ". " + say(9) + (". you vile creature, " + say(4) if i % 4 == 0 else "") for i in range(80)]
+    docs = spark.createDataFrame([*enumerate(texts), (None, "vile"), (3, None), (3, texts[4])], "doc_id long, text string")
+    model = toxicity.train(docs.where("doc_id is not null and text is not null"), spark.createDataFrame([(i, int(i % 4 == 0)) for i in range(80)], "doc_id long, toxic int"))
+    got = sorted((r["doc_id"] is None, r["doc_id"] or 0, round(r["score"], 9)) for r in toxicity.score(docs, model).collect())
+    assert got == sorted((i is None, i or 0, round(float(plain_score(model, t)), 9)) for i, t in [*enumerate(texts), (None, "vile"), (3, None), (3, texts[4])])
+
+
+def test_pipeline_against_plain_versions(spark, tmp_path, library):
+    """All five stages on null, empty, toxic, near-equal, overlapping and contaminated texts, repeated and null ids, and extra columns of clashing names."""
+    import corpus_pipeline
+
+    item = say(40)
+    passage = " ".join(f"u{k}v" for k in range(30))
+    base = [f"{say(25)}. {say(10)}" for _ in range(40)]
+    texts = [t + (". you vile creature, " + say(3) if i % 4 == 0 else "") for i, t in enumerate(base)]
+    texts += [base[1], base[1] + " tail", say(5) + " " + passage + " " + say(9), say(8) + " " + passage, "x " + item[:60] + "q" + item[60:] + " y", None, "", "a b"]
+    rows = [(i, t) for i, t in enumerate(texts)] + [(3, texts[3]), (5, say(30)), (None, say(12))]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1, "c", "b", "p") for i, t in rows], SCHEMA).repartition(3)
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(i, int(i % 4 == 0)) for i in range(40)], "doc_id long, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    spark.createDataFrame([(1, item), (2, None)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    d = str(tmp_path)
+    model = toxicity._trained(spark, spark.read.parquet(f"{d}/documents.parquet"), d)
+    now = [(i, t) for i, t in rows if plain_score(model, t) < 0.3]
+    assert len(now) < len(rows)
+    now = sorted(set(now), key=lambda r: (r[0] is None, r[0] or 0, r[1] or ""))
+    roots = pairs([t for _, t in now], 5, 80)
+    now = [r for k, r in enumerate(now) if roots[k][1] == k]
+    first: dict = {}
+    for i, t in now:
+        raw = (t or "").encode()
+        for k in range(len(raw) - 49):
+            if i is not None:
+                first[raw[k : k + 50]] = min(i, first.get(raw[k : k + 50], i))
+    cut = []
+    for i, t in now:
+        raw = (t or "").encode()
+        gone = bytearray(len(raw))
+        for k in range(len(raw) - 49):
+            if i is not None and first[raw[k : k + 50]] < i:
+                gone[k : k + 50] = b"\1" * 50
+        cut.append((i, None if t is None else bytes(c for c, g in zip(raw, gone, strict=True) if not g).decode("utf-8", "ignore")))
+    assert cut != now
+    held = decontaminate.normal(item)
+    left = [(i, t) for i, t in cut if plain_distance(held, decontaminate.normal(t)) > decontaminate.budget(len(held))]
+    assert len(left) < len(cut)
+    want = []
+    for i, t in left:
+        ids = library.encode(t or "", add_special_tokens=False).ids
+        out = library.decode(ids, skip_special_tokens=False)
+        want.append((str(i), len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(out.encode()).hexdigest()))
+    got = [(str(r["doc_id"]), r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in corpus_pipeline.run(spark, d).collect()]
+    assert sorted(got) == sorted(want)
