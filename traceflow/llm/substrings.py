@@ -1,6 +1,6 @@
 """Removal of repeated byte strings across documents, by rounds of naming at growing lengths.
 
-The plain form of prefix doubling sorts every position of the corpus by the pair (rank at p, rank at p + h) in each round (prefix_doubling.py has it). Two changes let the same
+The plain form of prefix doubling sorts every position of the corpus by the pair (rank at p, rank at p + h) in each round. Two changes let the same
 idea hold for executors of a few GB and at 100 TB. First, ranks are fixed names (hashes of the h bytes at a position): equal strings have equal names, a name of any
 length is made where the text is, and the shuffle only has to find which names repeat. Second, a round keeps only positions that may still repeat, and
 in the first round one position stands for its neighbours: of the 16-byte names inside a window of `length` bytes the smallest one is the window's
