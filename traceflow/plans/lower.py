@@ -62,18 +62,13 @@ def _keep(n: Node, s: State) -> State:
     if s.window is not None and s.window.kind == "tumble" and s.window.arg("empty") == "keep":
         ok = F.coalesce(F.expr(passed), F.lit(False))
         return replace(s, df=s.df.withColumn("__ok", F.col("__ok") & ok if s.ok else ok), ok=True)
-    return replace(s, df=s.df.where(passed).where(_raw_times(n.arg("predicates"), s)), gaps=True)
-
-
-def _raw_times(predicates: tuple[str, ...], s: State) -> Column:
-    """Ranges of the clock among the predicates once more, as a condition on the raw time, which reaches the file scan."""
-    out = F.lit(True)
-    for p in predicates:
+    df = s.df.where(passed)
+    for p in n.arg("predicates"):  # ranges of the clock once more, as a condition on the raw time, which reaches the file scan
         m = COMPARE.match(p)
         if m and m[1] in s.clocks and m[3].lstrip("-").isdigit():
             t = int(m[3])
-            out = out & raw_range(s.df, t if m[2] in (">", ">=", "=") else None, t if m[2] in ("<", "<=", "=") else None)
-    return out
+            df = df.where(raw_range(s.df, t if m[2] in (">", ">=", "=") else None, t if m[2] in ("<", "<=", "=") else None))
+    return replace(s, df=df, gaps=True)
 
 
 def _pick(n: Node, s: State) -> State:
