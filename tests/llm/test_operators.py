@@ -294,6 +294,10 @@ def test_neighbours(spark):
     assert hits / (45 * 20) >= 0.9
     assert [i for i, _ in got[320]] == [5, *range(300, 319)]
     assert not {2000, 2020, 2040, 2060} & set(got)
+    again = neighbours.search(df, df.where("vec_id % 20 = 0"), shard_rows=300, block=10)  # several blocks of queries meet each shard
+    assert {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in again.collect()} == {(q, k + 1): x for q, xs in got.items() for k, x in enumerate(xs)}
+    none = df.where("vec_id < 0")
+    assert neighbours.search(none, none).count() == 0 and neighbours.search(df, none).count() == 0
 
 
 def test_language(spark, empty):

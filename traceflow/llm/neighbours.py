@@ -142,8 +142,9 @@ def usable(df: DataFrame, column: str = "embedding") -> DataFrame:
     return df.where(v.isNotNull() & F.coalesce(fine, F.lit(False)))
 
 
-def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4096, links: int = 16, width: int = 100, beam: int = 200, block: int = 512) -> DataFrame:
-    """query_id, rank, vec_id, score for queries (vec_id, embedding) against all rows of df (vec_id, embedding)."""
+def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4096, links: int = 16, width: int = 100, beam: int = 200, block: int = 16_384, tasks: int = 128) -> DataFrame:
+    """query_id, rank, vec_id, score for queries (vec_id, embedding) against all rows of df (vec_id, embedding). A graph travels once for each block of queries: blocks hold up to
+    `block` queries, and fewer (512 at least) only while shards alone give fewer than `tasks` tasks."""
     clean = F.transform("embedding", lambda x: x + F.lit(0.0).cast("float"))  # no negative zero
     rows = usable(df).select("vec_id", clean.alias("embedding"))
     w = Window.partitionBy("embedding").orderBy("vec_id")
@@ -183,29 +184,33 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
     graphs = materialize(dealt.mapInArrow(lean(make), "dim int, shard int, n int, vectors binary, levels int, neighbours binary, ids array<array<long>>"), "graphs")
 
     asked = usable(queries).select(F.col("vec_id").alias("query_id"), clean.alias("embedding")).withColumn("dim", F.size("embedding"))
-    blocks = max(1, -(-asked.count() // block))
+    n = asked.count()
+    blocks = max(1, -(-n // block), min(-(-n // 512), -(-tasks // total)))
     packed = asked.groupBy("dim", F.pmod(F.xxhash64("query_id"), F.lit(blocks)).alias("block")).agg(F.collect_list(F.struct("query_id", "embedding")).alias("asked"))
     sent = packed.withColumn("shard", F.explode(F.sequence(F.lit(0), F.element_at(count, F.col("dim")) - 1)))
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k in range(b.num_rows):
-                r = {c: b.column(c)[k].as_py() for c in b.schema.names}
+                r = {c: b.column(c)[k].as_py() for c in b.schema.names if c != "asked"}
                 v = np.frombuffer(r["vectors"], np.float32).reshape(r["n"], r["dim"])
                 flat, levels, at = np.frombuffer(r["neighbours"], np.int32), [], 0
                 for level in range(r["levels"]):
                     wide = links * (2 if level == 0 else 1)
                     levels.append(flat[at : at + r["n"] * wide].reshape(r["n"], wide))
                     at += r["n"] * wide
-                g, out = Graph(v, levels, 0), []
-                for a in r["asked"]:
-                    q = np.array(a["embedding"], np.float32)
-                    near = [i for _, i in g.search(q, beam)][: top + 8]
-                    exact = v[near].astype(np.float64) @ q.astype(np.float64)
-                    best = sorted((-s, i) for s, n in zip(exact.tolist(), near, strict=True) for i in r["ids"][n] if i != a["query_id"])
-                    out += [(a["query_id"], i, -s) for s, i in best[:top]]
-                cols = zip(*out, strict=True) if out else ((), (), ())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], ["query_id", "vec_id", "score"])
+                g, asked = Graph(v, levels, 0), b.column("asked")[k].values
+                names = asked.field("query_id").to_pylist()
+                vectors = asked.field("embedding").flatten().to_numpy(zero_copy_only=False).reshape(-1, r["dim"])
+                for first in range(0, len(names), 512):  # answers leave in small batches
+                    out = []
+                    for name, q in zip(names[first : first + 512], vectors[first : first + 512], strict=True):
+                        near = [i for _, i in g.search(q, beam)][: top + 8]
+                        exact = v[near].astype(np.float64) @ q.astype(np.float64)
+                        best = sorted((-s, i) for s, n in zip(exact.tolist(), near, strict=True) for i in r["ids"][n] if i != name)
+                        out += [(name, i, -s) for s, i in best[:top]]
+                    cols = zip(*out, strict=True) if out else ((), (), ())
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], ["query_id", "vec_id", "score"])
 
     joined = sent.join(graphs, ["dim", "shard"]).repartition(max(1, min(blocks * total, 4096)), "dim", "shard", "block")
     found = joined.mapInArrow(lean(answer), "query_id long, vec_id long, score double")
