@@ -18,8 +18,11 @@ class BitField:
     offset: int
     width: int
 
+    def sql(self) -> str:
+        return f"(shiftright(`{self.base}`, {self.offset}) & {(1 << self.width) - 1})"
+
     def column(self) -> Column:
-        return F.shiftright(F.col(self.base), self.offset).bitwiseAND((1 << self.width) - 1)
+        return F.expr(self.sql())
 
 
 @dataclass(frozen=True)
@@ -29,13 +32,16 @@ class ScatteredBits:
     name: str
     parts: tuple[tuple[str, int, int], ...]
 
-    def column(self) -> Column:
-        out = None
+    def sql(self) -> str:
+        out = ""
         for base, offset, width in self.parts:
-            bits = BitField("", base, offset, width).column()
-            out = bits if out is None else F.shiftleft(out, width).bitwiseOR(bits)
+            bits = BitField("", base, offset, width).sql()
+            out = f"(shiftleft({out}, {width}) | {bits})" if out else bits
         return out
 
+    def column(self) -> Column:
+        return F.expr(self.sql())
+
 
 @dataclass(frozen=True)
 class EnumType:
@@ -77,8 +83,8 @@ class RecordType:
             df = self.parent.view(df)
         if self.when:
             df = df.where(self.when)
-        for d in self.derived:
-            df = df.withColumn(d.name, d.column())
+        if self.derived:
+            df = df.selectExpr("*", *[f"{d.sql()} AS `{d.name}`" for d in self.derived])
         for name, expression in self.computed:
             df = df.withColumn(name, F.expr(expression))
         return df

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from traceflow.functions.types import BitField, RecordType
@@ -13,37 +13,34 @@ ROUTED = RecordType("routed", (), parent=FRAME, when="mtype = 3 AND control = 'R
 BRIDGED = RecordType("bridged", (), parent=FRAME, when="mtype = 4 AND control = 'A' AND nlpid = 'F'", computed=(("raw_len", "len + 14"), ("ip_len", "raw_len - 14")))
 
 
-def micros_of(column: str) -> Column:
-    return F.unix_micros(F.col(column).cast("timestamp"))
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def cell(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = table(spark, sf_dir, "events")
-    return e.select(
-        micros_of("ts").alias("__t"), F.col("event_id").alias("__pos"), micros_of("ts").alias("ts"), F.col("user_id").alias("vci"), F.col("event_type").alias("vpi"), F.col("value").alias("len"), F.get_json_object("props", "$.k").cast("int").alias("k"), F.col("ts").alias("__raw")
+    t = "unix_micros(CAST(ts AS TIMESTAMP))"
+    return table(spark, sf_dir, "events").selectExpr(
+        f"{t} AS __t", "event_id AS __pos", f"{t} AS ts", "user_id AS vci", "event_type AS vpi", "value AS len", "CAST(get_json_object(props, '$.k') AS INT) AS k", "ts AS __raw"
     )
 
 
 def frame(spark: SparkSession, sf_dir: str) -> DataFrame:
-    x = table(spark, sf_dir, "lineitem")
+    """The position is the time: it orders the records and does not count them."""
+    t = "unix_micros(CAST(l_shipdate AS TIMESTAMP))"
     return FRAME.view(
-        x.select(
-            micros_of("l_shipdate").alias("__t"),
-            micros_of("l_shipdate").alias("__pos"),  # orders the records, does not count them
-            (F.col("l_linenumber") * 16 + F.col("l_suppkey") % 16).cast("int").alias("hdr"),
-            F.col("l_returnflag").alias("control"),
-            F.col("l_linestatus").alias("nlpid"),
-            (F.col("l_suppkey") % 4).cast("int").alias("board"),
-            (F.col("l_partkey") % 8).cast("int").alias("line"),
-            (F.col("l_orderkey") % 24).cast("int").alias("chan"),
-            F.col("l_suppkey").alias("src"),
-            F.col("l_partkey").alias("dst"),
-            F.round(F.col("l_discount") * 100).cast("int").alias("proto"),
-            F.col("l_quantity").cast("bigint").alias("len"),
+        table(spark, sf_dir, "lineitem").selectExpr(
+            f"{t} AS __t",
+            f"{t} AS __pos",
+            "CAST(l_linenumber * 16 + l_suppkey % 16 AS INT) AS hdr",
+            "l_returnflag AS control",
+            "l_linestatus AS nlpid",
+            "CAST(l_suppkey % 4 AS INT) AS board",
+            "CAST(l_partkey % 8 AS INT) AS line",
+            "CAST(l_orderkey % 24 AS INT) AS chan",
+            "l_suppkey AS src",
+            "l_partkey AS dst",
+            "CAST(round(l_discount * 100) AS INT) AS proto",
+            "CAST(l_quantity AS BIGINT) AS len",
         )
     )
 
