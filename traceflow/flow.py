@@ -73,12 +73,16 @@ class Flow:
             raise GraphError("a window needs exactly one of span, rows, until")
         return self._next(node("tumble", self.node, span=None if span is None else micros(span), rows=rows, until=until, anchor=anchor, empty=empty), window="fixed")
 
-    def glide(self, span: str | int | None = None, rows: int | None = None, since: str | None = None, warmup: str = "skip", form: str = "auto") -> Flow:
+    def glide(self, span: str | int | None = None, rows: int | None = None, since: str | None = None, warmup: str = "skip", form: str = "auto", max_rows: int | None = None, overflow: str = "drop") -> Flow:
         """A window for each record: the last `rows`, those of the last span, or those since the latest record for which `since` holds.
-        form: normal (every record again), moving (enter and leave), auto."""
+        form: normal (every record again), moving (enter and leave), auto. max_rows: the buffer of a span holds no more; a record that meets a full one is dropped, or with
+        overflow='fail' ends the run."""
         if sum(x is not None for x in (span, rows, since)) != 1:
             raise GraphError("a window needs exactly one of span, rows, since")
-        return self._next(node("glide", self.node, span=None if span is None else micros(span), rows=rows, since=since, warmup=warmup, form=form), window="moving")
+        if max_rows is not None and (span is None or max_rows < 1 or overflow not in ("drop", "fail")):
+            raise GraphError("a bounded buffer needs a span, at least one record, and overflow drop or fail")
+        spec = {"span": None if span is None else micros(span), "rows": rows, "since": since, "warmup": warmup, "form": form, "max_rows": max_rows, "overflow": overflow}
+        return self._next(node("glide", self.node, **spec), window="moving")
 
     def assemble(self, part: str, sep: str = "", incomplete: str = "emit", **facts: Agg) -> Flow:
         """The window's parts, in order, as one record with the time and position of its last fragment."""
@@ -93,6 +97,43 @@ class Flow:
             raise GraphError("a look-back needs a key, or pairs and a condition")
         return self._next(node("lookback", self.node, key=key, rows=rows, how=how, emit=tuple((emit or {}).items()), impl=impl, where=where), fields=tuple(emit) if emit else self.fields)
 
+    def scales(self, widths: dict[str, str | int], **aggs: Agg) -> Flow:
+        """The same aggregates over fixed windows of several widths: one record for each scale and window that has records."""
+        spans = tuple(sorted(((name, micros(w)) for name, w in widths.items()), key=lambda x: x[1]))
+        return self._next(node("scales", self.node, spans=spans, aggs=tuple(aggs.items())), window=None, fields=(*self.keys, "scale", *aggs))
+
+    def successive(self) -> Flow:
+        """After a fold of fixed windows: beside each value that of the window before it (of the same substream) that has one, as <name>_before."""
+        if self.node.kind != "fold" or self.node.kids[0].kind != "tumble":
+            raise GraphError("successive windows come from a fold of fixed windows")
+        values = tuple(f for f in self.fields if f not in self.keys)
+        return self._next(node("successive", self.node), fields=(*self.fields, *(f"{v}_before" for v in values)))
+
+    def outliers(self, span: str | int, predicate: str, **statistics: Agg) -> Flow:
+        """Records compared with statistics of the fixed window before theirs (of the same substream); the statistics become fields."""
+        fields = None if self.fields is None else (*self.fields, *statistics)
+        return self._next(node("outliers", self.node, span=micros(span), predicate=predicate, stats=tuple(statistics.items())), fields=fields)
+
+    def recent_in(self, other: Flow, key: str, rows: int) -> Flow:
+        """Records whose key is among the last `rows` records of another stream of this graph, on the clock of the common source."""
+        if other.graph is not self.graph:
+            raise GraphError("streams of different sources cannot be combined")
+        if self.keys or other.keys or self.window or other.window:
+            raise GraphError("look-back across streams is for streams that are neither split nor cut into windows")
+        return self._next(node("recent", self.node, other.node, key=key, rows=rows))
+
+    def listed(self, name: str, on: str, how: str = "left_semi") -> Flow:
+        """Records whose field is in a list the graph has preloaded (how='left_anti': is not)."""
+        if name not in self.graph.lists or how not in ("left_semi", "left_anti"):
+            raise GraphError(f"no list {name}, or a join that is not left_semi or left_anti")
+        return self._next(node("listed", self.node, name=name, on=on, how=how))
+
+    def expand(self, records: str | None = None, function: str | None = None, args: tuple[str, ...] = ()) -> Flow:
+        """Each record becomes the records that an expression (an array of structs) or a registered table function of the given expressions makes of it, none included."""
+        if (records is None) == (function is None):
+            raise GraphError("expand needs an expression or a function")
+        return self._next(node("expand", self.node, records=records, function=function, args=tuple(args)), fields=None)
+
     def as_child(self, record_type) -> Flow:
         """Records of the child type, with its fields."""
         computed = tuple(record_type.computed)
@@ -113,6 +154,7 @@ class Graph:
 
     def __init__(self):
         self.sources: dict[str, tuple[DataFrame, str, bool]] = {}
+        self.lists: dict[str, DataFrame] = {}
         self.results: dict[str, Flow] = {}
         self.pipes: dict[str, Flow] = {}
         self.warnings: list[str] = []
@@ -126,13 +168,22 @@ class Graph:
         self.sort = sort
         return Flow(self, node("source", name=name))
 
+    def preload(self, name: str, df: DataFrame) -> Graph:
+        """A static list, say from a file, for `listed`."""
+        self.lists[name] = df
+        return self
+
+    def inputs(self) -> dict:
+        """What lowering reads: the source, and the lists under a name no source has."""
+        return self.sources | {("list", name): df for name, df in self.lists.items()}
+
     def use(self, name: str) -> Flow:
         return self.pipes[name]
 
     def without(self, *names: str) -> Graph:
         """The same query less some results; what only they needed goes too."""
         g = Graph()
-        g.sources, g.sort, g.pipes = self.sources, self.sort, self.pipes
+        g.sources, g.lists, g.sort, g.pipes = self.sources, self.lists, self.sort, self.pipes
         g.results = {k: v for k, v in self.results.items() if k not in names}
         return g
 
@@ -162,21 +213,21 @@ class Graph:
         tops = {k: v.node for k, v in self.results.items()}
         if optimize:
             tops = {k: rules.rewrite(n)[0] for k, n in tops.items()}
-        return lower.lower(tops, self.sources)
+        return lower.lower(tops, self.inputs())
 
     def batch(self) -> DataFrame:
         """All results in one typed table: result, and a struct column for each; those that fold a common input become branches of one scan and one aggregate."""
         from traceflow.plans import optimize as rules, shared
 
         self.check()
-        return shared.fuse({k: rules.rewrite(v.node)[0] for k, v in self.results.items()}, self.sources)
+        return shared.fuse({k: rules.rewrite(v.node)[0] for k, v in self.results.items()}, self.inputs())
 
     def shared(self) -> DataFrame:
         """The same for folds over one common input, with keys as JSON and measures as a map."""
         from traceflow.plans import optimize as rules, shared
 
         self.check()
-        return shared.as_maps({k: rules.rewrite(v.node)[0] for k, v in self.results.items()}, self.sources)
+        return shared.as_maps({k: rules.rewrite(v.node)[0] for k, v in self.results.items()}, self.inputs())
 
     def explain(self) -> str:
         from traceflow.plans import ir, optimize as rules

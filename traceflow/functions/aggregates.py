@@ -82,6 +82,15 @@ def register_function(spark: SparkSession, name: str, function: Callable, return
     spark.udf.register(name, F.pandas_udf(function, returns))
 
 
+#: Table functions by name, for Flow.expand.
+TABLE_FUNCTIONS: dict[str, Callable] = {}
+
+
+def register_table_function(name: str, handler: type, returns: str) -> None:
+    """A user's parser: a class whose eval yields any number of tuples for one record (pyspark.sql.functions.udtf)."""
+    TABLE_FUNCTIONS[name] = F.udtf(handler, returnType=returns, useArrow=True)
+
+
 def count() -> Agg:
     return Agg("count")
 

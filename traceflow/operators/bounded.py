@@ -21,7 +21,7 @@ def moving(df: DataFrame, span: int, most: int, keys: tuple[str, ...] = ()) -> D
     """Moving time windows (t - span, t]: whether a record is kept depends on which earlier ones were, so each substream is scanned in order. Without keys the stream is
     one sequence and one task, as each decision hangs on the one before; use keys at scale. Adds kept."""
     if keys:
-        part = F.concat_ws("\x1f", *[F.col(k).cast("string") for k in keys])
+        part = F.to_json(F.struct(*keys))  # null, empty and joined keys differ
     else:
         part = F.lit("")
     rows, columns = df.withColumn("__part", part), df.columns

@@ -89,7 +89,7 @@ def previous_window(df: DataFrame, span: int, statistics: dict[str, Column], pre
     """Records compared with statistics of the fixed window before theirs. The statistics are one row for each window (and key)."""
     at = df.withColumn("__win", F.floor(F.col("__t") / span))
     stats = at.groupBy(*keys, "__win").agg(*[c.alias(n) for n, c in statistics.items()]).withColumn("__win", F.col("__win") + 1)
-    return at.join(stats, [*keys, "__win"]).where(predicate).drop("__win")
+    return order.join_keys(at, stats, [*keys, "__win"]).where(predicate).drop("__win")
 
 
 def from_list(df: DataFrame, listed: DataFrame, on: str, how: str = "left_semi", small: int = 10_000) -> DataFrame:

@@ -9,17 +9,18 @@ from pyspark.sql.window import Window
 from traceflow.operators.order import join_keys
 
 
-def last_before(df: DataFrame, win: str, block: int = 1024) -> DataFrame:
-    """Each window's row with the values of the last window before it that has one, as <name>_before. Blocks of window numbers are tasks; each block also gets the last row
-    of the blocks before it."""
-    values = [c for c in df.columns if c != win and not c.startswith("__")]
+def last_before(df: DataFrame, win: str, block: int = 1024, keys: tuple[str, ...] = (), along: tuple[str, ...] = ()) -> DataFrame:
+    """Each window's row with the values of the last window before it (of its key) that has one, as <name>_before. Blocks of window numbers are tasks; each block also gets the last row
+    of the blocks before it. along: hidden columns to keep."""
+    values = [c for c in df.columns if c != win and c not in keys and not c.startswith("__")]
+    along = tuple(c for c in along if c in df.columns)
     b = df.withColumn("__b", F.floor(F.col(win) / block)).withColumn("__guest", F.lit(False))
-    lasts = b.groupBy("__b").agg(F.max_by(F.struct(win, *values), win).alias("r"))
-    order = Window.orderBy("__b")  # one row for each thousand windows
-    guests = lasts.select(F.lead("__b").over(order).alias("__b"), "r").where("__b IS NOT NULL").select("r.*", "__b", F.lit(True).alias("__guest"))
-    both = b.select(win, *values, "__b", "__guest").unionByName(guests)
-    w = Window.partitionBy("__b").orderBy(win)
-    return both.select(win, *values, "__guest", *[F.lag(v).over(w).alias(f"{v}_before") for v in values]).where("NOT __guest").drop("__guest")
+    lasts = b.groupBy(*keys, "__b").agg(F.max_by(F.struct(win, *along, *values), win).alias("r"))
+    order = Window.partitionBy(*keys).orderBy("__b")  # one row for each thousand windows (and key)
+    guests = lasts.select(*keys, F.lead("__b").over(order).alias("__b"), "r").where("__b IS NOT NULL").select(*keys, "r.*", "__b", F.lit(True).alias("__guest"))
+    both = b.select(*keys, win, *along, *values, "__b", "__guest").unionByName(guests)
+    w = Window.partitionBy(*keys, "__b").orderBy(win)
+    return both.select(*keys, win, *along, *values, "__guest", *[F.lag(v).over(w).alias(f"{v}_before") for v in values]).where("NOT __guest").drop("__guest")
 
 
 def grouping_sets(df: DataFrame, sets: list[tuple[str, ...]], aggs: dict[str, Column]) -> DataFrame:

@@ -8,8 +8,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.functions.aggregates import SPECS, value, whole
-from traceflow.operators import lookback
+from traceflow.functions.aggregates import SPECS, TABLE_FUNCTIONS, value, whole
+from traceflow.operators import bounded, lookback, relational
 from traceflow.operators.index import raw_range
 from traceflow.operators.order import prefix_sum, tie_breakers, with_halo_rows, with_halo_span, with_keyed_rank, with_rank
 from traceflow.plans.ir import Node
@@ -50,6 +50,8 @@ def state(n: Node, sources: dict, memo: dict[Node, State]) -> State:
         if n.kind == "source":
             df, _, *dense = sources[n.arg("name")]
             memo[n] = State(df, gaps=dense == [False], clocks=frozenset({"__t", "ts"} if {"__raw", "ts"} <= set(df.columns) else {"__t"}))
+        elif n.kind == "listed":
+            memo[n] = replace(kids[0], df=lookback.from_list(kids[0].df, sources["list", n.arg("name")], n.arg("on"), n.arg("how")), gaps=True)
         elif n.kind == "interleave":
             memo[n] = _interleave(n, kids, memo)
         else:
@@ -148,7 +150,12 @@ def _tumble(n: Node, s: State) -> State:
 
 
 def _glide(n: Node, s: State) -> State:
-    return replace(s, window=n)
+    most = n.arg("max_rows")
+    if most is None:
+        return replace(s, window=n)
+    df = bounded.moving(s.df, n.arg("span"), most, s.keys)
+    kept = F.col("kept") if n.arg("overflow") == "drop" else F.when(F.col("kept"), True).otherwise(F.raise_error(F.lit(f"a window holds more than {most} records")).cast("boolean"))
+    return replace(s, df=df.where(kept).drop("kept"), window=n, gaps=True)
 
 
 def _clock(df: DataFrame) -> list[Column]:
@@ -234,4 +241,49 @@ def _lookback(n: Node, s: State) -> State:
     return replace(s, df=lookback.pairs_loop(df, test or f"now.{key} = then.{key}", rows, emit, pos=pos, keys=s.keys), gaps=True)
 
 
-LOWERINGS = {"keep": _keep, "pick": _pick, "child": _child, "split": _split, "unsplit": _unsplit, "tumble": _tumble, "glide": _glide, "fold": _fold, "assemble": _assemble, "lookback": _lookback}
+#: Aggregates of a coarse window that follow from the same aggregates of the fine ones inside it.
+ROLL = {"count": F.sum, "sum": F.sum, "min": F.min, "max": F.max}
+
+
+def _scales(n: Node, s: State) -> State:
+    """Where every width is a multiple of the finest and the aggregates can be merged, records are folded once, at the finest; otherwise each record goes to a window of every scale."""
+    spans, aggs = n.arg("spans"), n.arg("aggs")
+    finest = spans[0][1]
+    at = F.floor(F.col("__t") / finest)
+    scale = F.explode(F.array(*[F.struct(F.lit(name).alias("scale"), F.lit(w).cast("bigint").alias("w")) for name, w in spans]))
+    by = [*s.keys, "scale", "__win"]
+    if all(w % finest == 0 for _, w in spans) and all(a.fn in (*ROLL, "mean") for _, a in aggs):
+        parts = [x for name, a in aggs for x in ([F.sum(value(a)).alias(f"{name}__s"), F.count(value(a)).alias(f"{name}__n")] if a.fn == "mean" else [whole(a).alias(name)])]
+        fine = s.df.groupBy(*s.keys, at.alias("__fine")).agg(*parts, *_clock(s.df)).withColumn("__scale", scale)
+        merged = [(F.try_divide(F.sum(f"{name}__s"), F.sum(f"{name}__n")) if a.fn == "mean" else ROLL[a.fn](name)).alias(name) for name, a in aggs]
+        spread = fine.withColumn("scale", F.col("__scale.scale")).withColumn("__win", F.floor(F.col("__fine") / (F.col("__scale.w") / F.lit(finest))))
+        return State(spread.groupBy(*by).agg(*merged, *_clock(s.df)), s.keys, gaps=True)
+    spread = s.df.withColumn("__scale", scale).withColumn("scale", F.col("__scale.scale")).withColumn("__win", F.floor(F.col("__t") / F.col("__scale.w")))
+    return State(spread.groupBy(*by).agg(*[whole(a).alias(name) for name, a in aggs], *_clock(s.df)), s.keys, gaps=True)
+
+
+def _successive(n: Node, s: State) -> State:
+    return replace(s, df=relational.last_before(s.df, "__win", keys=s.keys, along=CLOCK))
+
+
+def _outliers(n: Node, s: State) -> State:
+    stats = {name: whole(a) for name, a in n.arg("stats")}
+    return replace(s, df=lookback.previous_window(s.df, n.arg("span"), stats, n.arg("predicate"), s.keys), gaps=True)
+
+
+def _recent(n: Node, probe: State, window: State) -> State:
+    return replace(probe, df=lookback.semi_across(probe.df, window.df, n.arg("key"), n.arg("rows")), gaps=True)
+
+
+def _expand(n: Node, s: State) -> State:
+    hidden = [c for c in s.df.columns if c.startswith("__") or c in s.keys]
+    if n.arg("records") is not None:
+        df = s.df.select(*hidden, F.inline(F.expr(n.arg("records"))))
+    else:
+        inner = s.df.select(*hidden, *[F.expr(a).alias(f"__a{i}") for i, a in enumerate(n.arg("args"))])
+        made = TABLE_FUNCTIONS[n.arg("function")](*[F.col(f"__a{i}").outer() for i in range(len(n.arg("args")))])
+        df = inner.lateralJoin(made).drop(*[f"__a{i}" for i in range(len(n.arg("args")))])
+    return replace(s, df=df, gaps=True, clocks=frozenset({"__t"}))
+
+
+LOWERINGS = {"scales": _scales, "successive": _successive, "outliers": _outliers, "recent": _recent, "expand": _expand, "keep": _keep, "pick": _pick, "child": _child, "split": _split, "unsplit": _unsplit, "tumble": _tumble, "glide": _glide, "fold": _fold, "assemble": _assemble, "lookback": _lookback}

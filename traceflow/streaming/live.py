@@ -44,23 +44,24 @@ def lookback_semi(stream: DataFrame, key: str, rows: int) -> DataFrame:
     return stream.where(F.col(key).isNotNull()).groupBy(key).applyInPandasWithState(run, schema, "last bigint", "append", GroupStateTimeout.NoTimeout)
 
 
-def assemble(stream: DataFrame, key: str, part: str, last: str) -> DataFrame:
-    """Packets of each substream, emitted at their closing fragment; the open packet is state."""
-    schema = f"{key} string, __t bigint, packet binary, n_parts bigint"
+def assemble(stream: DataFrame, key: str, part: str, last: str, facts: tuple[str, ...] = ()) -> DataFrame:
+    """Packets of each substream, emitted at their closing fragment with that fragment's `facts`; the open packet is state."""
+    kinds = dict(stream.dtypes)
+    schema = f"{key} string, __t bigint, packet binary, n_parts bigint" + "".join(f", {f} {kinds[f]}" for f in facts)
 
     def run(k: tuple, pieces: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         held, n = state.get if state.exists else (b"", 0)
         out, parts = [], [bytes(held)]
-        for t, raw, closes in pd.concat(list(pieces)).sort_values(["__t", "__pos"])[["__t", part, last]].itertuples(index=False):
+        for t, raw, closes, *known in pd.concat(list(pieces)).sort_values(["__t", "__pos"])[["__t", part, last, *facts]].itertuples(index=False, name=None):
             parts.append(bytes(raw))
             n += 1
             if closes:
-                out.append((k[0], t, b"".join(parts), n))
+                out.append((k[0], t, b"".join(parts), n, *known))
                 parts, n = [], 0
         state.update((b"".join(parts), n))
-        yield pd.DataFrame(out, columns=[key, "__t", "packet", "n_parts"])
+        yield pd.DataFrame(out, columns=[key, "__t", "packet", "n_parts", *facts])
 
-    return stream.select(key, "__t", "__pos", part, last).groupBy(key).applyInPandasWithState(run, schema, "held binary, n bigint", "append", GroupStateTimeout.NoTimeout)
+    return stream.select(key, "__t", "__pos", part, last, *facts).groupBy(key).applyInPandasWithState(run, schema, "held binary, n bigint", "append", GroupStateTimeout.NoTimeout)
 
 
 def _root(spark: SparkSession) -> str:
@@ -84,6 +85,13 @@ def replay(df: DataFrame, files: int, tag: str) -> DataFrame:
     return spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
+def relay(stream: DataFrame) -> DataFrame:
+    """What a live query appends, as the source of the next one: operators whose state hangs on another's output run as two queries with a folder between them."""
+    rows = collect(stream, "append")
+    folder = rows.inputFiles()[0].rpartition("/")[0] if rows.inputFiles() else None
+    return stream.sparkSession.readStream.schema(rows.schema).parquet(folder) if folder else rows
+
+
 def collect(stream: DataFrame, mode: str) -> DataFrame:
     """Run to the end of what is there; the result is a Parquet table in the shared folder, never in the driver. Append mode adds files with each batch; in complete mode a batch
     writes the whole result anew, and the last one is read."""

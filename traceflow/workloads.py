@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from traceflow.flow import Flow, Graph, interleave
-from traceflow.functions.aggregates import Agg, burstiness, count, mean, total
+from traceflow.functions.aggregates import Agg, burstiness, count, mean, register_table_function, total
 from traceflow.operators import bounded, lookback, relational
 from traceflow.operators.index import SparseIndex
 from traceflow.operators.order import with_position
@@ -571,7 +571,19 @@ def overflow_fixed(spark, d):
     return bounded.tumbling(tables.cell(spark, d), HOUR, 10).agg(F.count_if("kept").alias("kept"), F.count_if(~F.col("kept")).alias("dropped"))
 
 
-@query("overflow_moving")
+BUFFER = f"""WITH RECURSIVE x AS (SELECT vpi, pos, t, row_number() OVER (PARTITION BY vpi ORDER BY pos) AS r FROM {CELL} c),
+ s AS (SELECT DISTINCT vpi, 0::BIGINT AS r, -1::BIGINT AS pos, []::BIGINT[] AS held, FALSE AS kept FROM x
+ UNION ALL SELECT x.vpi, x.r, x.pos, CASE WHEN len(h.held) < 5 THEN list_append(h.held, x.t) ELSE h.held END, len(h.held) < 5
+ FROM (SELECT s.vpi, s.r, x.t AS now, list_filter(s.held, lambda e: e > x.t - {HOUR}) AS held FROM s JOIN x ON x.vpi = s.vpi AND x.r = s.r + 1) h JOIN x ON x.vpi = h.vpi AND x.r = h.r + 1)"""
+
+
+@query("overflow_glide", BUFFER + " SELECT vpi, pos, len(held)::BIGINT AS n FROM s WHERE kept")
+def overflow_glide(spark, d):
+    """A moving window whose buffer holds five records a path: those dropped are in no window."""
+    return one(cells(spark, d).pick("vpi", pos="__pos").split("vpi").glide(span="1 h", max_rows=5).fold(pos=Agg("last", "pos"), n=count()))
+
+
+@query("overflow_moving", BUFFER + " SELECT vpi, count(*) FILTER (WHERE kept) AS kept, count(*) FILTER (WHERE NOT kept) AS dropped FROM s WHERE r > 0 GROUP BY vpi")
 def overflow_moving(spark, d):
     return bounded.moving(tables.cell(spark, d), HOUR, 5, ("vpi",)).groupBy("vpi").agg(F.count_if("kept").alias("kept"), F.count_if(~F.col("kept")).alias("dropped"))
 
@@ -638,3 +650,78 @@ def query_text(spark, d):
 
     g = compile_text("source cells\nfrom cells | split vci | pick vpi, len | split vpi | fold n=count() -> out", {"cells": tables.cell(spark, d)})
     return g.run()["out"]
+
+
+@query("scales_of_graph", ORACLE_SQL["burst_scales"])
+def scales_of_graph(spark, d):
+    out = one(cells(spark, d).scales(dict(SCALES), n=Agg("count", "len"), mean_len=mean("len")))
+    return out.select("scale", F.col("__win").alias("win"), "n", r6("mean_len"))
+
+
+@query("successive_by_split", f"SELECT vpi, win, n, lag(n) OVER (PARTITION BY vpi ORDER BY win) AS n_before FROM (SELECT vpi, t // {HOUR} AS win, count(*) AS n FROM {CELL} c GROUP BY ALL) x")
+def successive_by_split(spark, d):
+    return one(cells(spark, d).split("vpi").tumble("1 h").fold(n=count()).successive()).withColumnRenamed("__win", "win")
+
+
+@query("outliers_of_graph", ORACLE_SQL["previous_window_outlier"])
+def outliers_of_graph(spark, d):
+    return one(cells(spark, d).outliers("1 d", "len > m + 3 * sd", m=mean("len"), sd=Agg("stddev", "len")).pick("vci", pos="__pos"))
+
+
+@query("recent_of_graph", ORACLE_SQL["recent_in_other_stream"])
+def recent_of_graph(spark, d):
+    f = cells(spark, d)
+    return one(f.keep("vpi = 'error'").recent_in(f.keep("vpi = 'purchase'"), "vci", 50).pick("vci", pos="__pos"))
+
+
+@query("listed_of_graph", ORACLE_SQL["file_window_events"])
+def listed_of_graph(spark, d):
+    f = cells(spark, d)
+    f.graph.preload("tens", tables.cell(spark, d).select("vci").where("vci % 10 = 0"))
+    return one(f.listed("tens", "vci").pick("vci", pos="__pos"))
+
+
+WORDS = "SELECT word, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS word FROM conversations) x GROUP BY word"
+
+
+@query("expand_words", WORDS)
+def expand_words(spark, d):
+    """Each record becomes several: a table-valued operator as an expression."""
+    return one(Graph().source(tables.turn(spark, d)).expand("transform(split(part, ' '), w -> struct(w AS word))").split("word").fold(n=count()))
+
+
+class SplitWords:
+    def eval(self, text: str):
+        for word in [] if text is None else text.split(" "):
+            yield (word,)
+
+
+@query("expand_words_function", WORDS)
+def expand_words_function(spark, d):
+    """The same by a table function of the user."""
+    register_table_function("words", SplitWords, "word string")
+    return one(Graph().source(tables.turn(spark, d)).expand(function="words", args=("part",)).split("word").fold(n=count()))
+
+
+@query("text_windows", ORACLE_SQL["previous_window_outlier"] + f" UNION ALL SELECT pos, vci FROM {PREV} x WHERE pos - before <= 100")
+def text_windows(spark, d):
+    from traceflow.text import compile_text
+
+    g = compile_text(
+        """source cells
+from cells | outliers span=1d predicate="len > m + 3 * sd" ; m=mean(len) sd=stddev(len) | pick vci, pos=__pos -> odd
+from cells | lookback key=vci rows=100 | pick vci, pos=__pos -> recent""",
+        {"cells": tables.cell(spark, d)},
+    )
+    out = g.run()
+    return out["odd"].select("pos", "vci").unionByName(out["recent"].select("pos", "vci"))
+
+
+@query("stream_flagship", FLAG)
+def stream_flagship(spark, d):
+    """The flagship live, in two queries: packets are assembled as their fragments come, and counted from there."""
+    parts = live.replay(tables.fragment(spark, d).where("vci <> 'src0'"), 4, "flagship")
+    packets = live.relay(live.assemble(parts, "vci", "part", "last", ("proto",)))
+    sizes = packets.select("__t", "proto", F.octet_length("packet").alias("size"))
+    counted = live.tumble_fold(sizes, "100 us", {"n_de": Agg("count", "CASE WHEN proto = 'de' THEN 1 END"), "mean_len": mean("size")})
+    return live.collect(counted, "complete").select(F.col("__win").alias("win"), "n_de", r6("mean_len"))
