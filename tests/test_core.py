@@ -462,3 +462,103 @@ def test_extensions(spark):
     f.fold(rise=Agg("longest_rise", "v"), m=Agg("stable_mean", "d")).to("out")
     r = f.graph.run()["out"].first()
     assert r["rise"] == 3 and abs(r["m"] - 2 * 29 / 7) < 1e-12
+
+
+def test_scales_merge_like_plain_windows(stream):
+    widths = {"ten": 10, "forty": 40}
+    aggs = {"n": count(), "m": mean("len"), "top": Agg("max", "len")}
+    merged = flow(stream).split("kind").scales(widths, **aggs)
+    apart = flow(stream).split("kind").scales(widths | {"odd": 15}, **aggs)  # not a multiple of the finest: every record goes to each scale
+    a, b = ({tuple(r) for r in f.to("out").graph.run()["out"].select("kind", "scale", "__win", "n", F.round("m", 9), "top").collect() if r["scale"] != "odd"} for f in (merged, apart))
+    assert a == b
+    for name, w in widths.items():
+        plain = flow(stream).split("kind").tumble(w).fold(**aggs).to("out").graph.run()["out"]
+        assert {tuple(r) for r in plain.select("kind", F.lit(name), "__win", "n", F.round("m", 9), "top").collect()} == {r for r in a if r[1] == name}
+
+
+def test_scales_without_values(spark):
+    df = spark.createDataFrame([(1, 0, None), (2, 1, None)], "__t long, __pos long, len double")
+    assert {(r["scale"], r["m"]) for r in flow(df).scales({"a": 10, "b": 20}, m=mean("len")).to("out").graph.run()["out"].collect()} == {("a", None), ("b", None)}
+
+
+def test_successive_windows(stream):
+    got = flow(stream).split("kind").tumble(7).fold(n=count()).successive().to("out").graph.run()["out"].collect()
+    want, before = {}, {}
+    for r in sorted(stream.collect(), key=lambda r: r["__t"]):
+        want[r["kind"], r["__t"] // 7] = want.get((r["kind"], r["__t"] // 7), 0) + 1
+    for k, win in sorted(want):
+        before[k, win] = max((w for j, w in want if j == k and w < win), default=None)
+    assert {(r["kind"], r["__win"]): (r["n"], r["n_before"]) for r in got} == {k: (n, want.get((k[0], before[k]))) for k, n in want.items()}
+    with pytest.raises(GraphError):
+        flow(stream).successive()
+
+
+def test_outliers_of_substreams_with_null_keys(spark):
+    rows = [(0, 0, None, 1.0), (1, 1, "a", 5.0), (10, 2, None, 2.0), (11, 3, "a", 4.0), (12, 4, "b", 9.0)]
+    df = spark.createDataFrame(rows, "__t long, __pos long, kind string, len double")
+    got = flow(df).split("kind").outliers(10, "len > m", m=mean("len")).pick(pos="__pos").to("out").graph.run()["out"].collect()
+    assert [r["pos"] for r in got] == [2]
+
+
+def test_bounded_glide_is_the_bounded_buffer(spark, stream):
+    got = flow(stream).split("kind").pick(pos="__pos").glide(span=20, max_rows=3).fold(pos=Agg("last", "pos"), n=count()).to("out").graph.run()["out"].collect()
+    held, want = {}, set()
+    for r in sorted(stream.collect(), key=lambda r: r["__pos"]):
+        h = held[r["kind"]] = [t for t in held.get(r["kind"], []) if t > r["__t"] - 20]
+        if len(h) < 3:
+            h.append(r["__t"])
+            want.add(r["__pos"])
+    assert {r["pos"] for r in got} <= want and max(r["n"] for r in got) <= 3
+    kept = bounded.moving(stream, 20, 3, ("kind",)).where("kept")
+    assert {r["__pos"] for r in kept.collect()} == want
+    with pytest.raises(Exception, match="more than 3 records"):
+        flow(stream).glide(span=20, max_rows=3, overflow="fail").fold(n=count()).to("out").graph.run()["out"].collect()
+    with pytest.raises(GraphError):
+        flow(stream).glide(rows=5, max_rows=3)
+    odd = spark.createDataFrame([(1, 0, None, "a"), (2, 1, "a", None), (3, 2, "", "a")], "__t long, __pos long, x string, y string")
+    assert bounded.moving(odd, 20, 1, ("x", "y")).where("kept").count() == 3
+
+
+def test_lists_and_other_streams(stream):
+    f = flow(stream)
+    f.graph.preload("some", stream.select("vci").where("vci < 2"))
+    assert run(f.listed("some", "vci")) == run(flow(stream).keep("vci < 2"))
+    assert run(f.listed("some", "vci", "left_anti")) == run(flow(stream).keep("vci >= 2"))
+    with pytest.raises(GraphError):
+        f.listed("none", "vci")
+    got = {r["pos"] for r in f.keep("kind = 'a'").recent_in(f.keep("kind = 'b'"), "vci", 3).pick(pos="__pos").to("across").graph.run()["across"].collect()}
+    seen, want = [], set()
+    for r in sorted(stream.collect(), key=lambda r: r["__pos"]):
+        if r["kind"] == "b":
+            seen.append(r["vci"])
+        elif r["vci"] in seen[-3:]:
+            want.add(r["__pos"])
+    assert got == want
+
+
+def test_expand(spark, stream):
+    n = flow(stream).keep("vci < 3").expand("transform(sequence(0, vci), i -> struct(i AS i, kind AS kind))").fold(n=count()).to("out").graph.run()["out"].first()["n"]
+    assert n == sum(r["vci"] + 1 for r in stream.collect() if r["vci"] < 3)
+    with pytest.raises(GraphError):
+        flow(stream).expand()
+
+
+def test_narrow_projection_goes_before_lookback(stream):
+    f = flow(stream).lookback("vci", 5).pick("vci", size="length(kind)")
+    top, trace = optimize.rewrite(f.node)
+    assert "narrow projection before look-back" in trace and top.kind == "lookback"
+    assert run(f, True) == run(f, False)
+    for names, size in (((), "length(kind)"), (("vci",), "vci / len")):  # without the key; may raise
+        assert optimize.rewrite(flow(stream).lookback("vci", 5).pick(*names, size=size).node)[0].kind == "pick"
+
+
+def test_budget_refuses_before_the_run(stream):
+    f = flow(stream)
+    f.split("vci").lookback("kind", 10).to("recent")
+    f.split("vci").glide(rows=5).fold(n=count()).to("moving")
+    got = {(r["operator"], r["detail"]): (r["state_rows"], r["state_bytes"]) for r in capacity.estimate(f.graph).collect()}
+    assert got["split", "vci"][0] == 7 and got["lookback", "kind"][0] == 70 and got["glide", "5"][0] == 35
+    assert got["glide", "5"][1] == 35 * (8 + 9 + 8 + 16)  # vci, kind of one byte, len, the row
+    assert set(f.graph.run(budget=1 << 20)) == {"recent", "moving"}
+    with pytest.raises(GraphError, match="lookback kind"):
+        f.graph.run(budget=1000)

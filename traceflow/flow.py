@@ -206,10 +206,13 @@ class Graph:
         if not self.results:
             raise GraphError("a query needs a result")
 
-    def run(self, optimize: bool = True) -> dict[str, DataFrame]:
-        from traceflow.plans import lower, optimize as rules
+    def run(self, optimize: bool = True, budget: int | None = None) -> dict[str, DataFrame]:
+        """budget: bytes of state that an operator may need by the estimate; a query that needs more is refused before it runs."""
+        from traceflow.plans import capacity, lower, optimize as rules
 
         self.check()
+        if budget is not None:
+            capacity.refuse(self, budget)
         tops = {k: v.node for k, v in self.results.items()}
         if optimize:
             tops = {k: rules.rewrite(n)[0] for k, n in tops.items()}
