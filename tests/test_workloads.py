@@ -42,3 +42,15 @@ def test_equals_sql(spark, con, name):
 @pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="no tables")
 def test_nested_split_of_all_circuits(spark):
     assert workloads.QUERIES["nested_split_all"](spark, "/root/testdata/sf0.01").count() == 750
+
+
+@pytest.mark.skipif(not os.path.isdir(DIR), reason="no tables")
+@pytest.mark.parametrize("name", ["keyed_glide_span"])
+def test_span_windows_where_times_repeat(spark, tmp_path, name):
+    """Three records of each time, as in copies with shifted keys: each record still has its own row."""
+    duckdb.sql(f"COPY (SELECT event_id * 3 + i AS event_id, ts, user_id, event_type, value, props FROM read_parquet('{DIR}/events.parquet'), range(3) r(i)) TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    c = duckdb.connect()
+    c.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{tmp_path}/events.parquet')")
+    df = workloads.QUERIES[name](spark, str(tmp_path))
+    cur = c.execute(workloads.ORACLE_SQL[name])
+    assert rows(df.columns, df.collect()) == rows([d[0] for d in cur.description], cur.fetchall())

@@ -67,6 +67,7 @@ SPECS: dict[str, AggSpec] = {
     "approx_distinct": AggSpec(F.approx_count_distinct),
     "first": AggSpec(lambda v: F.min_by(v, _clock())),
     "last": AggSpec(lambda v: F.max_by(v, _clock())),
+    "own": AggSpec(lambda v: F.max_by(v, _clock())),  # of the record that a moving window belongs to, whatever else has its time; elsewhere of the last record
     "diff": AggSpec(lambda v: F.max_by(v, _clock()) - F.min_by(v, _clock())),
     "stable_mean": stable_mean(),
     "median": AggSpec(lambda v: F.percentile_approx(v, 0.5)),

@@ -373,7 +373,7 @@ def keyed_glide_rows(spark, d):
 
 @query("keyed_glide_span", f"SELECT vpi, pos, count(*) OVER (PARTITION BY vpi ORDER BY t RANGE BETWEEN {HOUR - 1} PRECEDING AND CURRENT ROW) AS n FROM {CELL} c")
 def keyed_glide_span(spark, d):
-    return one(cells(spark, d).split("vpi").glide(span="1 h").fold(n=count(), pos=Agg("max", "__pos")))
+    return one(cells(spark, d).split("vpi").glide(span="1 h").fold(n=count(), pos=Agg("own", "__pos")))
 
 
 @query("keyed_tumble_until", f"SELECT vci, win, count(*) AS n, max(t) AS last_t FROM (SELECT vci, t, CAST(coalesce(sum(CASE WHEN vpi = 'purchase' THEN 1 ELSE 0 END) OVER (PARTITION BY vci ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS win FROM {CELL} c) x GROUP BY 1, 2")
