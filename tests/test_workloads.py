@@ -45,7 +45,7 @@ def test_nested_split_of_all_circuits(spark):
 
 
 @pytest.mark.skipif(not os.path.isdir(DIR), reason="no tables")
-@pytest.mark.parametrize("name", ["keyed_glide_span"])
+@pytest.mark.parametrize("name", ["glide_span", "keyed_glide_span"])
 def test_span_windows_where_times_repeat(spark, tmp_path, name):
     """Three records of each time, as in copies with shifted keys: each record still has its own row."""
     duckdb.sql(f"COPY (SELECT event_id * 3 + i AS event_id, ts, user_id, event_type, value, props FROM read_parquet('{DIR}/events.parquet'), range(3) r(i)) TO '{tmp_path}/events.parquet' (FORMAT parquet)")

@@ -259,7 +259,7 @@ query("moving_mean_incremental", MOVING)(_form("moving"))
 
 @query("glide_span", f"SELECT pos, count(*) OVER (ORDER BY t RANGE BETWEEN {HOUR - 1} PRECEDING AND CURRENT ROW) AS n FROM {CELL} c")
 def glide_span(spark, d):
-    return one(cells(spark, d).glide(span="1 h").fold(n=count(), pos=Agg("max", "__pos")))
+    return one(cells(spark, d).glide(span="1 h").fold(n=count(), pos=Agg("own", "__pos")))
 
 
 PREV = f"(SELECT *, lag(pos) OVER (PARTITION BY vci ORDER BY pos) AS before FROM {CELL} c)"
