@@ -10,7 +10,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from traceflow.llm import bpe, components, decontaminate, language, licenses, neighbours, ngram_join, sharding, substrings, token_files, toxicity
+from traceflow.llm import bpe, common, components, decontaminate, language, licenses, neighbours, ngram_join, sharding, substrings, token_files, toxicity
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, component string, blobs string, prefix string"
 random.seed(11)
@@ -112,6 +112,24 @@ def test_join_repeated_ids_and_empty(spark, empty):
     assert [r["doc_id"] for r in ngram_join.keep_one_stage(spark, rows, "").collect()] == [1]
 
 
+def test_join_gathers_no_growing_side(spark, monkeypatch):
+    """Whatever the files' sizes, only the list of frequent elements may be broadcast; the tables of classes, members and edges never are."""
+    plans = []
+
+    def seen(df, *more):
+        plans.append(df._jdf.queryExecution().sparkPlan().toString())
+        return common.materialize(df, *more)
+
+    monkeypatch.setattr(ngram_join, "materialize", seen)
+    monkeypatch.setattr(components, "materialize", seen)
+    texts = [" ".join([*[f"w{k}" for k in range(60)], *[f"x{i}{k}" for k in range(i % 3)]]) for i in range(12)]
+    out = ngram_join.join_documents(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), 3, 80)
+    plans.append(out._jdf.queryExecution().sparkPlan().toString())
+    gathered = [line for p in plans for line in p.split("\n") if "BroadcastHashJoin" in line or "BroadcastNestedLoopJoin" in line]
+    assert sum("SortMergeJoin" in p for p in plans) >= 5
+    assert all("BroadcastHashJoin [element#" in line and "LeftOuter, BuildRight" in line for line in gathered)
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(0, 40)] + [(100, 101), (102, 101), (7, 300), (300, 200)]
     random.shuffle(edges)

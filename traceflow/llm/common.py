@@ -35,6 +35,12 @@ def materialize(df: DataFrame, tag: str, compression: str = "zstd") -> DataFrame
     return spark.read.schema(df.schema).parquet(path)
 
 
+def shuffled(df: DataFrame) -> DataFrame:
+    """A side of a join that grows with the input. Spark takes the size of its Parquet file for its own, and compressed columns may be many times larger in memory, so such a side is never
+    gathered in the driver to be broadcast."""
+    return df.hint("merge")
+
+
 def maybe_in(ids: DataFrame, column: str, most_bits: int = 1 << 26) -> Callable[[str], Column]:
     """A test of id columns against a Bloom filter of ids[column]: true for every id that is there, and for few others, so rows that cannot match need not be shuffled.
     Sixteen bits an id, two hashes; the filter is bounded by most_bits (8 MB). Beyond some four million ids more rows pass than need to: more work, the same result."""

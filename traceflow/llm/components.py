@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from traceflow.llm.common import lean, materialize
+from traceflow.llm.common import lean, materialize, shuffled
 
 
 def local_forest(edges: Iterable[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -46,12 +46,12 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         both = now.select("a", "b").union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
         # a < b in every row of now: larger neighbours of a node go to its smallest known node
-        large = now.join(least, "a").select(F.col("m").alias("a"), "b")
+        large = now.join(shuffled(least), "a").select(F.col("m").alias("a"), "b")
         up = large.groupBy("b").agg(F.min("a").alias("m"))
-        small = large.join(up, "b").select(F.col("m").alias("a"), F.when(F.col("a") == F.col("m"), F.col("b")).otherwise(F.col("a")).alias("b"))
+        small = large.join(shuffled(up), "b").select(F.col("m").alias("a"), F.when(F.col("a") == F.col("m"), F.col("b")).otherwise(F.col("a")).alias("b"))
         small = small.union(up.select(F.col("m").alias("a"), "b")).where("a <> b").distinct()
         new = materialize(small, "edges")
-        mids = new.select("a").distinct().join(new.select(F.col("b").alias("a")).distinct(), "a", "left_semi").limit(1).count()
+        mids = new.select("a").distinct().join(shuffled(new.select(F.col("b").alias("a")).distinct()), "a", "left_semi").limit(1).count()
         twice = new.groupBy("b").count().where("count > 1").limit(1).count()
         now = new
         if not mids and not twice:

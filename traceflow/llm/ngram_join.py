@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import documents, lean, materialize, maybe_in, mix, partitions, slices, sole
+from traceflow.llm.common import documents, lean, materialize, maybe_in, mix, partitions, shuffled, slices, sole
 from traceflow.llm.components import connected_components, local_forest
 
 SKETCH = 1 << 18
@@ -147,9 +147,10 @@ def candidate_components(groups: DataFrame, classes: DataFrame, percent: int, mo
     by_size = Window.partitionBy("element").orderBy("size", F.desc("leads"), "gid")
     lower = F.last(F.when(F.col("leads"), F.col("size")), ignorenulls=True).over(by_size.rowsBetween(Window.unboundedPreceding, -1))
     near = sized.where("blocks is null").withColumn("lower", lower).withColumn("upper", F.lead("size").over(by_size))
+    frequent = sized.where(F.coalesce(F.col("blocks"), F.col("size") * 0) > 0)  # names both sides, so the join stays an outer one, of which only the short list can be broadcast
     fits = (F.lit(100) * F.col("lower") >= F.lit(percent) * F.col("size")) | (F.col("leads") & (F.lit(100) * F.col("size") >= F.lit(percent) * F.col("upper")))
-    shared = near.where(fits).select("element", "gid", "leads", "blocks").union(sized.where("blocks is not null").select("element", "gid", "leads", "blocks"))
-    met = shared.join(classes.select("gid", "rep", "n_shingles", "cells"), "gid")
+    shared = near.where(fits).select("element", "gid", "leads", "blocks").union(frequent.select("element", "gid", "leads", "blocks"))
+    met = shared.join(shuffled(classes.select("gid", "rep", "n_shingles", "cells")), "gid")
     mine = F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")
     others = F.when(F.col("blocks").isNull(), F.array(F.lit(None).cast("int"))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))
     met = met.withColumn("mine", mine).withColumn("other", F.explode(others))
@@ -199,7 +200,7 @@ def refined(members: DataFrame, percent: int, block: int = 600, block_cells: int
     """Members again with finer components: inside a component, in blocks of bounded size, pairs whose fine counts exclude the similarity part. Bounds are from above, so no link is lost."""
     sums = members.groupBy("component").agg(F.count("*").alias("k"), F.sum(F.length("sketch") / 2).alias("s")).where("k > 1")
     blocks = sums.select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_cells)).cast("int").alias("blocks"))
-    placed = members.join(blocks, "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    placed = members.join(shuffled(blocks), "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     met = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     met = met.select("component", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "rep", "n_shingles", "sketch")
 
@@ -238,17 +239,17 @@ def refined(members: DataFrame, percent: int, block: int = 600, block_cells: int
     keys = ("component", "x", "y")
     edges = met.repartition(partitions(members.sparkSession), *keys).sortWithinPartitions(*keys).mapInArrow(lean(run), "a long, b long")
     finer = connected_components(edges).withColumnRenamed("node", "rep")
-    return members.select("rep", "copies", "n_shingles").join(finer, "rep")
+    return members.select("rep", "copies", "n_shingles").join(shuffled(finer), "rep")
 
 
 def differences(members: DataFrame, docs: DataFrame, n: int, rows_a_cut: int = 200) -> DataFrame:
     """component, rep, copies, size, delta: of each member's set only what it does not share with the set of its component's first member. The symmetric
     difference of two sets is that of their deltas, so links are exact, and near copies shrink to their edits. Components are dealt in cuts, each led by the first text."""
     counts = members.groupBy("component").agg(F.count("*").alias("k")).where("k > 1").select("component", F.ceil(F.col("k") / rows_a_cut).cast("int").alias("cuts"))
-    own = members.join(counts, "component").select("component", F.pmod(F.xxhash64("rep"), F.col("cuts")).cast("int").alias("cut"), F.lit(True).alias("member"), "rep", "copies")
+    own = members.join(shuffled(counts), "component").select("component", F.pmod(F.xxhash64("rep"), F.col("cuts")).cast("int").alias("cut"), F.lit(True).alias("member"), "rep", "copies")
     lead = counts.select("component", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), F.lit(False).alias("member"), F.col("component").alias("rep"), F.lit(0).cast("long").alias("copies"))
-    inside = maybe_in(members.join(counts, "component", "left_semi"), "rep")
-    texts = own.union(lead).join(docs.where(inside("doc_id")).select(F.col("doc_id").alias("rep"), "text"), "rep").select("component", "cut", "member", "rep", "copies", "text")
+    inside = maybe_in(members.join(shuffled(counts), "component", "left_semi"), "rep")
+    texts = shuffled(own.union(lead)).join(docs.where(inside("doc_id")).select(F.col("doc_id").alias("rep"), "text"), "rep").select("component", "cut", "member", "rep", "copies", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first = np.zeros(0, np.uint64)
@@ -301,7 +302,7 @@ def verified(members: DataFrame, docs: DataFrame, n: int, percent: int, block: i
     deltas = materialize(differences(members, docs, n), "deltas")
     sums = deltas.groupBy("component").agg(F.count("*").alias("k"), F.sum(F.length("delta") / 8).alias("s"))
     blocks = sums.select("component", F.greatest(F.ceil(F.col("k") / block), F.ceil(F.col("s") / block_shingles)).cast("int").alias("blocks"))
-    placed = deltas.join(blocks, "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    placed = deltas.join(shuffled(blocks), "component").withColumn("mine", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     met = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     met = met.select("component", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "rep", "copies", "size", "delta")
 
@@ -344,16 +345,16 @@ def join_documents(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     classes = classes.withColumn("prefix_key", F.xxhash64("prefix", "n_shingles"))
     classes = materialize(classes, "classes")
     groups = classes.groupBy("prefix_key").agg(F.min("rep").alias("gid"), F.first("n_shingles").alias("n_shingles"), F.first("prefix").alias("prefix"))
-    placed = classes.drop("sketch").join(groups.select("prefix_key", "gid"), "prefix_key")
+    placed = classes.drop("sketch").join(shuffled(groups.select("prefix_key", "gid")), "prefix_key")
     components = candidate_components(groups, placed, percent)
-    members = classes.select("rep", "copies", "n_shingles", "sketch").join(components.withColumnRenamed("node", "rep"), "rep")
+    members = classes.select("rep", "copies", "n_shingles", "sketch").join(shuffled(components.withColumnRenamed("node", "rep")), "rep")
     members = materialize(refined(materialize(members, "coarse"), percent), "members")
     found = materialize(verified(members, docs.where("doc_id is not null"), n, percent), "links")
     linked = connected_components(found.where("kind = 0").select("a", "b"))
     degree = found.where("kind = 1").groupBy(F.col("a").alias("rep")).agg(F.sum("b").alias("others"))
-    final = classes.select("digest", "rep", "copies").join(linked.withColumnRenamed("node", "rep"), "rep", "left").join(degree, "rep", "left")
+    final = classes.select("digest", "rep", "copies").join(shuffled(linked.withColumnRenamed("node", "rep")), "rep", "left").join(shuffled(degree), "rep", "left")
     final = final.select("digest", F.coalesce("component", "rep").alias("component_id"), (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    out = rows.select("doc_id", "n_shingles", "digest").join(final, "digest", "left")
+    out = rows.select("doc_id", "n_shingles", "digest").join(shuffled(final), "digest", "left")
     named = F.col("doc_id").isNotNull()
     return out.select("doc_id", "n_shingles", F.when(named, F.coalesce("component_id", "doc_id")).alias("component_id"), F.when(named, F.coalesce("n_links", F.lit(0))).otherwise(0).cast("long").alias("n_links"))
 
