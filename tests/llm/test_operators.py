@@ -543,6 +543,18 @@ def test_language_against_a_plain_coder(spark):
     assert [scorer.score(t) for t in ("²½", "①", "12 _!", "", None)] == [("und", 0.0)] * 5
 
 
+def test_words_rarely_ask_the_large_class(monkeypatch):
+    """Words are runs of letters whatever stands around them; the slow class is asked for mixed pieces only."""
+    import sys
+
+    every = [chr(c) for c in range(sys.maxunicode + 1) if not 0xD800 <= c < 0xE000]
+    assert [c for c in every if language.words_of(c)] == [c for c in every if any(x.isalpha() for x in c.lower())]
+    text = "alpha, x²beta_gamma\x1c①ñandú-Über 12! \u2028É"
+    assert language.words_of(text) == language.WORDS.findall(text.lower())
+    monkeypatch.setattr(language, "WORDS", None)
+    assert language.words_of("Alpha, it's 12 über É") == ["alpha", "it", "s", "über", "é"]
+
+
 def plain_score(model, text):
     """Noisy-or over sentences with a sign, each against a sentence without any."""
     left, quiet = 1.0, 1 + np.exp(model.bias)

@@ -33,8 +33,17 @@ WORDS = re.compile(r"[^\W\d_" + "".join(c for c in map(chr, range(sys.maxunicode
 ORDER = 4
 
 
+ASCII_WORDS = re.compile("[A-Za-z]+")
+
+
 def words_of(text: str) -> list[str]:
-    return WORDS.findall(text.lower())
+    found: list[str] = []
+    for p in text.lower().split():  # white space is no letter; the large class of WORDS is slow and is asked only where other letters and other signs stand together
+        if p.isalpha():
+            found.append(p)
+        else:
+            found += (ASCII_WORDS if p.isascii() else WORDS).findall(p)
+    return found
 
 
 class ByteTree:
