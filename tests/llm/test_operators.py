@@ -318,6 +318,19 @@ def test_neighbours(spark):
     assert neighbours.search(none, none).count() == 0 and neighbours.search(df, none).count() == 0
 
 
+def test_neighbour_work_grows_with_rows():
+    """A query visits twelve shards at most up to 786,432 nodes; a larger shard still finds the nearest, each query by itself."""
+    assert [-(-n // neighbours.shard_size(n)) for n in (1, 4096, 50_000, 513_000, 786_432)] == [1, 1, 12, 12, 12]
+    rng = np.random.default_rng(4)
+    v = rng.normal(size=(6000, 24)).astype(np.float32)
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    g = neighbours.Graph(v, neighbours.build(v))
+    ids = g.search(v[:100], 200)[0][:, :20]
+    best = np.argsort(-(v[:100] @ v.T), axis=1)[:, :20]
+    assert np.mean([len(set(a) & set(b)) / 20 for a, b in zip(ids.tolist(), best.tolist(), strict=True)]) >= 0.95
+    assert (np.concatenate([g.search(v[i : i + 1], 200)[0][:, :20] for i in range(10)]) == ids[:10]).all()
+
+
 def test_language(spark, empty):
     words = {"xx": ["alpha", "beta", "gamma"], "yy": ["ñandú", "çava", "über"]}
     rows = [(i, " ".join(random.choice(words[k]) for _ in range(20)), k) for i, k in enumerate(["xx", "yy"] * 20)] + [(90, None, "xx"), (91, "12 !!", "yy"), (92, "alpha", None)]

@@ -11,7 +11,6 @@ the query's own.
 
 from __future__ import annotations
 
-import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,117 +22,122 @@ from pyspark.sql.window import Window
 from traceflow.llm.common import lean, materialize
 
 
+def _nearest(s: np.ndarray, most: int, group: int = 32) -> tuple[np.ndarray, np.ndarray]:
+    """Of each row the columns of its `most` largest values, largest first, and the values. Those lie in the `most` groups of columns with the largest maxima."""
+    rows, n = s.shape
+    most, at = min(most, n), None
+    if n > 4 * group * most:
+        wide = np.full((rows, -(-n // group) * group), -np.inf, np.float32)
+        wide[:, :n] = s
+        wide = wide.reshape(rows, -1, group)
+        best = np.argpartition(-wide.max(axis=2), most - 1, axis=1)[:, :most]
+        s = np.take_along_axis(wide, best[:, :, None], 1).reshape(rows, -1)
+        at = (best[:, :, None] * group + np.arange(group)).reshape(rows, -1)
+    part = np.argpartition(-s, most - 1, axis=1)[:, :most]
+    values = np.take_along_axis(s, part, 1)
+    order = np.argsort(-values, axis=1, kind="stable")
+    part = np.take_along_axis(part, order, 1)
+    return part if at is None else np.take_along_axis(at, part, 1), np.take_along_axis(values, order, 1)
+
+
 class Graph:
-    """Flat neighbour matrices: level 0 has 2 * links columns, the others `links`; -1 is no neighbour."""
-
-    def __init__(self, vectors: np.ndarray, levels: list[np.ndarray], entry: int):
-        self.v, self.levels, self.entry = vectors, levels, entry
-        self.seen = np.zeros(len(vectors), np.int32)
-        self.stamp = 0
-
-    def greedy(self, q: np.ndarray, at: int, level: int) -> int:
-        best = float(self.v[at] @ q)
-        while True:
-            near = self.levels[level][at]
-            near = near[near >= 0]
-            if not len(near):
-                return at
-            s = self.v[near] @ q
-            k = int(s.argmax())
-            if s[k] <= best:
-                return at
-            at, best = int(near[k]), float(s[k])
-
-    def beam(self, q: np.ndarray, starts: list[int], level: int, width: int) -> list[tuple[float, int]]:
-        """The nearest `width` nodes found, nearest first."""
-        self.stamp += 1
-        seen, stamp, v, links = self.seen, self.stamp, self.v, self.levels[level]
-        seen[starts] = stamp
-        found = [(float(v[i] @ q), i) for i in starts]
-        open_ = [(-s, i) for s, i in found]
-        heapq.heapify(open_)
-        heapq.heapify(found)
-        while open_:
-            s, at = heapq.heappop(open_)
-            if len(found) >= width and -s < found[0][0]:
-                break
-            near = links[at]
-            near = near[near >= 0]
-            near = near[seen[near] != stamp]
-            if not len(near):
-                continue
-            seen[near] = stamp
-            scores = v[near] @ q
-            if len(found) >= width:
-                good = scores > found[0][0]
-                near, scores = near[good], scores[good]
-            for x, i in zip(scores.tolist(), near.tolist(), strict=True):
-                if len(found) < width:
-                    heapq.heappush(found, (x, i))
-                elif x > found[0][0]:
-                    heapq.heapreplace(found, (x, i))
-                else:
-                    continue
-                heapq.heappush(open_, (-x, i))
-        return sorted(found, reverse=True)
-
-    def search(self, q: np.ndarray, width: int) -> list[tuple[float, int]]:
-        at = self.entry
-        for level in range(len(self.levels) - 1, 0, -1):
-            at = self.greedy(q, at, level)
-        return self.beam(q, [at], 0, width)
-
-
-def _choose(v: np.ndarray, around: list[tuple[float, int]], most: int) -> list[int]:
-    """Diverse neighbours: one is passed over if it is nearer to a chosen one than to the node; what is missing is filled up with the nearest passed over."""
-    ids = np.array([i for _, i in around])
-    if len(ids) <= most:
-        return ids.tolist()
-    mutual = v[ids] @ v[ids].T
-    kept, late = [], []
-    for k in range(len(ids)):
-        if len(kept) == most:
-            break
-        if kept and (mutual[k, kept] > around[k][0]).any():
-            late.append(k)
-        else:
-            kept.append(k)
-    return ids[(kept + late)[:most]].tolist()
-
-
-def build(vectors: np.ndarray, links: int = 16, width: int = 100, seed: int = 7) -> Graph:
+    """Flat neighbour matrices, -1 is no neighbour: level 0 has 2 * links columns and a row for each node, the others `links` columns and rows for the first nodes only, which are those
+    that reach so high. Queries are answered many at a time, in step; none depends on the others."""
+
+    def __init__(self, vectors: np.ndarray, levels: list[np.ndarray]):
+        self.v, self.n = np.concatenate([vectors, np.zeros((1, vectors.shape[1]), np.float32)]), len(vectors)
+        # node n stands for no neighbour
+        self.levels = [np.concatenate([np.where(m < 0, self.n, m), np.full((1, m.shape[1]), self.n, np.int32)]) for m in levels]
+
+    def beam(self, q: np.ndarray, ids: np.ndarray, scores: np.ndarray, level: int, width: int, at_once: int = 8) -> tuple[np.ndarray, np.ndarray]:
+        """For each query the nearest `width` nodes found from the starts, nearest first; node n where there are fewer."""
+        links, n, k = self.levels[level], self.n, len(q)
+        none = len(links) - 1
+        rows = np.arange(k)[:, None]
+        seen = np.full((k, n + 1), -1, np.int32)
+        seen[rows, ids] = 0
+        seen[:, n] = 0
+        done, step = ids == n, 0
+        while not done.all():
+            pick = np.argsort(done, axis=1, kind="stable")[:, :at_once]  # the nearest open ones
+            nodes = np.where(np.take_along_axis(done, pick, 1), none, np.take_along_axis(ids, pick, 1))
+            np.put_along_axis(done, pick, True, 1)
+            near = links[nodes].reshape(k, -1)
+            new = seen[rows, near] < 0
+            place = step * near.shape[1] + 1 + np.broadcast_to(np.arange(near.shape[1], dtype=np.int32), near.shape)
+            r, c = np.nonzero(new)
+            seen[r, near[r, c]] = place[r, c]
+            new[r, c] = seen[r, near[r, c]] == place[r, c]  # a node that several of the opened ones name counts once
+            r, c = np.nonzero(new)
+            got = np.full(near.shape, -np.inf, np.float32)
+            got[r, c] = np.einsum("ij,ij->i", self.v[near[r, c]], q[r])
+            ids = np.concatenate([ids, np.where(new, near, n)], axis=1)
+            done = np.concatenate([done, ~new], axis=1)
+            keep, scores = _nearest(np.concatenate([scores, got], axis=1), width)
+            ids, done = np.take_along_axis(ids, keep, 1), np.take_along_axis(done, keep, 1)
+            step += 1
+        return ids, scores
+
+    def search(self, q: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+        top = len(self.levels) - 1
+        m = len(self.levels[top]) - 1
+        s = np.einsum("id,jd->ij", q, self.v[:m])
+        ids, scores = _nearest(s, 16)
+        for level in range(top, -1, -1):
+            ids, scores = self.beam(q, ids, scores, level, 16 if level else width)
+        return ids, scores
+
+
+def _diverse(v: np.ndarray, ids: np.ndarray, scores: np.ndarray, most: int) -> np.ndarray:
+    """Of each row's candidates (nearest first, -1 at the end) at most `most`: one is passed over if it is nearer to a chosen one than to the node; what is missing is filled up with
+    the nearest passed over."""
+    x = v[ids]
+    mutual = x @ x.transpose(0, 2, 1)
+    real = ids >= 0
+    out, kept, count = ~real, np.zeros(ids.shape, bool), np.zeros(len(ids), int)
+    for k in range(ids.shape[1]):
+        take = ~out[:, k] & (count < most)
+        kept[:, k] = take
+        count += take
+        out |= take[:, None] & (mutual[:, k] > scores)
+    order = np.argsort(np.where(kept, 0, np.where(real, 1, 2)), axis=1, kind="stable")[:, :most]
+    chosen = np.full((len(ids), most), -1, np.int32)
+    chosen[:, : order.shape[1]] = np.take_along_axis(ids, order, 1)
+    return chosen
+
+
+def build(vectors: np.ndarray, links: int = 16, width: int = 100, seed: int = 7, step: int = 256) -> list[np.ndarray]:
+    """The levels of a graph into which the nodes were put one after the other, the highest first: each is tied to diverse ones of the `width` nearest before it, found exactly by products of
+    blocks, and each keeps diverse ones of its ties in both directions."""
     n = len(vectors)
-    rng = np.random.default_rng(seed)
-    height = np.minimum((-np.log(rng.random(n)) / np.log(links)).astype(int), 6)
-    height[0] = height.max()
-    g = Graph(vectors, [np.full((n, links * (2 if k == 0 else 1)), -1, np.int32) for k in range(int(height[0]) + 1)], 0)
-    fill = [np.zeros(n, np.int32) for _ in g.levels]
-    for i in range(1, n):
-        q, at = vectors[i], g.entry
-        for level in range(len(g.levels) - 1, height[i], -1):
-            at = g.greedy(q, at, level)
-        starts = [at]
-        for level in range(int(height[i]), -1, -1):
-            around = g.beam(q, starts, level, width)
-            m, cap = g.levels[level], g.levels[level].shape[1]
-            chosen = _choose(vectors, around, links)
-            m[i, : len(chosen)] = chosen
-            fill[level][i] = len(chosen)
-            for j in chosen:
-                k = fill[level][j]
-                if k < cap:
-                    m[j, k] = i
-                    fill[level][j] = k + 1
-                else:
-                    ids = np.append(m[j], i)
-                    s = vectors[ids] @ vectors[j]
-                    order = np.argsort(-s)
-                    best = _choose(vectors, list(zip(s[order].tolist(), ids[order].tolist(), strict=True)), cap)
-                    m[j, : len(best)] = best
-                    m[j, len(best) :] = -1
-                    fill[level][j] = len(best)
-            starts = [x for _, x in around]
-    return g
+    height = np.minimum((-np.log(np.random.default_rng(seed).random(n)) / np.log(links)).astype(int), 6)
+    levels = []
+    for level in range(int(height.max()) + 1):
+        m, cap = int((height >= level).sum()), links * (1 if level else 2)
+        ties = np.full((m, links), -1, np.int32)
+        for a in range(0, m, step):
+            z = min(m, a + step)
+            s = vectors[a:z] @ vectors[:z].T
+            s[:, a:][np.triu_indices(z - a)] = -np.inf
+            ids, scores = _nearest(s, width)
+            ties[a:z] = _diverse(vectors, np.where(scores > -np.inf, ids, -1), scores, links)
+        i, c = np.nonzero(ties >= 0)
+        j = ties[i, c]
+        near = np.einsum("ij,ij->i", vectors[i], vectors[j])
+        i, j, near = np.r_[i, j], np.r_[j, i], np.r_[near, near]
+        order = np.lexsort((-near, i))
+        i, j, near = i[order], j[order], near[order]
+        rank = np.arange(len(i)) - np.searchsorted(i, i)
+        i, j, near, rank = (x[rank < width] for x in (i, j, near, rank))
+        made = np.full((m, cap), -1, np.int32)
+        for a in range(0, m, step):
+            lo, hi = np.searchsorted(i, [a, a + step])
+            wide = int(rank[lo:hi].max()) + 1 if hi > lo else 1
+            ids, scores = np.full((min(m, a + step) - a, wide), -1, np.int64), np.full((min(m, a + step) - a, wide), -np.inf, np.float32)
+            ids[i[lo:hi] - a, rank[lo:hi]], scores[i[lo:hi] - a, rank[lo:hi]] = j[lo:hi], near[lo:hi]
+            made[a : a + step] = _diverse(vectors, ids, scores, cap)
+        levels.append(made)
+    return levels
 
 
 def usable(df: DataFrame, column: str = "embedding") -> DataFrame:
@@ -142,7 +146,12 @@ def usable(df: DataFrame, column: str = "embedding") -> DataFrame:
     return df.where(v.isNotNull() & F.coalesce(fine, F.lit(False)))
 
 
-def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4096, links: int = 16, width: int = 100, beam: int = 200, block: int = 16_384, tasks: int = 128) -> DataFrame:
+def shard_size(n: int) -> int:
+    """A twelfth of the nodes, so that a query visits twelve shards however many nodes there are; 65,536 at most, for the memory of a task, and 4,096 at least."""
+    return min(65_536, max(4096, -(-n // 12)))
+
+
+def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | None = None, links: int = 16, width: int = 100, beam: int = 200, block: int = 16_384, tasks: int = 32) -> DataFrame:
     """query_id, rank, vec_id, score for queries (vec_id, embedding) against all rows of df (vec_id, embedding). A graph travels once for each block of queries: blocks hold up to
     `block` queries, and fewer (512 at least) only while shards alone give fewer than `tasks` tasks."""
     clean = F.transform("embedding", lambda x: x + F.lit(0.0).cast("float"))  # no negative zero
@@ -151,7 +160,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
     some = rows.withColumn("r", F.row_number().over(w)).where(F.col("r") <= top + 1)
     nodes = some.groupBy("embedding").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"))
     nodes = materialize(nodes.withColumn("dim", F.size("embedding")), "nodes")
-    sizes = {r["dim"]: max(1, -(-r["count"] // shard_rows)) for r in nodes.groupBy("dim").count().collect()}  # one row for each dimension
+    sizes = {r["dim"]: max(1, -(-r["count"] // (shard_rows or shard_size(r["count"])))) for r in nodes.groupBy("dim").count().collect()}  # one row for each dimension
     if not sizes:
         return rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     count = F.create_map(*[F.lit(x) for kv in sizes.items() for x in kv])
@@ -162,11 +171,12 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
 
         def done() -> pa.RecordBatch:
             held.sort(key=lambda h: h[1])
+            held[:] = [held[i] for i in np.random.default_rng(7).permutation(len(held))]
             v = np.array([h[0] for h in held], np.float32)
-            g = build(v, links, width)
-            stacked = np.concatenate([m.ravel() for m in g.levels])
-            row = [key[0], key[1], len(held), v.tobytes(), len(g.levels), stacked.tobytes(), [h[1] for h in held]]
-            types = (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.int32(), pa.binary(), pa.list_(pa.list_(pa.int64())))
+            levels = build(v, links, width)
+            stacked = np.concatenate([m.ravel() for m in levels])
+            row = [key[0], key[1], len(held), v.tobytes(), [len(m) for m in levels], stacked.tobytes(), [h[1] for h in held]]
+            types = (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.int32()), pa.binary(), pa.list_(pa.list_(pa.int64())))
             return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types, strict=True)], ["dim", "shard", "n", "vectors", "levels", "neighbours", "ids"])
 
         for b in batches:
@@ -181,7 +191,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
 
     total = sum(sizes.values())
     dealt = nodes.withColumn("shard", shard).repartition(total, "dim", "shard").sortWithinPartitions("dim", "shard")
-    graphs = materialize(dealt.mapInArrow(lean(make), "dim int, shard int, n int, vectors binary, levels int, neighbours binary, ids array<array<long>>"), "graphs")
+    graphs = materialize(dealt.mapInArrow(lean(make), "dim int, shard int, n int, vectors binary, levels array<int>, neighbours binary, ids array<array<long>>"), "graphs")
 
     asked = usable(queries).select(F.col("vec_id").alias("query_id"), clean.alias("embedding")).withColumn("dim", F.size("embedding"))
     n = asked.count()
@@ -195,17 +205,19 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int = 4
                 r = {c: b.column(c)[k].as_py() for c in b.schema.names if c != "asked"}
                 v = np.frombuffer(r["vectors"], np.float32).reshape(r["n"], r["dim"])
                 flat, levels, at = np.frombuffer(r["neighbours"], np.int32), [], 0
-                for level in range(r["levels"]):
+                for level, m in enumerate(r["levels"]):
                     wide = links * (2 if level == 0 else 1)
-                    levels.append(flat[at : at + r["n"] * wide].reshape(r["n"], wide))
-                    at += r["n"] * wide
-                g, asked = Graph(v, levels, 0), b.column("asked")[k].values
+                    levels.append(flat[at : at + m * wide].reshape(m, wide))
+                    at += m * wide
+                g, asked = Graph(v, levels), b.column("asked")[k].values
                 names = asked.field("query_id").to_pylist()
                 vectors = asked.field("embedding").flatten().to_numpy(zero_copy_only=False).reshape(-1, r["dim"])
-                for first in range(0, len(names), 512):  # answers leave in small batches
+                for first in range(0, len(names), 128):  # queries in step; answers leave in small batches
                     out = []
-                    for name, q in zip(names[first : first + 512], vectors[first : first + 512], strict=True):
-                        near = [i for _, i in g.search(q, beam)][: top + 8]
+                    some = vectors[first : first + 128]
+                    nearest = g.search(some, beam)[0][:, : top + 8]
+                    for name, q, near in zip(names[first : first + 128], some, nearest, strict=True):
+                        near = near[near < r["n"]].tolist()
                         exact = v[near].astype(np.float64) @ q.astype(np.float64)
                         best = sorted((-s, i) for s, n in zip(exact.tolist(), near, strict=True) for i in r["ids"][n] if i != name)
                         out += [(name, i, -s) for s, i in best[:top]]
