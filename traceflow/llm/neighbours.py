@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from traceflow.llm.common import lean, materialize
+from traceflow.llm.common import lean, materialize, shuffled
 
 
 def _nearest(s: np.ndarray, most: int, group: int = 32) -> tuple[np.ndarray, np.ndarray]:
@@ -224,7 +224,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
                     cols = zip(*out, strict=True) if out else ((), (), ())
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], ["query_id", "vec_id", "score"])
 
-    joined = sent.join(graphs, ["dim", "shard"]).repartition(max(1, min(blocks * total, 4096)), "dim", "shard", "block")
+    joined = sent.join(shuffled(graphs), ["dim", "shard"]).repartition(max(1, min(blocks * total, 4096)), "dim", "shard", "block")
     found = joined.mapInArrow(lean(answer), "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
