@@ -1,6 +1,7 @@
 """Each operator against a plain version, with null, empty, long, tied and repeated rows and clashing extra columns."""
 
 import collections
+import glob
 import hashlib
 import random
 import zlib
@@ -331,6 +332,48 @@ def test_neighbour_work_grows_with_rows():
     assert (np.concatenate([g.search(v[i : i + 1], 200)[0][:, :20] for i in range(10)]) == ids[:10]).all()
 
 
+def _recall(rows, v: np.ndarray, top: int = 20) -> float:
+    """The share of the true `top` of every 20th vector, itself left out, that was found."""
+    got = collections.defaultdict(set)
+    for r in rows:
+        got[r["query_id"]].add(r["vec_id"])
+    s = v[::20] @ v.T
+    s[np.arange(len(s)), np.arange(len(s)) * 20] = -9
+    return float(np.mean([len(got[20 * q] & set(best)) / top for q, best in enumerate(np.argsort(-s, axis=1)[:, :top].tolist())]))
+
+
+def _stored(spark, tag: str) -> set[str]:
+    return set(glob.glob(f"{common.shared_root(spark).removeprefix('file://')}/{tag}-*"))
+
+
+def test_neighbour_graphs_hold_more_than_a_shard(spark):
+    """Some 9,000 nodes are one graph, tied in three slices; before, they were three graphs and a query visited each."""
+    v = np.random.default_rng(5).normal(size=(9000, 8)).astype(np.float32)
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    df = spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<float>")
+    before = _stored(spark, "graphs")
+    assert _recall(neighbours.search(df, df.where("vec_id % 20 = 0")).collect(), v) >= 0.95
+    (made,) = _stored(spark, "graphs") - before
+    assert spark.read.parquet(made).count() == 1
+    sizes = neighbours.level_sizes(3000)
+    parts = [neighbours.tie(v[:3000], sizes, a, min(3000, a + 1024)) for a in range(0, 3000, 1024)]
+    whole = neighbours.build(v[:3000])
+    assert all((a == b).all() for a, b in zip(neighbours.close(v[:3000], [np.concatenate(x) for x in zip(*parts, strict=True)]), whole, strict=True))
+
+
+def test_neighbour_cells(spark):
+    """Where near vectors lie together, a query visits few of the cells; where they do not, as many as the sample of queries needs."""
+    rng = np.random.default_rng(6)
+    for spread, least, most in ((0.05, 1, 4), (9.0, 5, 18)):
+        v = (np.repeat(rng.normal(size=(9, 16)), 133, axis=0) + spread * rng.normal(size=(9 * 133, 16))).astype(np.float32)
+        v /= np.linalg.norm(v, axis=1, keepdims=True)
+        df = spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<float>")
+        nodes = df.selectExpr("embedding", "16 as dim")
+        asked = df.where("vec_id % 20 = 0").selectExpr("vec_id as query_id", "embedding", "16 as dim")
+        assert least <= neighbours._visits(nodes, asked, {16: neighbours.centers_of(v, 18)}, 20)[16] <= most
+        assert _recall(neighbours.search(df, df.where("vec_id % 20 = 0"), shard_rows=100).collect(), v) >= 0.9
+
+
 def test_language(spark, empty):
     words = {"xx": ["alpha", "beta", "gamma"], "yy": ["ñandú", "çava", "über"]}
     rows = [(i, " ".join(random.choice(words[k]) for _ in range(20)), k) for i, k in enumerate(["xx", "yy"] * 20)] + [(90, None, "xx"), (91, "12 !!", "yy"), (92, "alpha", None)]

@@ -1,9 +1,10 @@
-"""Approximate nearest neighbours by hierarchical navigable small worlds, one graph per shard.
+"""Approximate nearest neighbours by hierarchical navigable small worlds.
 
-Equal vectors are one node (the smallest top + 1 ids of each are kept, more can never be returned), nodes are dealt to shards by hash, and each shard's graph
-is a Parquet row of flat arrays: vectors, and per level a matrix of neighbours. Queries travel in blocks to every shard; each returns its best, scored in double precision
-on the original vectors, and the answers are merged. Nearness is the inner product; on vectors of equal length that is the cosine, which the graph needs
-to work well.
+Equal vectors are one node (the smallest top + 1 ids of each are kept, more can never be returned). Up to 65,536 nodes are one graph, so the work of a query does not follow their number; more
+are dealt to cells of near nodes, each a graph (or several, by hash, if it is too large for one), and a query visits as many cells as a bounded sample of queries, answered by brute force,
+shows to be needed. Nodes are tied by slices, so that one graph is the work of many tasks. A graph travels as flat arrays: vectors, and per level a matrix of neighbours. Queries go in blocks
+to the graphs that they visit; each returns its best, scored in double precision on the original vectors, and the answers are merged. Nearness is the inner product; on vectors of equal length
+that is the cosine, which the graph needs to work well.
 
 Null, zero and non-finite vectors take no part; vectors of different dimension never meet; ties go to the smaller id; repeated ids are separate candidates, but none equal to
 the query's own.
@@ -12,28 +13,30 @@ the query's own.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
 from pyspark.sql.window import Window
 
 from traceflow.llm.common import lean, materialize, shuffled
 
 
-def _nearest(s: np.ndarray, most: int, group: int = 32) -> tuple[np.ndarray, np.ndarray]:
-    """Of each row the columns of its `most` largest values, largest first, and the values. Those lie in the `most` groups of columns with the largest maxima."""
+def _nearest(s: np.ndarray, most: int, group: int = 16) -> tuple[np.ndarray, np.ndarray]:
+    """Of each row the columns of its `most` largest values, largest first, and the values. Those lie in the `most` groups of columns with the largest maxima, or in no group; the columns of a
+    group lie far apart, so that the maxima of all groups are taken at once."""
     rows, n = s.shape
     most, at = min(most, n), None
     if n > 4 * group * most:
-        wide = np.full((rows, -(-n // group) * group), -np.inf, np.float32)
-        wide[:, :n] = s
-        wide = wide.reshape(rows, -1, group)
-        best = np.argpartition(-wide.max(axis=2), most - 1, axis=1)[:, :most]
-        s = np.take_along_axis(wide, best[:, :, None], 1).reshape(rows, -1)
-        at = (best[:, :, None] * group + np.arange(group)).reshape(rows, -1)
-    part = np.argpartition(-s, most - 1, axis=1)[:, :most]
+        wide = n // group
+        best = np.argpartition(s[:, : wide * group].reshape(rows, group, wide).max(axis=1), wide - most, axis=1)[:, wide - most :]
+        rest = np.broadcast_to(np.arange(wide * group, n), (rows, n - wide * group))
+        at = np.concatenate([(best[:, None] + wide * np.arange(group)[:, None]).reshape(rows, -1), rest], axis=1)
+        s = np.take_along_axis(s, at, 1)
+    part = np.argpartition(s, s.shape[1] - most, axis=1)[:, s.shape[1] - most :]
     values = np.take_along_axis(s, part, 1)
     order = np.argsort(-values, axis=1, kind="stable")
     part = np.take_along_axis(part, order, 1)
@@ -106,24 +109,35 @@ def _diverse(v: np.ndarray, ids: np.ndarray, scores: np.ndarray, most: int) -> n
     return chosen
 
 
-def build(vectors: np.ndarray, links: int = 16, width: int = 100, seed: int = 7, step: int = 256) -> list[np.ndarray]:
-    """The levels of a graph into which the nodes were put one after the other, the highest first: each is tied to diverse ones of the `width` nearest before it, found exactly by products of
-    blocks, and each keeps diverse ones of its ties in both directions."""
-    n = len(vectors)
+def level_sizes(n: int, links: int = 16, seed: int = 7) -> list[int]:
+    """How many nodes reach each level; they are the first ones."""
     height = np.minimum((-np.log(np.random.default_rng(seed).random(n)) / np.log(links)).astype(int), 6)
-    levels = []
-    for level in range(int(height.max()) + 1):
-        m, cap = int((height >= level).sum()), links * (1 if level else 2)
-        ties = np.full((m, links), -1, np.int32)
-        for a in range(0, m, step):
-            z = min(m, a + step)
+    return [int((height >= level).sum()) for level in range(int(height.max()) + 1)]
+
+
+def tie(vectors: np.ndarray, sizes: list[int], first: int, end: int, links: int = 16, width: int = 100, step: int = 256) -> list[np.ndarray]:
+    """Per level the ties of the nodes from first to end: diverse ones of the `width` nearest before it, found exactly by products of blocks. Nodes after the end are not needed."""
+    tied = []
+    for m in sizes:
+        ties = np.full((max(0, min(end, m) - first), links), -1, np.int32)
+        for a in range(first, min(end, m), step):
+            z = min(end, m, a + step)
             s = vectors[a:z] @ vectors[:z].T
             s[:, a:][np.triu_indices(z - a)] = -np.inf
             ids, scores = _nearest(s, width)
-            ties[a:z] = _diverse(vectors, np.where(scores > -np.inf, ids, -1), scores, links)
+            ties[a - first : z - first] = _diverse(vectors, np.where(scores > -np.inf, ids, -1), scores, links)
+        tied.append(ties)
+    return tied
+
+
+def close(vectors: np.ndarray, tied: list[np.ndarray], links: int = 16, width: int = 100, step: int = 256) -> list[np.ndarray]:
+    """The levels of a graph: each node keeps diverse ones of its ties in both directions."""
+    levels = []
+    for level, ties in enumerate(tied):
+        m, cap = len(ties), links * (1 if level else 2)
         i, c = np.nonzero(ties >= 0)
         j = ties[i, c]
-        near = np.einsum("ij,ij->i", vectors[i], vectors[j])
+        near = np.concatenate([np.einsum("ij,ij->i", vectors[i[a : a + 65_536]], vectors[j[a : a + 65_536]]) for a in range(0, max(1, len(i)), 65_536)])
         i, j, near = np.r_[i, j], np.r_[j, i], np.r_[near, near]
         order = np.lexsort((-near, i))
         i, j, near = i[order], j[order], near[order]
@@ -140,6 +154,11 @@ def build(vectors: np.ndarray, links: int = 16, width: int = 100, seed: int = 7,
     return levels
 
 
+def build(vectors: np.ndarray, links: int = 16, width: int = 100, seed: int = 7, step: int = 256) -> list[np.ndarray]:
+    """The levels of a graph into which the nodes were put one after the other, the highest first."""
+    return close(vectors, tie(vectors, level_sizes(len(vectors), links, seed), 0, len(vectors), links, width, step), links, width, step)
+
+
 def usable(df: DataFrame, column: str = "embedding") -> DataFrame:
     v = F.col(column)
     fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
@@ -147,57 +166,196 @@ def usable(df: DataFrame, column: str = "embedding") -> DataFrame:
 
 
 def shard_size(n: int) -> int:
-    """A twelfth of the nodes, so that a query visits twelve shards however many nodes there are; 65,536 at most, for the memory of a task, and 4,096 at least."""
+    """So many nodes are tied by one task: a twelfth of all, so that twelve tasks share the work however many nodes there are; 65,536 at most, and 4,096 at least."""
     return min(65_536, max(4096, -(-n // 12)))
 
 
+def graph_size(dim: int) -> int:
+    """The most nodes of one graph, for the memory of a task: 65,536, and 32 MB of vectors."""
+    return max(1, min(65_536, (32 << 20) // (4 * dim)))
+
+
+def _by_dim(b: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Of each dimension its rows in the batch and their vectors."""
+    dims = b.column("dim").to_numpy()
+    for dim in np.unique(dims):
+        rows = np.flatnonzero(dims == dim)
+        yield int(dim), rows, b.column("embedding").take(pa.array(rows)).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
+
+
+def centers_of(sample: np.ndarray, cells: int, rounds: int = 8, seed: int = 7) -> np.ndarray:
+    """Directions to which the sampled vectors are near, by alternating between the nearest direction of each vector and the mean direction of each cell."""
+    x = sample / np.linalg.norm(sample, axis=1, keepdims=True)
+    found = x[np.random.default_rng(seed).permutation(len(x))[:cells]]
+    for _ in range(rounds):
+        cell = np.concatenate([(x[a : a + 4096] @ found.T).argmax(axis=1) for a in range(0, len(x), 4096)])
+        sums = np.zeros_like(found)
+        np.add.at(sums, cell, x)
+        long = np.linalg.norm(sums, axis=1, keepdims=True)
+        found = np.where(long > 0, sums / np.maximum(long, 1e-30), found).astype(np.float32)
+    return found
+
+
+def _visits(nodes: DataFrame, asked: DataFrame, centers: dict[int, np.ndarray], top: int, most: int = 256, share: float = 0.98) -> dict[int, int]:
+    """For each dimension with cells how many a query has to visit, the nearest first: of the true `top` nearest nodes of at most `most` sampled queries, found by brute force among all
+    nodes, `share` lie in so many."""
+    first = Window.partitionBy("dim").orderBy(F.xxhash64("query_id"), "query_id")
+    some = asked.where(F.col("dim").isin(list(centers))).withColumn("r", F.row_number().over(first)).where(F.col("r") <= most)
+    by: dict[int, list] = {}
+    for r in some.select("dim", "embedding").collect():  # at most `most` rows for each dimension
+        by.setdefault(r["dim"], []).append(r["embedding"])
+    queries = {dim: np.array(vs, np.float32) for dim, vs in by.items()}
+
+    def truth(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for b in batches:
+            for dim, _, v in _by_dim(b):
+                if dim not in queries:
+                    continue
+                q = queries[dim]
+                ids, s = _nearest(q @ v.T, top + 1)
+                s = np.where((v[ids] == q[:, None]).all(axis=2), -np.inf, s)  # the query's own node
+                cell = (v[ids] @ centers[dim].T).argmax(axis=2)
+                if dim in best:
+                    s, cell = np.concatenate([best[dim][0], s], axis=1), np.concatenate([best[dim][1], cell], axis=1)
+                at, s = _nearest(s, top)
+                best[dim] = s, np.take_along_axis(cell, at, 1)
+        for dim, (s, cell) in best.items():
+            r, c = np.nonzero(s > -np.inf)
+            cols = (np.full(len(r), dim), r, s[r, c], cell[r, c])
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, (pa.int32(), pa.int32(), pa.float32(), pa.int32()), strict=True)], ["dim", "q", "score", "cell"])
+
+    near = Window.partitionBy("dim", "q").orderBy(F.desc("score"), "cell")
+    true = nodes.select("dim", "embedding").mapInArrow(lean(truth), "dim int, q int, score float, cell int").withColumn("r", F.row_number().over(near)).where(F.col("r") <= top)
+    places: dict[int, list[int]] = {}
+    for r in true.collect() if queries else []:  # at most `top` rows for each of these queries
+        c = centers[r["dim"]] @ queries[r["dim"]][r["q"]]
+        places.setdefault(r["dim"], []).append(int((c > c[r["cell"]]).sum()) + 1)
+    return {dim: int(np.quantile(places[dim], share, method="inverted_cdf")) if dim in places else len(c) for dim, c in centers.items()}
+
+
 def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | None = None, links: int = 16, width: int = 100, beam: int = 200, block: int = 16_384, tasks: int = 32) -> DataFrame:
-    """query_id, rank, vec_id, score for queries (vec_id, embedding) against all rows of df (vec_id, embedding). A graph travels once for each block of queries: blocks hold up to
-    `block` queries, and fewer (512 at least) only while shards alone give fewer than `tasks` tasks."""
+    """query_id, rank, vec_id, score for queries (vec_id, embedding) against all rows of df (vec_id, embedding). A graph has `shard_rows` nodes at most and travels once for each block of queries:
+    blocks hold up to some `block` queries, and fewer (512 at least) only while graphs alone give fewer than `tasks` tasks."""
     clean = F.transform("embedding", lambda x: x + F.lit(0.0).cast("float"))  # no negative zero
     rows = usable(df).select("vec_id", clean.alias("embedding"))
     w = Window.partitionBy("embedding").orderBy("vec_id")
     some = rows.withColumn("r", F.row_number().over(w)).where(F.col("r") <= top + 1)
     nodes = some.groupBy("embedding").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"))
     nodes = materialize(nodes.withColumn("dim", F.size("embedding")), "nodes")
-    sizes = {r["dim"]: max(1, -(-r["count"] // (shard_rows or shard_size(r["count"])))) for r in nodes.groupBy("dim").count().collect()}  # one row for each dimension
+    sizes = {r["dim"]: r["count"] for r in nodes.groupBy("dim").count().collect()}  # one row for each dimension
+    spark = rows.sparkSession
     if not sizes:
-        return rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    count = F.create_map(*[F.lit(x) for kv in sizes.items() for x in kv])
-    shard = F.pmod(F.xxhash64("embedding"), F.element_at(count, F.col("dim"))).cast("int")
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    fits = {dim: min(shard_rows or 65_536, graph_size(dim)) for dim in sizes}
+    asked = usable(queries).select(F.col("vec_id").alias("query_id"), clean.alias("embedding")).withColumn("dim", F.size("embedding"))
 
-    def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, held = None, []
+    cells = {dim: -(-3 * n // (2 * fits[dim])) for dim, n in sizes.items() if n > fits[dim]}
+    centers, visits = {}, {}
+    if cells:  # fitted on a sample by hash of some 64 nodes for each cell, 65,536 at most unless there are more cells
+        rate = F.create_map(*[F.lit(x) for dim, c in cells.items() for x in (dim, max(1, sizes[dim] // max(c, min(64 * c, 65_536))))])
+        sampled: dict[int, list] = {}
+        for r in nodes.where(F.col("dim").isin(list(cells)) & (F.pmod(F.xxhash64("embedding", F.lit("sample")), F.element_at(rate, F.col("dim"))) == 0)).select("dim", "embedding").toLocalIterator():
+            sampled.setdefault(r["dim"], []).append(np.array(r["embedding"], np.float32))
+        centers = {dim: centers_of(np.array(sorted(vs, key=bytes)), cells[dim]) for dim, vs in sampled.items()}
+        visits = _visits(nodes, asked, centers, top)
+
+    def in_cells(df: DataFrame, name: str, visits: dict[int, int]) -> DataFrame:
+        """df (name, embedding, dim) with a row for each of the nearest cells."""
+        if not centers:
+            return df.select(name, "embedding", "dim", F.lit(0).alias("cell"))
+
+        def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for whole in batches:
+                for b in (whole.slice(a, 1024) for a in range(0, whole.num_rows, 1024)):
+                    for dim, rows, v in _by_dim(b):
+                        c = _nearest(v @ centers[dim].T, visits.get(dim, 1))[0] if dim in centers else np.zeros((len(rows), 1), int)
+                        taken = b.take(pa.array(np.repeat(rows, c.shape[1])))
+                        yield pa.RecordBatch.from_arrays([taken.column(x) for x in (name, "embedding", "dim")] + [pa.array(c.ravel(), pa.int32())], [name, "embedding", "dim", "cell"])
+
+        df = df.select(name, "embedding", "dim")
+        return df.mapInArrow(lean(assign), StructType([*df.schema.fields, StructField("cell", IntegerType())]))
+
+    def counts(df: DataFrame) -> dict[tuple[int, int], int]:
+        return {(r["dim"], r["cell"]): r["count"] for r in df.groupBy("dim", "cell").count().collect()}  # one row for each cell
+
+    def dealt(df: DataFrame, name: str, among: dict[tuple[int, int], int]) -> DataFrame:
+        plan = spark.createDataFrame([(d, c, n) for (d, c), n in among.items()], f"dim int, cell int, {name} int")
+        return df.join(F.broadcast(plan), ["dim", "cell"])  # one row for each cell
+
+    located, routed = in_cells(nodes, "ids", {}), in_cells(asked, "query_id", visits)
+    parts = {(d, c): -(-n // fits[d]) for (d, c), n in counts(located).items()}
+    total = sum(parts.values())
+    blocks = {c: max(1, -(-n // block), min(-(-n // 512), -(-tasks // total))) for c, n in counts(routed).items()}
+    keys = ["dim", "cell", "part"]
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held, names = None, [], []
 
         def done() -> pa.RecordBatch:
-            held.sort(key=lambda h: h[1])
-            held[:] = [held[i] for i in np.random.default_rng(7).permutation(len(held))]
-            v = np.array([h[0] for h in held], np.float32)
-            levels = build(v, links, width)
-            stacked = np.concatenate([m.ravel() for m in levels])
-            row = [key[0], key[1], len(held), v.tobytes(), [len(m) for m in levels], stacked.tobytes(), [h[1] for h in held]]
-            types = (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.int32()), pa.binary(), pa.list_(pa.list_(pa.int64())))
-            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types, strict=True)], ["dim", "shard", "n", "vectors", "levels", "neighbours", "ids"])
+            order = np.array(sorted(range(len(names)), key=names.__getitem__))[np.random.default_rng(7).permutation(len(names))]
+            v = np.concatenate(held)[order]
+            row = [*key, len(names), v.tobytes(), [names[i] for i in order]]
+            types = (pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.list_(pa.int64())))
+            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types, strict=True)], [*keys, "n", "vectors", "ids"])
 
         for b in batches:
-            for d, s, v, ids in zip(*[b.column(c).to_pylist() for c in ("dim", "shard", "embedding", "ids")], strict=True):
-                if key != (d, s):
+            of = np.stack([b.column(c).to_numpy() for c in keys], axis=1)
+            cuts = [0, *(np.flatnonzero((of[1:] != of[:-1]).any(axis=1)) + 1).tolist(), len(of)]
+            for a, z in zip(cuts, cuts[1:]):
+                if a == z:
+                    continue
+                if key != (new := tuple(of[a].tolist())):
                     if held:
                         yield done()
-                    key, held = (d, s), []
-                held.append((v, ids))
+                    key, held, names = new, [], []
+                held.append(b.column("embedding").slice(a, z - a).flatten().to_numpy(zero_copy_only=False).reshape(z - a, key[0]))
+                names += b.column("ids").slice(a, z - a).to_pylist()
         if held:
             yield done()
 
-    total = sum(sizes.values())
-    dealt = nodes.withColumn("shard", shard).repartition(total, "dim", "shard").sortWithinPartitions("dim", "shard")
-    graphs = materialize(dealt.mapInArrow(lean(make), "dim int, shard int, n int, vectors binary, levels array<int>, neighbours binary, ids array<array<long>>"), "graphs")
+    parted = dealt(located, "parts", parts).withColumn("part", F.pmod(F.xxhash64("embedding"), F.col("parts")).cast("int")).drop("parts")
+    parted = parted.repartition(total, *keys).sortWithinPartitions(*keys)
+    packed = materialize(parted.mapInArrow(lean(pack), "dim int, cell int, part int, n int, vectors binary, ids array<array<long>>"), "packed")
+    size = {d: -(-min(shard_size(n), fits[d]) // 256) * 256 for d, n in sizes.items()}  # whole blocks
 
-    asked = usable(queries).select(F.col("vec_id").alias("query_id"), clean.alias("embedding")).withColumn("dim", F.size("embedding"))
-    n = asked.count()
-    blocks = max(1, -(-n // block), min(-(-n // 512), -(-tasks // total)))
-    packed = asked.groupBy("dim", F.pmod(F.xxhash64("query_id"), F.lit(blocks)).alias("block")).agg(F.collect_list(F.struct("query_id", "embedding")).alias("asked"))
-    sent = packed.withColumn("shard", F.explode(F.sequence(F.lit(0), F.element_at(count, F.col("dim")) - 1)))
+    def tied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for r in b.to_pylist():
+                n, first = r["n"], r["slice"] * size[r["dim"]]
+                if first < n:
+                    found = tie(np.frombuffer(r["vectors"], np.float32).reshape(n, r["dim"]), level_sizes(n, links), first, min(n, first + size[r["dim"]]), links, width)
+                    made = [*(r[k] for k in keys), r["slice"], np.concatenate([t.ravel() for t in found]).tobytes()]
+                    types = (pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary())
+                    yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(made, types, strict=True)], [*keys, "slice", "ties"])
+
+    slices = max(-(-min(n, fits[d]) // size[d]) for d, n in sizes.items())
+    each = [packed.select(*keys, "n", "vectors", F.lit(k).alias("slice")) for k in range(slices)]  # every task reads its graph; it need not be shuffled to it
+    ties = materialize(reduce(DataFrame.union, each).mapInArrow(lean(tied), "dim int, cell int, part int, slice int, ties binary"), "ties")
+    ties = ties.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("slice", "ties"))).alias("slices"))
+
+    def closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for r in b.to_pylist():
+                n, m = r["n"], level_sizes(r["n"], links)
+                per = [[] for _ in m]
+                for x in r["slices"]:
+                    flat, at, first = np.frombuffer(x["ties"], np.int32).reshape(-1, links), 0, x["slice"] * size[r["dim"]]
+                    for level, reach in enumerate(m):
+                        there = max(0, min(reach, first + size[r["dim"]]) - first)
+                        per[level].append(flat[at : at + there])
+                        at += there
+                levels = close(np.frombuffer(r["vectors"], np.float32).reshape(n, r["dim"]), [np.concatenate(x) for x in per], links, width)
+                made = [*(r[k] for k in keys), m, np.concatenate([x.ravel() for x in levels]).tobytes()]
+                types = (pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int32()), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(made, types, strict=True)], [*keys, "levels", "neighbours"])
+
+    whole = packed.select(*keys, "n", "vectors").join(shuffled(ties), keys)
+    graphs = materialize(whole.mapInArrow(lean(closed), "dim int, cell int, part int, levels array<int>, neighbours binary"), "graphs")
+
+    sent = dealt(dealt(routed, "blocks", blocks), "parts", parts).withColumn("block", F.pmod(F.xxhash64("query_id"), F.col("blocks")).cast("int"))
+    sent = sent.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    sent = sent.groupBy(*keys, "block").agg(F.collect_list(F.struct("query_id", "embedding")).alias("asked"))
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -224,7 +382,8 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
                     cols = zip(*out, strict=True) if out else ((), (), ())
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], ["query_id", "vec_id", "score"])
 
-    joined = sent.join(shuffled(graphs), ["dim", "shard"]).repartition(max(1, min(blocks * total, 4096)), "dim", "shard", "block")
+    stored = packed.join(shuffled(graphs), keys)
+    joined = sent.join(shuffled(stored), keys).repartition(max(1, min(sum(blocks[c] * parts[c] for c in blocks if c in parts), 4096)), *keys, "block")
     found = joined.mapInArrow(lean(answer), "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
