@@ -361,6 +361,19 @@ def test_neighbour_graphs_hold_more_than_a_shard(spark):
     assert all((a == b).all() for a, b in zip(neighbours.close(v[:3000], [np.concatenate(x) for x in zip(*parts, strict=True)]), whole, strict=True))
 
 
+def test_neighbour_width():
+    """On vectors without any structure a fixed beam finds too few; it is widened until the share is reached."""
+    v = np.random.default_rng(8).normal(size=(12_000, 64)).astype(np.float32)
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    q, v = v[:160], v[160:]
+    g = neighbours.Graph(v, neighbours.build(v))
+    best = np.argsort(-(q[32:] @ v.T), axis=1)[:, :20]
+    share = lambda width: np.mean([len(set(a) & set(b)) / 20 for a, b in zip(g.search(q[32:], width)[0][:, :20].tolist(), best.tolist(), strict=True)])
+    wide = g.enough(q[:32], 50, 20)
+    assert share(50) < 0.9 < share(wide) and wide > 50
+    assert g.enough(q[:0], 50, 20) == 50
+
+
 def test_neighbour_cells(spark):
     """Where near vectors lie together, a query visits few of the cells; where they do not, as many as the sample of queries needs."""
     rng = np.random.default_rng(6)
@@ -370,7 +383,7 @@ def test_neighbour_cells(spark):
         df = spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<float>")
         nodes = df.selectExpr("embedding", "16 as dim")
         asked = df.where("vec_id % 20 = 0").selectExpr("vec_id as query_id", "embedding", "16 as dim")
-        assert least <= neighbours._visits(nodes, asked, {16: neighbours.centers_of(v, 18)}, 20)[16] <= most
+        assert least <= neighbours._visits(nodes, asked, {16: neighbours.Cells(v, 18)}, 20)[16] <= most
         assert _recall(neighbours.search(df, df.where("vec_id % 20 = 0"), shard_rows=100).collect(), v) >= 0.9
 
 

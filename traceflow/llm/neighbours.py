@@ -3,7 +3,8 @@
 Equal vectors are one node (the smallest top + 1 ids of each are kept, more can never be returned). Up to 65,536 nodes are one graph, so the work of a query does not follow their number; more
 are dealt to cells of near nodes, each a graph (or several, by hash, if it is too large for one), and a query visits as many cells as a bounded sample of queries, answered by brute force,
 shows to be needed. Nodes are tied by slices, so that one graph is the work of many tasks. A graph travels as flat arrays: vectors, and per level a matrix of neighbours. Queries go in blocks
-to the graphs that they visit; each returns its best, scored in double precision on the original vectors, and the answers are merged. Nearness is the inner product; on vectors of equal length
+to the graphs that they visit; each returns its best, found with a beam that a few queries of the block,
+answered by brute force, show to be wide enough, and scored in double precision on the original vectors, and the answers are merged. Nearness is the inner product; on vectors of equal length
 that is the cosine, which the graph needs to work well.
 
 Null, zero and non-finite vectors take no part; vectors of different dimension never meet; ties go to the smaller id; repeated ids are separate candidates, but none equal to
@@ -34,7 +35,7 @@ def _nearest(s: np.ndarray, most: int, group: int = 16) -> tuple[np.ndarray, np.
         wide = n // group
         best = np.argpartition(s[:, : wide * group].reshape(rows, group, wide).max(axis=1), wide - most, axis=1)[:, wide - most :]
         rest = np.broadcast_to(np.arange(wide * group, n), (rows, n - wide * group))
-        at = np.concatenate([(best[:, None] + wide * np.arange(group)[:, None]).reshape(rows, -1), rest], axis=1)
+        at = np.concatenate([(best[:, None] + wide * np.arange(group)[:, None]).reshape(rows, group * most), rest], axis=1)
         s = np.take_along_axis(s, at, 1)
     part = np.argpartition(s, s.shape[1] - most, axis=1)[:, s.shape[1] - most :]
     values = np.take_along_axis(s, part, 1)
@@ -90,6 +91,18 @@ class Graph:
             ids, scores = self.beam(q, ids, scores, level, 16 if level else width)
         return ids, scores
 
+    def enough(self, q: np.ndarray, width: int, top: int, share: float = 0.95) -> int:
+        """The width, doubled until `share` of the true `top` nearest nodes of these queries, found by brute force, are found."""
+        true, _ = _nearest(q @ self.v[: self.n].T, top + 1)
+        real = (self.v[true] != q[:, None]).any(axis=2)  # not the query's own node
+        real &= np.cumsum(real, axis=1) <= top
+        while width < self.n and real.any():
+            found = self.search(q, width)[0][:, : top + 8]
+            if (true[:, :, None] == found[:, None]).any(axis=2)[real].mean() >= share:
+                break
+            width *= 2
+        return width
+
 
 def _diverse(v: np.ndarray, ids: np.ndarray, scores: np.ndarray, most: int) -> np.ndarray:
     """Of each row's candidates (nearest first, -1 at the end) at most `most`: one is passed over if it is nearer to a chosen one than to the node; what is missing is filled up with
@@ -196,7 +209,28 @@ def centers_of(sample: np.ndarray, cells: int, rounds: int = 8, seed: int = 7) -
     return found
 
 
-def _visits(nodes: DataFrame, asked: DataFrame, centers: dict[int, np.ndarray], top: int, most: int = 256, share: float = 0.98) -> dict[int, int]:
+def fine_centers(cells: int) -> int:
+    """Sixteen for each cell, 4,096 at most unless there are more cells."""
+    return max(cells, min(16 * cells, 4096))
+
+
+class Cells:
+    """Cells of near fine centers: a cell is as near to a vector as the nearest of its centers, so a small group of near vectors is seldom cut."""
+
+    def __init__(self, sample: np.ndarray, cells: int):
+        fine = centers_of(sample, fine_centers(cells))
+        of = (fine @ centers_of(fine, cells).T).argmax(axis=1)
+        order = np.argsort(of, kind="stable")
+        self.fine, self.starts = fine[order], np.unique(of[order], return_index=True)[1]
+
+    def __len__(self) -> int:
+        return len(self.starts)
+
+    def scores(self, v: np.ndarray) -> np.ndarray:
+        return np.maximum.reduceat(v @ self.fine.T, self.starts, axis=1)
+
+
+def _visits(nodes: DataFrame, asked: DataFrame, centers: dict[int, Cells], top: int, most: int = 256, share: float = 0.98) -> dict[int, int]:
     """For each dimension with cells how many a query has to visit, the nearest first: of the true `top` nearest nodes of at most `most` sampled queries, found by brute force among all
     nodes, `share` lie in so many."""
     first = Window.partitionBy("dim").orderBy(F.xxhash64("query_id"), "query_id")
@@ -215,7 +249,7 @@ def _visits(nodes: DataFrame, asked: DataFrame, centers: dict[int, np.ndarray],
                 q = queries[dim]
                 ids, s = _nearest(q @ v.T, top + 1)
                 s = np.where((v[ids] == q[:, None]).all(axis=2), -np.inf, s)  # the query's own node
-                cell = (v[ids] @ centers[dim].T).argmax(axis=2)
+                cell = centers[dim].scores(v[ids].reshape(-1, dim)).argmax(axis=1).reshape(ids.shape)
                 if dim in best:
                     s, cell = np.concatenate([best[dim][0], s], axis=1), np.concatenate([best[dim][1], cell], axis=1)
                 at, s = _nearest(s, top)
@@ -228,8 +262,9 @@ def _visits(nodes: DataFrame, asked: DataFrame, centers: dict[int, np.ndarray],
     near = Window.partitionBy("dim", "q").orderBy(F.desc("score"), "cell")
     true = nodes.select("dim", "embedding").mapInArrow(lean(truth), "dim int, q int, score float, cell int").withColumn("r", F.row_number().over(near)).where(F.col("r") <= top)
     places: dict[int, list[int]] = {}
+    scores = {dim: centers[dim].scores(q) for dim, q in queries.items()}
     for r in true.collect() if queries else []:  # at most `top` rows for each of these queries
-        c = centers[r["dim"]] @ queries[r["dim"]][r["q"]]
+        c = scores[r["dim"]][r["q"]]
         places.setdefault(r["dim"], []).append(int((c > c[r["cell"]]).sum()) + 1)
     return {dim: int(np.quantile(places[dim], share, method="inverted_cdf")) if dim in places else len(c) for dim, c in centers.items()}
 
@@ -252,12 +287,13 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
 
     cells = {dim: -(-3 * n // (2 * fits[dim])) for dim, n in sizes.items() if n > fits[dim]}
     centers, visits = {}, {}
-    if cells:  # fitted on a sample by hash of some 64 nodes for each cell, 65,536 at most unless there are more cells
-        rate = F.create_map(*[F.lit(x) for dim, c in cells.items() for x in (dim, max(1, sizes[dim] // max(c, min(64 * c, 65_536))))])
+    if cells:  # fitted on a sample by hash of some 64 nodes for each fine center, 65,536 at most unless there are more centers
+        fine = {dim: fine_centers(c) for dim, c in cells.items()}
+        rate = F.create_map(*[F.lit(x) for dim, c in fine.items() for x in (dim, max(1, sizes[dim] // max(c, min(64 * c, 65_536))))])
         sampled: dict[int, list] = {}
         for r in nodes.where(F.col("dim").isin(list(cells)) & (F.pmod(F.xxhash64("embedding", F.lit("sample")), F.element_at(rate, F.col("dim"))) == 0)).select("dim", "embedding").toLocalIterator():
             sampled.setdefault(r["dim"], []).append(np.array(r["embedding"], np.float32))
-        centers = {dim: centers_of(np.array(sorted(vs, key=bytes)), cells[dim]) for dim, vs in sampled.items()}
+        centers = {dim: Cells(np.array(sorted(vs, key=bytes)), cells[dim]) for dim, vs in sampled.items()}
         visits = _visits(nodes, asked, centers, top)
 
     def in_cells(df: DataFrame, name: str, visits: dict[int, int]) -> DataFrame:
@@ -269,7 +305,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
             for whole in batches:
                 for b in (whole.slice(a, 1024) for a in range(0, whole.num_rows, 1024)):
                     for dim, rows, v in _by_dim(b):
-                        c = _nearest(v @ centers[dim].T, visits.get(dim, 1))[0] if dim in centers else np.zeros((len(rows), 1), int)
+                        c = _nearest(centers[dim].scores(v), min(len(centers[dim]), visits.get(dim, 1)))[0] if dim in centers else np.zeros((len(rows), 1), int)
                         taken = b.take(pa.array(np.repeat(rows, c.shape[1])))
                         yield pa.RecordBatch.from_arrays([taken.column(x) for x in (name, "embedding", "dim")] + [pa.array(c.ravel(), pa.int32())], [name, "embedding", "dim", "cell"])
 
@@ -289,15 +325,23 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
     blocks = {c: max(1, -(-n // block), min(-(-n // 512), -(-tasks // total))) for c, n in counts(routed).items()}
     keys = ["dim", "cell", "part"]
 
-    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, held, names = None, [], []
+    size = {d: -(-min(shard_size(n), fits[d]) // 256) * 256 for d, n in sizes.items()}  # of a slice, in whole blocks
+    slices = max(-(-min(n, fits[d]) // size[d]) for d, n in sizes.items())
+    types = [pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.list_(pa.int64())), pa.list_(pa.int32()), pa.binary()]
+    names = [*keys, "n", "vectors", "ids", "levels", "neighbours"]
+    schema = "dim int, cell int, part int, n int, vectors binary, ids array<array<long>>, levels array<int>, neighbours binary"
+
+    def flat(levels: list[np.ndarray]) -> list:
+        return [[len(m) for m in levels], b"".join(m.tobytes() for m in levels)]
+
+    def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held, ids = None, [], []
 
         def done() -> pa.RecordBatch:
-            order = np.array(sorted(range(len(names)), key=names.__getitem__))[np.random.default_rng(7).permutation(len(names))]
+            order = np.array(sorted(range(len(ids)), key=ids.__getitem__))[np.random.default_rng(7).permutation(len(ids))]
             v = np.concatenate(held)[order]
-            row = [*key, len(names), v.tobytes(), [names[i] for i in order]]
-            types = (pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.list_(pa.int64())))
-            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types, strict=True)], [*keys, "n", "vectors", "ids"])
+            row = [*key, len(ids), v.tobytes(), [ids[i] for i in order], *flat(build(v, links, width) if slices == 1 else [])]
+            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types, strict=True)], names)
 
         for b in batches:
             of = np.stack([b.column(c).to_numpy() for c in keys], axis=1)
@@ -308,54 +352,51 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
                 if key != (new := tuple(of[a].tolist())):
                     if held:
                         yield done()
-                    key, held, names = new, [], []
+                    key, held, ids = new, [], []
                 held.append(b.column("embedding").slice(a, z - a).flatten().to_numpy(zero_copy_only=False).reshape(z - a, key[0]))
-                names += b.column("ids").slice(a, z - a).to_pylist()
+                ids += b.column("ids").slice(a, z - a).to_pylist()
         if held:
             yield done()
 
     parted = dealt(located, "parts", parts).withColumn("part", F.pmod(F.xxhash64("embedding"), F.col("parts")).cast("int")).drop("parts")
     parted = parted.repartition(total, *keys).sortWithinPartitions(*keys)
-    packed = materialize(parted.mapInArrow(lean(pack), "dim int, cell int, part int, n int, vectors binary, ids array<array<long>>"), "packed")
-    size = {d: -(-min(shard_size(n), fits[d]) // 256) * 256 for d, n in sizes.items()}  # whole blocks
+    graphs = materialize(parted.mapInArrow(lean(make), schema), "graphs" if slices == 1 else "packed")
 
     def tied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for r in b.to_pylist():
+            for k in range(b.num_rows):
+                r = {c: b.column(c)[k].as_py() for c in b.schema.names}
                 n, first = r["n"], r["slice"] * size[r["dim"]]
                 if first < n:
                     found = tie(np.frombuffer(r["vectors"], np.float32).reshape(n, r["dim"]), level_sizes(n, links), first, min(n, first + size[r["dim"]]), links, width)
-                    made = [*(r[k] for k in keys), r["slice"], np.concatenate([t.ravel() for t in found]).tobytes()]
-                    types = (pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary())
-                    yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(made, types, strict=True)], [*keys, "slice", "ties"])
-
-    slices = max(-(-min(n, fits[d]) // size[d]) for d, n in sizes.items())
-    each = [packed.select(*keys, "n", "vectors", F.lit(k).alias("slice")) for k in range(slices)]  # every task reads its graph; it need not be shuffled to it
-    ties = materialize(reduce(DataFrame.union, each).mapInArrow(lean(tied), "dim int, cell int, part int, slice int, ties binary"), "ties")
-    ties = ties.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("slice", "ties"))).alias("slices"))
+                    row = [*(r[c] for c in keys), r["slice"], flat(found)[1]]
+                    yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types[:5], strict=True)], [*keys, "slice", "ties"])
 
     def closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for r in b.to_pylist():
-                n, m = r["n"], level_sizes(r["n"], links)
-                per = [[] for _ in m]
+            for k in range(b.num_rows):
+                r = {c: b.column(c)[k].as_py() for c in ("dim", "n", "vectors", "slices")}
+                n, reach = r["n"], level_sizes(r["n"], links)
+                per = [[] for _ in reach]
                 for x in r["slices"]:
-                    flat, at, first = np.frombuffer(x["ties"], np.int32).reshape(-1, links), 0, x["slice"] * size[r["dim"]]
-                    for level, reach in enumerate(m):
-                        there = max(0, min(reach, first + size[r["dim"]]) - first)
-                        per[level].append(flat[at : at + there])
+                    ties, at, first = np.frombuffer(x["ties"], np.int32).reshape(-1, links), 0, x["slice"] * size[r["dim"]]
+                    for level, m in enumerate(reach):
+                        there = max(0, min(m, first + size[r["dim"]]) - first)
+                        per[level].append(ties[at : at + there])
                         at += there
-                levels = close(np.frombuffer(r["vectors"], np.float32).reshape(n, r["dim"]), [np.concatenate(x) for x in per], links, width)
-                made = [*(r[k] for k in keys), m, np.concatenate([x.ravel() for x in levels]).tobytes()]
-                types = (pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int32()), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(made, types, strict=True)], [*keys, "levels", "neighbours"])
+                made = flat(close(np.frombuffer(r["vectors"], np.float32).reshape(n, r["dim"]), [np.concatenate(x) for x in per], links, width))
+                yield pa.RecordBatch.from_arrays([b.column(c).slice(k, 1) for c in names[:6]] + [pa.array([x], t) for x, t in zip(made, types[6:], strict=True)], names)
 
-    whole = packed.select(*keys, "n", "vectors").join(shuffled(ties), keys)
-    graphs = materialize(whole.mapInArrow(lean(closed), "dim int, cell int, part int, levels array<int>, neighbours binary"), "graphs")
+    if slices > 1:
+        each = [graphs.select(*keys, "n", "vectors", F.lit(k).alias("slice")) for k in range(slices)]  # every task reads its graph; it need not be shuffled to it
+        ties = materialize(reduce(DataFrame.union, each).mapInArrow(lean(tied), "dim int, cell int, part int, slice int, ties binary"), "ties")
+        ties = ties.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("slice", "ties"))).alias("slices"))
+        graphs = materialize(graphs.join(shuffled(ties), keys).mapInArrow(lean(closed), schema), "graphs")
 
+    spots = max(1, min(2 * sum(n * parts.get(c, 0) for c, n in blocks.items()), 4096))
     sent = dealt(dealt(routed, "blocks", blocks), "parts", parts).withColumn("block", F.pmod(F.xxhash64("query_id"), F.col("blocks")).cast("int"))
     sent = sent.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    sent = sent.groupBy(*keys, "block").agg(F.collect_list(F.struct("query_id", "embedding")).alias("asked"))
+    sent = sent.groupBy(*keys, "block").agg(F.sort_array(F.collect_list(F.struct("query_id", "embedding"))).alias("asked"))
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -370,10 +411,11 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
                 g, asked = Graph(v, levels), b.column("asked")[k].values
                 names = asked.field("query_id").to_pylist()
                 vectors = asked.field("embedding").flatten().to_numpy(zero_copy_only=False).reshape(-1, r["dim"])
+                wide = g.enough(vectors[:32], beam, top)
                 for first in range(0, len(names), 128):  # queries in step; answers leave in small batches
                     out = []
                     some = vectors[first : first + 128]
-                    nearest = g.search(some, beam)[0][:, : top + 8]
+                    nearest = g.search(some, wide)[0][:, : top + 8]
                     for name, q, near in zip(names[first : first + 128], some, nearest, strict=True):
                         near = near[near < r["n"]].tolist()
                         exact = v[near].astype(np.float64) @ q.astype(np.float64)
@@ -382,8 +424,7 @@ def search(df: DataFrame, queries: DataFrame, top: int = 20, shard_rows: int | N
                     cols = zip(*out, strict=True) if out else ((), (), ())
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64()), strict=True)], ["query_id", "vec_id", "score"])
 
-    stored = packed.join(shuffled(graphs), keys)
-    joined = sent.join(shuffled(stored), keys).repartition(max(1, min(sum(blocks[c] * parts[c] for c in blocks if c in parts), 4096)), *keys, "block")
+    joined = sent.join(shuffled(graphs), keys).repartition(spots, *keys, "block")
     found = joined.mapInArrow(lean(answer), "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
